@@ -6,15 +6,20 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language_id, quality_rules
+from . import decontaminate, language_id, quality_rules, sharding
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op2_hypergeometric_shards": sharding.query,
+        "op3_prefix_decontamination": decontaminate.query,
         "op5_rank_order_language": language_id.query,
         "op6_rule_bitmask_ledger": quality_rules.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_rule_bitmask_ledger": quality_rules.sql()}
+    return {
+        "op3_prefix_decontamination": decontaminate.SQL,
+        "op6_rule_bitmask_ledger": quality_rules.sql(),
+    }
