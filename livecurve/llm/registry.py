@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, language_id, quality_rules, sharding
+from . import decontaminate, language_id, quality_rules, sharding, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_hypergeometric_shards": sharding.query,
         "op3_prefix_decontamination": decontaminate.query,
+        "op4_kneser_ney_toxicity": toxicity.query,
         "op5_rank_order_language": language_id.query,
         "op6_rule_bitmask_ledger": quality_rules.query,
     }
