@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, language_id, quality_rules, sharding, toxicity
+from . import chat_format, decontaminate, language_id, quality_rules, sharding, toxicity, url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -16,6 +16,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_kneser_ney_toxicity": toxicity.query,
         "op5_rank_order_language": language_id.query,
         "op6_rule_bitmask_ledger": quality_rules.query,
+        "op9_path_template_tree": url_filter.query,
+        "op10_template_compiler": chat_format.query,
     }
 
 
@@ -23,4 +25,5 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op3_prefix_decontamination": decontaminate.SQL,
         "op6_rule_bitmask_ledger": quality_rules.sql(),
+        "op10_template_compiler": chat_format.SQL,
     }
