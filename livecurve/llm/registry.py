@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_format, decontaminate, language_id, quality_rules, sharding, toxicity, url_filter
+from . import chat_format, decontaminate, language_id, ngram_join, quality_rules, sharding, toxicity, url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_token_combination_join": ngram_join.query,
         "op2_hypergeometric_shards": sharding.query,
         "op3_prefix_decontamination": decontaminate.query,
         "op4_kneser_ney_toxicity": toxicity.query,
