@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_format, decontaminate, language_id, lm_score, ngram_join, quality_rules, sharding, toxicity, url_filter
+from . import chat_format, decontaminate, language_id, lm_score, ngram_join, quality_rules, sentence_pieces, sharding, toxicity, url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -17,6 +17,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_kneser_ney_toxicity": toxicity.query,
         "op5_rank_order_language": language_id.query,
         "op6_rule_bitmask_ledger": quality_rules.query,
+        "op7_suffix_array_pieces": sentence_pieces.query,
         "op8_hashed_maxent_lm": lm_score.query,
         "op9_path_template_tree": url_filter.query,
         "op10_template_compiler": chat_format.query,
