@@ -12,10 +12,14 @@ tokens and says which are frequent, so it steers cost and not results.  Sets are
 sizes, each band with a number of groups in keeping with its sizes; a set near the upper edge of its band
 enters the next one too.
 
-Only connectivity is asked for, so groups are not expanded into pairs.  Equal sets are one node.  First
-every key's members are verified against one of them.  Then keys whose members already lie in one component
-are done; the others go through further leader rounds while that pays, and what then remains across
-components is verified pair by pair.  Verification is exact on the sets of tokens.
+A prefix is extended by ``EXTRA`` further paid tokens, so two sets that link share ``EXTRA`` + 1 keys at
+least (small bands are left as they are, and one key is enough).  Keys of up to ``SMALL`` sets give their
+pairs, and the pairs that share enough keys are verified.
+
+Only connectivity is asked for, so the sets of a larger key are not expanded into pairs: they are verified
+against one of them, and where they then lie in one component the key is done.  The others go through
+further leader rounds while that pays, and what then remains across components is verified pair by pair.
+Equal sets are one node throughout.  Verification is exact on the sets of tokens.
 
 Edge cases: null and empty texts have no set, size 0, and are alone; a row with a null doc_id takes part but
 names no component (its component is null if all its members' ids are); repeated rows are equal sets; other
@@ -38,6 +42,7 @@ from .textbytes import chain, mix, signed, slices, span_hashes, words
 CELLS, CHUNK = 1 << 22, 1 << 16
 BITS = 1 << 23
 LEADER_ROUNDS = 4
+EXTRA, SMALL = 4, 32
 
 
 def _sets(column: pa.Array, width: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -134,14 +139,16 @@ def least_size(percent: int) -> int:
 def keys_of(u: np.ndarray, levels: np.ndarray, frequent: int, percent: int) -> np.ndarray:
     """The index keys of a set of at least ``least_size``: hashes of (band, token) or (band, token pair)."""
     n = len(u)
-    need = n - -(-percent * n // 100) + 1
+    enough = n - -(-percent * n // 100) + 1
     lev = levels[u & np.uint64(CELLS - 1)]
     order = np.argsort(lev.astype(np.uint64) << np.uint64(56) | u >> np.uint64(8))
     u, lev = u[order], lev[order]
-    rare = min(need, int(np.searchsorted(lev, frequent, side="right")))
+    all_rare = int(np.searchsorted(lev, frequent, side="right"))
     band = n.bit_length() - 1
     out = []
     for b in (band, band + 1) if 100 * n >= percent << (band + 1) else (band,):
+        need = enough + (EXTRA if b >= 4 else 0)
+        rare = min(need, all_rare)
         keys = [u[:rare]]
         if rare < need:
             rest = u[rare:]
@@ -157,7 +164,8 @@ def keys_of(u: np.ndarray, levels: np.ndarray, frequent: int, percent: int) -> n
                 x, y = tok[gap:][same], tok[:-gap][same]
                 keys.append(chain([np.maximum(x, y), np.minimum(x, y)]))
                 gap += 1
-        out.append(mix(np.concatenate(keys) + np.uint64((b + 1) * 0xA0761D6478BD642F % 2**64)))
+        key = mix(np.concatenate(keys) + np.uint64((b + 1) * 0xA0761D6478BD642F % 2**64))
+        out.append(key | np.uint64(1) if b < 4 else key & ~np.uint64(1))  # odd: one shared key is enough
     return np.concatenate(out)
 
 
@@ -241,15 +249,70 @@ def _verified(pairs: DataFrame, tokens: DataFrame, percent: int) -> DataFrame:
     return x.select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long")
 
 
-def _labelled(posts: DataFrame, labels: DataFrame | None) -> DataFrame:
-    """posts with the component of each set, only for keys that hold several."""
-    if labels is not None:
-        posts = posts.join(labels.withColumnRenamed("node", "s1"), "s1", "left").withColumn("label", F.coalesce("label", "s1"))
-    else:
-        posts = posts.withColumn("label", F.col("s1"))
+def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Over (key, s1) sorted by both: pairs of sets with the number of keys they share (key null), and the
+    rows of keys with more than ``SMALL`` sets (b null)."""
+    names, left = ["key", "a", "b", "n"], (np.zeros(0, np.int64), np.zeros(0, np.int64))
+    pairs: list[np.ndarray] = []
+
+    def big(key, sets):
+        z = len(sets)
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(sets), pa.nulls(z, pa.int64()), pa.nulls(z, pa.int64())], names=names)
+
+    def flush():
+        x = np.concatenate(pairs, axis=1)
+        pairs.clear()
+        order = np.lexsort((x[1], x[0]))
+        x = x[:, order]
+        new = np.flatnonzero(np.r_[True, (x[:2, 1:] != x[:2, :-1]).any(axis=0)])
+        return pa.RecordBatch.from_arrays([pa.nulls(len(new), pa.int64()), pa.array(x[0, new]), pa.array(x[1, new]), pa.array(np.add.reduceat(x[2], new))], names=names)
+
+    def groups(k, v):
+        at = np.flatnonzero(np.r_[True, k[1:] != k[:-1]])
+        m = np.diff(np.r_[at, len(k)])
+        for size in np.unique(m[(m > 1) & (m <= SMALL)]):
+            rows = v[at[m == size][:, None] + np.arange(size)]
+            odd = np.where(k[at[m == size]] & 1, EXTRA + 1, 1)
+            i, j = np.triu_indices(size, 1)
+            pairs.append(np.stack([rows[:, i].ravel(), rows[:, j].ravel(), np.repeat(odd, len(i))]))
+        large = np.repeat(m > SMALL, m)
+        return (k[large], v[large])
+
+    for b in batches:
+        k = np.concatenate([left[0], b.column("key").to_numpy()])
+        v = np.concatenate([left[1], b.column("s1").to_numpy()])
+        if not len(k):
+            continue
+        new = np.r_[True, (k[1:] != k[:-1]) | (v[1:] != v[:-1])]
+        k, v = k[new], v[new]
+        end = int(np.searchsorted(k, k[-1]))  # the last key may go on
+        if end == 0 and len(k) > 100_000:  # one key and still more of it
+            yield big(k[:-SMALL - 1], v[:-SMALL - 1])
+            left = (k[-SMALL - 1 :], v[-SMALL - 1 :])
+            continue
+        left = (k[end:], v[end:])
+        if end:
+            lk, lv = groups(k[:end], v[:end])
+            if len(lk):
+                yield big(lk, lv)
+        if sum(x.shape[1] for x in pairs) > 500_000:
+            yield flush()
+    if len(left[0]):
+        lk, lv = groups(*left)
+        if len(lk):
+            yield big(lk, lv)
+    if pairs:
+        yield flush()
+
+
+def _open(posts: DataFrame, labels: DataFrame) -> DataFrame:
+    """(key, s1, label, m) of the keys whose sets lie in several components, m rows each."""
+    posts = posts.join(labels.withColumnRenamed("node", "s1"), "s1", "left").withColumn("label", F.coalesce("label", "s1"))
     posts = cut(posts, "op1-labelled")
     several = posts.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("m")).where("lo <> hi").select("key", "m")
-    return cut(posts.join(several, "key"), "op1-open")
+    out = cut(posts.join(several, "key"), "op1-open")
+    drop_cut(posts)
+    return out
 
 
 def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
@@ -258,14 +321,18 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
     d = narrow(docs, doc_id="long", text="string")
     profile = cut(d.mapInArrow(_profile(width), "doc_id long, n long, s1 long, s2 long, chunk int, cells binary"), "op1-profile")
     levels, frequent = rarity(profile)
-    index = cut(_index(d, levels, frequent, width, percent), "op1-index")
-    shared = index.groupBy("key").agg(F.min("s1").alias("lo"), F.max("s1").alias("hi")).where("lo <> hi").select("key")
-    posts = cut(index.join(shared, "key").distinct(), "op1-posts")
-    drop_cut(index)
-    tokens = cut(_tokens(d, posts.select("s1").distinct(), width, percent), "op1-tokens")
-    edges, labels, tried = None, None, None
+    index = _index(d, levels, frequent, width, percent)
+    met = cut(index.repartition("key").sortWithinPartitions("key", "s1").mapInArrow(_meet, "key long, a long, b long, n long"), "op1-met")
+    posts = cut(met.where("b IS NULL").select("key", F.col("a").alias("s1")).distinct(), "op1-posts")
+    ask = met.where("b IS NOT NULL").groupBy("a", "b").agg(F.sum("n").alias("n")).where(F.col("n") > EXTRA).select("a", "b")
+    ask = cut(ask, "op1-ask")
+    drop_cut(met)
+    ids = ask.select(F.explode(F.array("a", "b")).alias("s1")).union(posts.select("s1")).distinct()
+    tokens = cut(_tokens(d, ids, width, percent), "op1-tokens")
+    edges = cut(_verified(ask, tokens, percent), "op1-edges")
+    labels, tried = cut(components(edges), "op1-labels"), ask
     for turn in range(LEADER_ROUNDS + 1):
-        todo = _labelled(posts, labels)
+        todo = _open(posts, labels)
         rows, pairs = todo.agg(F.count("*"), F.coalesce(F.sum("m"), F.lit(0))).first()
         if not rows:
             drop_cut(todo)
@@ -278,18 +345,15 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
             lead = todo.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "s1").alias("h"), "s1", "label")).alias("l"))
             ask = todo.join(lead, "key").where(F.col("label") != F.col("l.label"))
             ask = ask.select(F.least("s1", "l.s1").alias("a"), F.greatest("s1", "l.s1").alias("b")).distinct()
-        if tried is not None:
-            ask = ask.join(tried, ["a", "b"], "left_anti")
-        ask = cut(ask, "op1-ask")
-        got = cut(_verified(ask, tokens, percent), "op1-edges")
-        tried = ask if tried is None else tried.union(ask)
-        edges = got if edges is None else edges.union(got)
-        labels = cut(components(edges), "op1-labels")
+        ask = cut(ask.join(tried, ["a", "b"], "left_anti"), "op1-ask")
         drop_cut(todo)
+        edges = edges.union(cut(_verified(ask, tokens, percent), "op1-edges"))
+        tried = tried.union(ask)
+        labels = cut(components(edges), "op1-labels")
         if last:
             break
     drop_cut(posts, tokens)
-    return profile.where("chunk IS NULL"), labels if labels is not None else profile.select(F.col("s1").alias("node"), F.col("s1").alias("label")).limit(0)
+    return profile.where("chunk IS NULL"), labels
 
 
 def cluster(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
