@@ -35,7 +35,8 @@ from pyspark.sql import functions as F
 from .common import narrow
 
 SPACE = "▁"
-REMEMBERED = 200_000
+REMEMBERED = 500_000
+SLOTS = 20  # bits of the direct-mapped table in front of the pair tables
 TEXT_SLICE = 2_000_000
 _CODERS: dict[str, Coder] = {}
 
@@ -88,6 +89,7 @@ class Coder:
         self.known: dict[str, tuple[int, ...]] = {}
         self.pair_keys, self.pair_ok = np.zeros(0, np.int64), np.zeros(0, bool)
         self.new_keys, self.new_ok = np.zeros(0, np.int64), np.zeros(0, bool)
+        self.slot_keys, self.slot_ok = np.full(1 << SLOTS, -1, np.int64), np.zeros(1 << SLOTS, bool)
 
     def _merge(self, s: str) -> list[str]:
         parts = list(s)
@@ -104,6 +106,15 @@ class Coder:
 
     def _may_follow(self, keys: np.ndarray) -> np.ndarray:
         """Whether the second piece of each pair (first * pieces + second) may follow the first."""
+        slot = ((keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - SLOTS)).view(np.int64)
+        out = self.slot_ok[slot]
+        miss = np.flatnonzero(self.slot_keys[slot] != keys)
+        if len(miss):
+            out[miss] = self._looked_up(keys[miss])
+            self.slot_keys[slot[miss]], self.slot_ok[slot[miss]] = keys[miss], out[miss]
+        return out
+
+    def _looked_up(self, keys: np.ndarray) -> np.ndarray:
         out, left = np.zeros(len(keys), bool), np.ones(len(keys), bool)
         for table, ok in ((self.pair_keys, self.pair_ok), (self.new_keys, self.new_ok)):
             if len(table):
@@ -178,7 +189,7 @@ class Coder:
         at = np.repeat(begin, lens + 1)[: len(x)]
         end = start + self.length[piece]
         level = end - at[start]
-        order = np.argsort(level, kind="stable")
+        order = np.argsort(level.astype(np.uint16) if len(level) and level.max() < 1 << 16 else level, kind="stable")  # radix
         piece, start, end, level = piece[order], start[order], end[order], level[order]
         steps = np.concatenate([[0], np.flatnonzero(level[1:] != level[:-1]) + 1, [len(level)]]) if len(level) else [0]
         last = np.full(len(x) + 1, -1, np.int64)
@@ -190,17 +201,19 @@ class Coder:
             go = np.flatnonzero(~ok & (last[s] >= 0))
             ok[go] = self._may_follow(last[s[go]] * len(self.names) + p[go])
             last[e[ok]] = p[ok]
-        tokens, owner, pos, who = [], [], begin + lens, np.arange(len(lens))
+        back, count, pos, who = [], np.zeros(len(lens), np.int64), begin + lens, np.arange(len(lens))
         while len(pos):
             p = last[pos]
-            tokens.append(p)
-            owner.append(who)
+            back.append((who, p))
+            count[who] += 1
             pos = pos - self.length[p]
             more = pos > begin[who]
             pos, who = pos[more], who[more]
-        owner, tokens = np.concatenate(owner[::-1]), np.concatenate(tokens[::-1])
-        order = np.argsort(owner, kind="stable")
-        flat, ends = self.own[tokens[order]].tolist(), np.cumsum(np.bincount(owner, minlength=len(lens))).tolist()
+        ends = np.cumsum(count)
+        flat = np.empty(int(ends[-1]), np.int64)
+        for k, (who, p) in enumerate(back):
+            flat[ends[who] - 1 - k] = p
+        flat, ends = self.own[flat].tolist(), ends.tolist()
         return [tuple(flat[a:b]) for a, b in zip([0, *ends[:-1]], ends, strict=True)]
 
     def encode(self, texts: list[str]) -> Iterator[list[int]]:
@@ -214,7 +227,7 @@ class Coder:
             for s in odd:
                 b = s.encode("utf-8", "replace")
                 self.known[s] = tuple(self.byte_ids.get(c, self.unknown) for c in b) if self.byte_ids else (self.unknown,)
-            plain = sorted(new.difference(odd))
+            plain = list(new.difference(odd))
             at = 0
             while at < len(plain):
                 upto, size = at, 0
