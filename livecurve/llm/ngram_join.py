@@ -209,6 +209,12 @@ def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFr
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         there, seen = shared.value, set()
         names, toks, size = [], [], 0
+
+        def flush():
+            ends = np.cumsum([0, *map(len, toks)]).astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(signed(np.concatenate(toks))))
+            return pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), lists], names=["s1", "tokens"])
+
         for b in batches:
             for _, u in _sets(b.column("text"), width):
                 s1 = int(_marks(u)[0].astype(np.int64)) if len(u) >= least else 0
@@ -217,36 +223,26 @@ def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFr
                 if len(seen) < 200_000:
                     seen.add(s1)
                 names.append(s1)
-                toks.append(u.tobytes())
-                size += len(toks[-1])
-                if size > 4 << 20:
-                    yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(toks, pa.binary())], names=["s1", "tokens"])
+                toks.append(u)
+                size += len(u)
+                if size > 500_000:
+                    yield flush()
                     names, toks, size = [], [], 0
         if names:
-            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(toks, pa.binary())], names=["s1", "tokens"])
+            yield flush()
 
-    out = docs.select("text").mapInArrow(run, "s1 long, tokens binary")
+    out = docs.select("text").mapInArrow(run, "s1 long, tokens array<long>")
     return out.join(ids, "s1", "left_semi").groupBy("s1").agg(F.min("tokens").alias("tokens"))
 
 
 def _verified(pairs: DataFrame, tokens: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) whose sets reach the threshold."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            ok = np.zeros(b.num_rows, bool)
-            for i, (x, y) in enumerate(zip(b.column("ta"), b.column("tb"), strict=True)):
-                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                if 100 * min(len(x), len(y)) >= percent * max(len(x), len(y)):
-                    both = np.sort(np.concatenate([x, y]))
-                    common = int(np.count_nonzero(both[1:] == both[:-1]))
-                    ok[i] = 100 * common >= percent * (len(x) + len(y) - common)
-            ok = pa.array(ok)
-            yield pa.RecordBatch.from_arrays([b.column("a").filter(ok), b.column("b").filter(ok)], names=["a", "b"])
-
     x = pairs.join(tokens.select(F.col("s1").alias("a"), F.col("tokens").alias("ta")), "a")
     x = x.join(tokens.select(F.col("s1").alias("b"), F.col("tokens").alias("tb")), "b")
-    return x.select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long")
+    na, nb = F.size("ta"), F.size("tb")
+    x = x.where(100 * F.least(na, nb) >= percent * F.greatest(na, nb))
+    x = x.select("a", "b", (na + nb).alias("both"), F.size(F.array_intersect("ta", "tb")).alias("common"))
+    return x.where(100 * F.col("common") >= percent * (F.col("both") - F.col("common"))).select("a", "b")
 
 
 def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
