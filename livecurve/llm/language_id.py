@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import fold, narrow
-from .textbytes import slices
+from .textbytes import lean, slices
 
 TOP = 300
 UND = "und"
@@ -97,7 +97,7 @@ def profiles(docs: DataFrame, per_language: int = 2000, top: int = TOP) -> list[
                     codes, n = np.unique(_grams(s, rows) & np.uint32(0xFFFFFF), return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes)), pa.array(codes.astype(np.int32)), pa.array(n)], names=["lang", "gram", "n"])
 
-    counts = sample.mapInArrow(count, "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    counts = sample.mapInArrow(lean(count), "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
     got = counts.withColumn("place", place).where(F.col("place") <= top).select("lang", "gram", "place").collect()
     out: dict[str, list[tuple[int, int]]] = {}
@@ -154,7 +154,7 @@ def _scored(docs: DataFrame, learned: list[tuple[str, list[int]]], text: str = "
             yield b.append_column("lang_pred", pa.array(lang, pa.string())).append_column("score", pa.array(score))
 
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema]
-    return docs.mapInArrow(run, ", ".join([*fields, "lang_pred string", "score double"]))
+    return docs.mapInArrow(lean(run), ", ".join([*fields, "lang_pred string", "score double"]))
 
 
 def predict(docs: DataFrame, learned: list[tuple[str, list[int]]]) -> DataFrame:

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, drop_cut, fold, narrow
-from .textbytes import chain, mix, signed, slices, span_hashes, words
+from .textbytes import chain, lean, mix, signed, slices, span_hashes, words
 
 BUCKETS = 24
 BATCH_TOKENS = 2_000_000
@@ -344,7 +344,7 @@ def train(docs: DataFrame, model: Model, rounds: int = ROUNDS) -> Model:
             return m
 
         mine = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(rounds)) == i).select("text")
-        got = mine.mapInArrow(lambda b, own=own: _changes(own, b), "chunk int, blob binary").withColumn("part", F.pmod(F.spark_partition_id(), F.lit(64)))
+        got = mine.mapInArrow(lean(lambda b, own=own: _changes(own, b)), "chunk int, blob binary").withColumn("part", F.pmod(F.spark_partition_id(), F.lit(64)))
         total = {r["chunk"]: np.frombuffer(_unzip(bytes(r["blob"])), np.float32) for r in _sum_blobs(_sum_blobs(got, ["chunk", "part"]), ["chunk"]).collect()}
         at = 0
         for table in (model.outer, model.inner):
@@ -361,9 +361,9 @@ def score(docs: DataFrame) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score), one row per document row."""
     d = narrow(docs, doc_id="long", text="string")
     d = d.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).select("doc_id", "text", F.xxhash64("text").alias("th"), (fold("doc_id", 10) != 0).alias("train"))
-    counted = cut(d.mapInArrow(_count, _COUNTED), "op8-counted")
+    counted = cut(d.mapInArrow(lean(_count), _COUNTED), "op8-counted")
     blobs = counted.where("kind < 2").select("bucket", "kind", "n", "m", "blob")
-    parts = cut(blobs.repartition(BUCKETS, "bucket").sortWithinPartitions("bucket", "kind").mapInArrow(_weigh, _PARTS), "op8-parts")
+    parts = cut(blobs.repartition(BUCKETS, "bucket").sortWithinPartitions("bucket", "kind").mapInArrow(lean(_weigh), _PARTS), "op8-parts")
     per_doc = counted.where("kind = 2").select("doc_id", "th", "n_tokens", "train")
     ends = per_doc.where("train").count()
     tokens, types = parts.where("kind = 3").agg(F.coalesce(F.sum("part"), F.lit(0.0)), F.coalesce(F.sum("known"), F.lit(0))).first()
@@ -382,7 +382,7 @@ def score(docs: DataFrame) -> DataFrame:
             cols = [np.concatenate(x) for x in zip(*got, strict=True)] if got else [np.zeros(0)] * 3
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("th"), pa.array(cols[0]), pa.array(cols[1]), pa.array(cols[2].astype(np.int64))], names=["doc_id", "th", "p", "vocab", "n_other"])
 
-    scored = d.select("doc_id", "text", "th").mapInArrow(run, "doc_id long, th long, p double, vocab double, n_other long")
+    scored = d.select("doc_id", "text", "th").mapInArrow(lean(run), "doc_id long, th long, p double, vocab double, n_other long")
     zero, none = F.lit(0.0), F.lit(0).cast("long")
     rows = per_doc.select("doc_id", "th", F.lit(1).cast("long").alias("copies"), "n_tokens", zero.alias("part"), none.alias("known"), zero.alias("p"), zero.alias("vocab"), none.alias("n_other"))
     rows = rows.union(parts.where("kind = 1").select("doc_id", "th", none, none, "part", "known", zero, zero, none))

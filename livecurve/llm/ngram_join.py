@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 
 from .common import cut, drop_cut, narrow
 from .components import components
-from .textbytes import chain, mix, signed, slices, span_hashes, words
+from .textbytes import chain, lean, mix, signed, slices, span_hashes, words
 
 CELLS, CHUNK = 1 << 22, 1 << 16
 BITS = 1 << 23
@@ -194,7 +194,7 @@ def _index(docs: DataFrame, levels: np.ndarray, frequent: int, width: int, perce
         if n:
             yield pa.RecordBatch.from_arrays([pa.array(signed(np.concatenate(x))) for x in (keys, sets)], names=["key", "s1"])
 
-    return docs.select("text").mapInArrow(run, "key long, s1 long")
+    return docs.select("text").mapInArrow(lean(run), "key long, s1 long")
 
 
 def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFrame:
@@ -231,7 +231,7 @@ def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFr
         if names:
             yield flush()
 
-    out = docs.select("text").mapInArrow(run, "s1 long, tokens array<long>")
+    out = docs.select("text").mapInArrow(lean(run), "s1 long, tokens array<long>")
     return out.join(ids, "s1", "left_semi").groupBy("s1").agg(F.min("tokens").alias("tokens"))
 
 
@@ -315,10 +315,10 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
     """(profile, labels): a row per document (doc_id, n, s1, s2), and the component label of every set that
     is linked with another."""
     d = narrow(docs, doc_id="long", text="string")
-    profile = cut(d.mapInArrow(_profile(width), "doc_id long, n long, s1 long, s2 long, chunk int, cells binary"), "op1-profile")
+    profile = cut(d.mapInArrow(lean(_profile(width)), "doc_id long, n long, s1 long, s2 long, chunk int, cells binary"), "op1-profile")
     levels, frequent = rarity(profile)
     index = _index(d, levels, frequent, width, percent)
-    met = cut(index.repartition("key").sortWithinPartitions("key", "s1").mapInArrow(_meet, "key long, a long, b long, n long"), "op1-met")
+    met = cut(index.repartition("key").sortWithinPartitions("key", "s1").mapInArrow(lean(_meet), "key long, a long, b long, n long"), "op1-met")
     posts = cut(met.where("b IS NULL").select("key", F.col("a").alias("s1")).distinct(), "op1-posts")
     ask = met.where("b IS NOT NULL").groupBy("a", "b").agg(F.sum("n").alias("n")).where(F.col("n") > EXTRA).select("a", "b")
     ask = cut(ask, "op1-ask")

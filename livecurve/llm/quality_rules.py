@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import narrow
-from .textbytes import SPACE, mix, slices, span_hashes, spans, words
+from .textbytes import SPACE, lean, mix, slices, span_hashes, spans, words
 
 WINDOW = 8
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper")
@@ -111,7 +111,7 @@ def fail_mask(prefix: str = "") -> Column:
 def ledger(docs: DataFrame) -> DataFrame:
     """(doc_id, measurements..., fail_mask), one row per document row."""
     d = narrow(docs, doc_id="long", text="string")
-    out = d.mapInArrow(_measured, f"doc_id long, text string, {', '.join(f'{m} long' for m in MEASURES)}")
+    out = d.mapInArrow(lean(_measured), f"doc_id long, text string, {', '.join(f'{m} long' for m in MEASURES)}")
     return out.drop("text").withColumn("fail_mask", fail_mask())
 
 
@@ -148,7 +148,7 @@ def apply_policy(docs: DataFrame, policy: str = "v1") -> DataFrame:
             for out in _measured(iter([b])):
                 yield pa.RecordBatch.from_arrays([c for c, f in zip(out.columns, out.schema.names, strict=True) if f != "text"], names=[f for f in out.schema.names if f != "text"])
 
-    out = plain.mapInArrow(run, ", ".join(fields + [f"{m} long" for m in MEASURES]))
+    out = plain.mapInArrow(lean(run), ", ".join(fields + [f"{m} long" for m in MEASURES]))
     kept = out.where(fail_mask().bitwiseAND(F.lit(policy_mask(policy))) == 0)
     return kept.select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
 

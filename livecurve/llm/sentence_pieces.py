@@ -33,11 +33,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import narrow
+from .textbytes import lean
 
 SPACE = "▁"
-REMEMBERED = 500_000
+REMEMBERED = 250_000
 SLOTS = 20  # bits of the direct-mapped table in front of the pair tables
-TEXT_SLICE = 2_000_000
+PART = 300_000  # characters of new stretches indexed at once; an edge takes about 100 bytes
+TEXT_SLICE = 1_000_000
 _CODERS: dict[str, Coder] = {}
 
 
@@ -231,7 +233,7 @@ class Coder:
             at = 0
             while at < len(plain):
                 upto, size = at, 0
-                while upto < len(plain) and (size < 1_000_000 or upto == at):
+                while upto < len(plain) and (size < PART or upto == at):
                     size += len(plain[upto]) + 1
                     upto += 1
                 part = plain[at:upto]
@@ -289,7 +291,7 @@ def encode_decode(docs: DataFrame, path: str | None = None) -> DataFrame:
                 n, nb, h, dh, same = zip(*rows, strict=True)
                 yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(at, len(texts)), pa.array(n, pa.int64()), pa.array(nb, pa.int64()), pa.array(h), pa.array(dh), pa.array(same)], names=["doc_id", "n_tokens", "n_byte_tokens", "ids_sha256", "decoded_sha256", "same"])
 
-    return d.mapInArrow(run, _SCHEMA)
+    return d.mapInArrow(lean(run), _SCHEMA)
 
 
 def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -304,7 +306,7 @@ def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
                 ids = pa.array(list(c.encode(texts)), pa.list_(pa.int32()))
                 yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(at, len(texts)), ids], names=["doc_id", "ids"])
 
-    return d.mapInArrow(run, "doc_id long, ids array<int>")
+    return d.mapInArrow(lean(run), "doc_id long, ids array<int>")
 
 
 def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
@@ -318,7 +320,7 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
             texts = [c.decode([i for i in x if i is not None and 0 <= i < len(c.out)]) for x in ((y.as_py() or []) for y in b.column("ids"))]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
-    return e.mapInArrow(run, "doc_id long, text string")
+    return e.mapInArrow(lean(run), "doc_id long, text string")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

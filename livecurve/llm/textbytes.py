@@ -6,7 +6,8 @@ temporary arrays stay small whatever the batch holds (a single longer text makes
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -106,3 +107,17 @@ def words(buf: np.ndarray, offs: np.ndarray, lower: bool = True, sep: np.ndarray
 
 def signed(h: np.ndarray) -> np.ndarray:
     return h.view(np.int64)
+
+
+def lean(run: Callable) -> Callable:
+    """A batch function that gives freed memory back to the system when its task ends; workers live on."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):
+            pass
+
+    return wrapped
