@@ -83,7 +83,7 @@ def _profile(width: int):
                 s1[r], s2[r] = _marks(u)
                 held.append((u & np.uint64(CELLS - 1)).astype(np.int32))
                 n_held += len(u)
-                if n_held > 1_000_000:
+                if n_held > 500_000:
                     add()
             none = pa.nulls(b.num_rows, pa.int32())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n), pa.array(signed(s1)), pa.array(signed(s2)), none, pa.nulls(b.num_rows, pa.binary())], names=_PROFILE)
@@ -121,14 +121,14 @@ def _summed(df: DataFrame, by: list[str]) -> DataFrame:
 
 def rarity(profile: DataFrame) -> tuple[np.ndarray, int]:
     """Levels (8 a doubling of the count) of the sketch's cells, and the level above which a token is
-    frequent: counts of over four times the mean cell and 64 more."""
+    frequent: counts beyond what a full cell shows by chance (four standard deviations) and 16 more."""
     parts = profile.where("chunk IS NOT NULL").select("chunk", F.pmod(F.spark_partition_id(), F.lit(64)).alias("part"), "cells")
     total = _summed(_summed(parts, ["chunk", "part"]), ["chunk"]).select("chunk", "cells").collect()
     counts = np.zeros((CELLS // CHUNK, CHUNK), np.float64)
     for r in total:
         counts[r["chunk"]] = _unpack(bytes(r["cells"]))
     level = lambda x: np.minimum(255, np.rint(8 * np.log2(1 + x)))
-    return level(counts.ravel()).astype(np.uint8), int(level(4 * counts.mean() + 64))
+    return level(counts.ravel()).astype(np.uint8), int(level(counts.mean() + 4 * np.sqrt(counts.mean()) + 16))
 
 
 def least_size(percent: int) -> int:
