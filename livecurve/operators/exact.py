@@ -25,8 +25,8 @@ def stack_distances(tr: DataFrame, ttl_aware: bool = True, method: str = "rank",
     d = prepared(tr, ttl_aware, how).select("workload", "pos", "prev_pos", "death_pos", "hit", F.col(weight or "size").cast("long").alias("size"))
     if method == "pairs":
         q = d.where("hit").select("workload", "pos", "prev_pos", F.col("size").alias("own"))
-        j = d.select("workload", F.col("pos").alias("j"), "death_pos", "size")
-        inside = q.join(j, (q.workload == j.workload) & (j.j > q.prev_pos) & (j.j < q.pos) & (F.coalesce(j.death_pos, F.lit(2**62)) > q.pos), "left").drop(j.workload)
+        j = d.select(F.col("workload").alias("_w"), F.col("pos").alias("j"), "death_pos", "size")
+        inside = q.join(j, F.expr("workload = _w AND j > prev_pos AND j < pos AND coalesce(death_pos, 4611686018427387904) > pos"), "left")
         above = F.coalesce(F.sum("size"), F.lit(0)) if weight else F.count("j")
         dist = inside.groupBy("workload", "pos").agg((above + (F.max("own") if weight else F.lit(1))).alias("distance"))
     else:
