@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
@@ -25,8 +26,6 @@ def register(spark: SparkSession) -> None:
 
 
 def _count():
-    import pandas as pd
-
     @F.pandas_udf("double")
     def sketch_count(data: pd.Series, at: pd.Series) -> pd.Series:
         import numpy as np
@@ -56,8 +55,6 @@ def _packed(pairs, b: int = 12) -> bytes:
 
 
 def _build():
-    import pandas as pd
-
     @F.pandas_udf("binary")
     def expiring_sketch(h: pd.Series, evict_at: pd.Series) -> bytes:
         b, low = 12, (1 << (WIDTH - 12)) - 1
@@ -67,8 +64,6 @@ def _build():
 
 
 def _merge():
-    import pandas as pd
-
     @F.pandas_udf("binary")
     def sketch_merge_agg(data: pd.Series) -> bytes:
         all_, b = [], 12

@@ -11,7 +11,8 @@ from . import curve, intervals, sketch
 def instants(tr: DataFrame, every_us: int) -> DataFrame:
     """(workload, t_end): multiples of ``every_us`` from the first after the first access to past the last."""
     g = tr.groupBy("workload").agg(F.floor(F.min("t") / every_us).alias("a"), F.floor(F.max("t") / every_us).alias("b"))
-    return g.select("workload", (F.explode(F.sequence(F.col("a") + 1, F.col("b") + 1)) * every_us).alias("t_end"))
+    g = g.select("workload", F.explode(F.sequence(F.col("a") + 1, F.col("b") + 1)).alias("k"))
+    return g.select("workload", (F.col("k") * every_us).alias("t_end"))
 
 
 def _marks(tr: DataFrame, ttl_aware: bool) -> DataFrame:
@@ -47,7 +48,7 @@ def per_window(tr: DataFrame, width_us: int, ttl_aware: bool = False) -> DataFra
     last = tr.groupBy("workload").agg(F.max("t").alias("t_max"))
     x = intervals.live(intervals.links(tr)).join(last, "workload").withColumn("t_to", F.least("t_to", F.col("t_max") + 1))
     slots = F.explode(F.sequence(F.floor(F.col("t_from") / width_us), F.floor((F.col("t_to") - 1) / width_us)))
-    alive = x.select("workload", "key", (slots * width_us).alias("t_start")).groupBy("workload", "t_start").agg(F.countDistinct("key").alias("objects"))
+    alive = x.select("workload", "key", slots.alias("k")).select("workload", "key", (F.col("k") * width_us).alias("t_start")).groupBy("workload", "t_start").agg(F.countDistinct("key").alias("objects"))
     return alive.join(seen.drop("objects"), ["workload", "t_start"], "left").withColumn("accesses", F.coalesce("accesses", F.lit(0)))
 
 

@@ -209,8 +209,8 @@ for _aware, _word in ((False, "agnostic"), (True, "expiring")):
         _thr = f"th AS (SELECT workload, coalesce(max(CASE WHEN place = {SMAX + 1} THEN factor END), {hashing.FACTORS}) AS threshold FROM (SELECT workload, factor, row_number() OVER (PARTITION BY workload ORDER BY factor, key) AS place FROM (SELECT DISTINCT workload, factor, key FROM tr)) GROUP BY 1)"
     else:
         _thr = f"""{o.links()}, {o.live()}, lev AS (SELECT CAST(floor({hashing.FACTORS} * power(2.0, -g / 4.0)) AS BIGINT) AS threshold FROM (SELECT unnest(range(0, {sampling.GRID})) AS g)),
-          mk AS (SELECT workload, threshold, t_from AS at, 1 AS d FROM lv, lev WHERE factor < threshold UNION ALL SELECT workload, threshold, t_to, -1 FROM lv, lev WHERE factor < threshold),
-          th AS (SELECT workload, max(threshold) AS threshold FROM (SELECT workload, threshold, max(n) AS p FROM (SELECT workload, threshold, sum(sum(d)) OVER (PARTITION BY workload, threshold ORDER BY at) AS n FROM mk GROUP BY workload, threshold, at) GROUP BY 1, 2) WHERE p <= {SMAX} GROUP BY 1)"""
+          mk AS (SELECT workload, threshold, t_from AS tm, 1 AS d FROM lv, lev WHERE factor < threshold UNION ALL SELECT workload, threshold, t_to, -1 FROM lv, lev WHERE factor < threshold),
+          th AS (SELECT workload, max(threshold) AS threshold FROM (SELECT workload, threshold, max(n) AS p FROM (SELECT workload, threshold, sum(sum(d)) OVER (PARTITION BY workload, threshold ORDER BY tm) AS n FROM mk GROUP BY workload, threshold, tm) GROUP BY 1, 2) WHERE p <= {SMAX} GROUP BY 1)"""
     _two_pass = f"WITH {o.tr('events_user')}, {_thr}, {o.sampled('(SELECT max(threshold) FROM th)', f'((SELECT max(threshold) FROM th) / {float(hashing.FACTORS)})', _aware, p='s_')}"
     query(f"fixed_size_two_pass_{_word}", f"{_two_pass} {_HIST.format('s_hist')}")(lambda s, d, a=_aware: _hist(sampling.fixed_size(load(s, d, "events_user"), SMAX, a)))
     _adj = o.adjusted(f"((SELECT max(threshold) FROM th) / {float(hashing.FACTORS)})", p="s_")
@@ -293,7 +293,7 @@ _PREC = (8, 10, 12)
 
 @query("sketch_error_by_precision", f"WITH {o.tr('events_user_k')}, {o.links()}, {o.live()}, lt AS (SELECT workload, max(t) AS t_end FROM tr GROUP BY 1), ex AS (SELECT workload, count(*) AS n FROM lv JOIN lt USING (workload) WHERE t_to > t_end GROUP BY 1)"
        + "".join(f", {o.cells(b, out=f'sk{b}')}, al{b} AS (SELECT k.* FROM sk{b} k JOIN lt USING (workload) WHERE evict_at > t_end), {o.counted(b, f'al{b}', f'est{b}')}" for b in _PREC)
-       + " " + " UNION ALL ".join(f"SELECT {b} AS b, workload, n AS exact, round(estimate, 6) AS estimate, round(abs(n - estimate) / n, 6) AS error, round({measures.sigma(b)!r}, 6) AS sigma FROM ex JOIN est{b} USING (workload)" for b in _PREC))
+       + " " + " UNION ALL ".join(f"SELECT {b} AS b, workload, n AS exact, round(estimate, 6) AS estimate, round(abs(n - estimate) / n, 6) AS error, round(CAST({measures.sigma(b)!r} AS DOUBLE), 6) AS sigma FROM ex JOIN est{b} USING (workload)" for b in _PREC))
 def _(s, d):
     x = load(s, d, "events_user_k")
     last = x.groupBy("workload").agg(F.max("t").alias("t_end"))
@@ -430,7 +430,7 @@ query("ladder_aligned_batches", f"WITH {o.tr('events_user')}, {_BATCH} SELECT wo
 query("ladder_batch_sketches", f"WITH {o.tr('events_user')}, {_BATCH}, {o.cells(8, 'bt', by='workload, batch')} SELECT workload, batch, reg, rank, evict_at FROM sk")(lambda s, d: ladder.batch_sketches(_batched(s, d), 8))
 query("ladder_exact_small", f"WITH {o.tr('events_user')}, x AS (SELECT * FROM tr WHERE pos <= 40) SELECT a.workload, a.pos AS counter, b.pos, count(DISTINCT c.key) AS value FROM x a JOIN x b ON b.pos >= a.pos JOIN x c ON c.pos BETWEEN a.pos AND b.pos GROUP BY ALL")(
     lambda s, d: ladder.exact_table(load(s, d, "events_user").where("pos <= 40")))
-query("peak_distance_small", _PEAK)(lambda s, d: exact.peak_distances(load(s, d, "events_user")).where("pos <= 600"))
+query("peak_distance_small", _PEAK)(lambda s, d: exact.peak_distances(load(s, d, "events_user").where("pos <= 600")))
 _PLAIN_BATCH = "bt AS (SELECT *, (pos - 1) // greatest(1, (SELECT max(pos) FROM tr) // 20) AS batch FROM tr)"
 _VALUES = f"""{_PLAIN_BATCH}, {o.cells(8, 'bt', by='workload, batch')}, ib AS (SELECT workload, batch, max(t) AS t_end, count(*) AS n FROM bt GROUP BY ALL),
   su AS (SELECT i.workload, i.batch, c.batch AS counter, k.reg, max(CASE WHEN k.batch < i.batch THEN k.rank END) AS r_pre, max(k.rank) AS r_post FROM ib i JOIN ib c ON c.workload = i.workload AND c.batch <= i.batch
