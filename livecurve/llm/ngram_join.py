@@ -18,7 +18,9 @@ pairs, and the pairs that share enough keys are verified.
 
 Only connectivity is asked for, so the sets of a larger key are not expanded into pairs: they are verified
 against one of them, and where they then lie in one component the key is done.  The others go through
-further leader rounds while that pays, and what then remains across components is verified pair by pair.
+further leader rounds while that pays; what then remains across components is compared pair by pair on
+parity bitmaps (each token flips one of 256 bits; the bits that differ are no more than the tokens that do),
+in blocks of ``BLOCK`` sets a side, and the pairs that this cannot rule out are verified.
 Equal sets are one node throughout.  Verification is exact on the sets of tokens.
 
 Edge cases: null and empty texts have no set, size 0, and are alone; a row with a null doc_id takes part but
@@ -41,7 +43,8 @@ from .textbytes import chain, lean, mix, signed, slices, span_hashes, words
 
 CELLS, CHUNK = 1 << 22, 1 << 16
 BITS = 1 << 23
-LEADER_ROUNDS = 4
+LEADER_ROUNDS = 2
+BLOCK = 4096
 EXTRA, SMALL = 4, 32
 
 
@@ -197,8 +200,11 @@ def _index(docs: DataFrame, levels: np.ndarray, frequent: int, width: int, perce
     return docs.select("text").mapInArrow(lean(run), "key long, s1 long")
 
 
+_TOKENS = ["s1", "tokens", "size", "p0", "p1", "p2", "p3"]
+
+
 def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFrame:
-    """(s1, tokens) of the sets in ``ids``: a bit filter of fixed size first, then a join."""
+    """(s1, tokens, size, parity bitmap) of the sets in ``ids``: a bit filter of fixed size first, then a join."""
     least = least_size(percent)
     slot = F.pmod("s1", F.lit(BITS)).cast("int")
     bits = ids.select(slot.alias("x")).groupBy((F.col("x") / 32).cast("int").alias("i")).agg(F.expr("bit_or(shiftleft(1, pmod(x, 32)))").alias("w")).toArrow()
@@ -213,7 +219,10 @@ def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFr
         def flush():
             ends = np.cumsum([0, *map(len, toks)]).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(signed(np.concatenate(toks))))
-            return pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), lists], names=["s1", "tokens"])
+            bits = np.stack([np.bincount((u >> np.uint64(56)).astype(np.int64), minlength=256) & 1 for u in toks])
+            words_ = np.packbits(bits.astype(np.uint8), axis=1, bitorder="little").view(np.int64)
+            sizes = pa.array([len(u) for u in toks], pa.int64())
+            return pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), lists, sizes, *[pa.array(np.ascontiguousarray(words_[:, i])) for i in range(4)]], names=_TOKENS)
 
         for b in batches:
             for _, u in _sets(b.column("text"), width):
@@ -231,8 +240,8 @@ def _tokens(docs: DataFrame, ids: DataFrame, width: int, percent: int) -> DataFr
         if names:
             yield flush()
 
-    out = docs.select("text").mapInArrow(lean(run), "s1 long, tokens array<long>")
-    return out.join(ids, "s1", "left_semi").groupBy("s1").agg(F.min("tokens").alias("tokens"))
+    out = docs.select("text").mapInArrow(lean(run), "s1 long, tokens array<long>, size long, p0 long, p1 long, p2 long, p3 long")
+    return out.join(ids, "s1", "left_semi").groupBy("s1").agg(*[F.first(c).alias(c) for c in _TOKENS[1:]])
 
 
 def _verified(pairs: DataFrame, tokens: DataFrame, percent: int) -> DataFrame:
@@ -334,13 +343,20 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
             drop_cut(todo)
             break
         last = turn == LEADER_ROUNDS or (turn > 0 and pairs <= 20 * rows + 1_000_000)
+        marked = todo.join(tokens.drop("tokens"), "s1")
         if last:
-            x, y = todo.select("key", F.col("s1").alias("a"), F.col("label").alias("la")), todo.select("key", F.col("s1").alias("b"), F.col("label").alias("lb"))
-            ask = x.join(y, "key").where("la <> lb AND a < b").select("a", "b").distinct()
+            blocks = F.ceil(F.col("m") / F.lit(BLOCK)).cast("int")
+            x = marked.withColumn("blk", F.explode(F.sequence(F.lit(0), blocks - 1)))
+            y = marked.withColumn("blk", F.pmod(F.xxhash64("s1"), blocks).cast("int"))
+            on, differ = ["key", "blk"], "x.label <> y.label AND x.s1 < y.s1"
         else:
-            lead = todo.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "s1").alias("h"), "s1", "label")).alias("l"))
-            ask = todo.join(lead, "key").where(F.col("label") != F.col("l.label"))
-            ask = ask.select(F.least("s1", "l.s1").alias("a"), F.greatest("s1", "l.s1").alias("b")).distinct()
+            lead = marked.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "s1").alias("h"), *[F.col(c) for c in marked.columns if c != "key"])).alias("l")).select("key", "l.*")
+            x, y, on, differ = marked, lead, ["key"], "x.label <> y.label"
+        near = f"""100 * least(x.size, y.size) >= {percent} * greatest(x.size, y.size) AND
+            {100 + percent} * ({' + '.join(f'bit_count(x.p{i} ^ y.p{i})' for i in range(4))}) <= {100 - percent} * (x.size + y.size)"""
+        both = " AND ".join(f"x.{c} = y.{c}" for c in on)
+        ask = x.alias("x").join(y.alias("y"), F.expr(f"{both} AND {differ} AND {near}"))
+        ask = ask.select(F.least("x.s1", "y.s1").alias("a"), F.greatest("x.s1", "y.s1").alias("b")).distinct()
         ask = cut(ask.join(tried, ["a", "b"], "left_anti"), "op1-ask")
         drop_cut(todo)
         edges = edges.union(cut(_verified(ask, tokens, percent), "op1-edges"))
