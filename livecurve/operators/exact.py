@@ -31,7 +31,8 @@ def stack_distances(tr: DataFrame, ttl_aware: bool = True, method: str = "rank",
         dist = inside.groupBy("workload", "pos").agg((above + (F.max("own") if weight else F.lit(1))).alias("distance"))
     else:
         top = d.agg(F.coalesce(F.max("pos"), F.lit(1))).first()[0]
-        points = d.select("workload", "pos", "death_pos", (F.col("size") if weight else F.lit(1)).alias("weight"))
+        after = F.when(F.col("death_pos") <= F.col("pos"), F.col("pos") + 1).otherwise(F.col("death_pos"))  # dead at once: from the next access on
+        points = d.select("workload", "pos", after.alias("death_pos"), (F.col("size") if weight else F.lit(1)).alias("weight"))
         dead = dominance.later_and_dead(points, d.where("hit").select("workload", "pos", "prev_pos"), top, how)
         if weight:
             upto = ordered.running_sum(d.select("workload", "pos", "size"), ["workload"], ["pos"], "size", "upto").select("workload", "pos", "upto")
@@ -75,7 +76,7 @@ def _peaks(d: DataFrame) -> DataFrame:
             born = np.zeros(b - a + 1, np.int64)
             born[: b - a - 1] += 1
             gone = death[a : b - 1]
-            np.subtract.at(born, np.minimum(gone - a - 1, b - a), 1)
+            np.subtract.at(born, np.clip(gone - a - 1, np.arange(b - a - 1), b - a), 1)
             out[i] = 1 + max(0, int(np.cumsum(born)[: b - a].max(initial=0)))
         pdf = pdf[["workload", "pos"]].copy()
         pdf["distance"] = out

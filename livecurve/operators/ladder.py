@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import hashing
-from . import curve, intervals, sketch
+from . import curve, sketch
 from .trace import NEVER, SECOND
 
 #: Profiles.
@@ -36,14 +36,12 @@ def exact_table(tr: DataFrame) -> DataFrame:
 
 def batches(tr: DataFrame, d: int = 1_000_000, max_gap_s: int = 60, round_s: int = 30, early_end: bool = True) -> DataFrame:
     """Adds ``batch`` from 1: a new one begins every ``d`` accesses, in every ``max_gap_s`` of time, and, with
-    ``early_end``, whenever a rounded expiry of an object not accessed meanwhile has passed.  Boundaries do not
-    depend on earlier ones, so they are found in parallel."""
+    ``early_end``, whenever a rounded expiry has passed: an object renewed just before its expiry must be counted
+    while its old cell still lives.  Boundaries do not depend on earlier ones, so they are found in parallel."""
     own = Window.partitionBy("workload").orderBy("pos")
-    x = intervals.links(tr)
     if early_end:
         f = round_s * SECOND
-        ends = x.where((F.col("evict_at") != NEVER) & (F.col("next_t").isNull() | (F.col("evict_at") <= F.col("next_t"))))
-        ends = ends.select("workload", ((F.floor((F.col("evict_at") + f // 2) / F.lit(f))) * f).cast("long").alias("t")).distinct()
+        ends = tr.where(F.col("evict_at") != NEVER).select("workload", ((F.floor((F.col("evict_at") + f // 2) / F.lit(f))) * f).cast("long").alias("t")).distinct()
         both = tr.select("workload", "t", F.lit(1).alias("kind"), "pos").union(ends.select("workload", "t", F.lit(0), F.lit(0).cast("long")))
         upto = Window.partitionBy("workload").orderBy("t", "kind", "pos").rowsBetween(Window.unboundedPreceding, 0)
         marks = both.withColumn("ends", F.sum(1 - F.col("kind")).over(upto)).where("kind = 1").select("workload", "pos", "ends")
@@ -105,7 +103,7 @@ class Fold:
                     keep.append(i)
                     at = i
             self.counters, values = [self.counters[i] for i in keep], [values[i] for i in keep]
-        while self.max_counters and len(self.counters) > self.max_counters:
+        while self.max_counters and len(self.counters) >= max(3, self.max_counters):  # room for the next batch's
             ratio = [values[i + 1] / max(values[i], 1e-9) for i in range(len(values) - 2)]  # the newest stays
             i = int(np.argmax(ratio)) + 1
             del self.counters[i], values[i]

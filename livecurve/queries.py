@@ -416,7 +416,7 @@ query("memory_ratio", f"WITH {o.tr('events_user_k')} SELECT workload, count(DIST
 
 # ---- ladder ----------------------------------------------------------------------------------------
 
-_BATCH = f"""{o.links()}, en AS (SELECT DISTINCT workload, (evict_at + 1800000000) // 3600000000 * 3600000000 AS t FROM lk WHERE evict_at <> {o.NEVER} AND (next_t IS NULL OR evict_at <= next_t)),
+_BATCH = f"""en AS (SELECT DISTINCT workload, (evict_at + 1800000000) // 3600000000 * 3600000000 AS t FROM tr WHERE evict_at <> {o.NEVER}),
   mk AS (SELECT workload, t, 1 AS kind, pos FROM tr UNION ALL SELECT workload, t, 0, 0 FROM en), rk AS (SELECT *, sum(1 - kind) OVER (PARTITION BY workload ORDER BY t, kind, pos) AS ends FROM mk),
   fl AS (SELECT tr.*, (tr.pos = 1 OR (tr.pos - 1) % 1000 = 0 OR tr.t // {DAY} <> lag(tr.t // {DAY}) OVER w OR ends > lag(ends) OVER w) AS new FROM tr JOIN rk ON rk.workload = tr.workload AND rk.pos = tr.pos AND kind = 1 WINDOW w AS (PARTITION BY tr.workload ORDER BY tr.pos)),
   bt AS (SELECT *, CAST(sum(CASE WHEN new THEN 1 ELSE 0 END) OVER (PARTITION BY workload ORDER BY pos) AS BIGINT) AS batch FROM fl)"""
