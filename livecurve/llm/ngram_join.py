@@ -350,7 +350,7 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
             y = marked.withColumn("blk", F.pmod(F.xxhash64("s1"), blocks).cast("int"))
             on, differ = ["key", "blk"], "x.label <> y.label AND x.s1 < y.s1"
         else:
-            lead = marked.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "s1").alias("h"), *[F.col(c) for c in marked.columns if c != "key"])).alias("l")).select("key", "l.*")
+            lead = marked.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "key", "s1").alias("h"), *[F.col(c) for c in marked.columns if c != "key"])).alias("l")).select("key", "l.*")
             x, y, on, differ = marked, lead, ["key"], "x.label <> y.label"
         near = f"""100 * least(x.size, y.size) >= {percent} * greatest(x.size, y.size) AND
             {100 + percent} * ({' + '.join(f'bit_count(x.p{i} ^ y.p{i})' for i in range(4))}) <= {100 - percent} * (x.size + y.size)"""
