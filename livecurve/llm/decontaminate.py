@@ -35,9 +35,11 @@ def item_windows(benchmark: DataFrame) -> DataFrame:
     """(item_id, win, len): the distinct windows of each item; ``win`` is its words joined by a space."""
     b = narrow(benchmark, item_id="string", text="string").select(F.coalesce("item_id", F.lit("")).alias("item_id"), word_array(F.col("text")).alias("w"))
     size = F.least(F.size("w"), F.lit(WINDOW))
-    b = b.where(F.size("w") > 0).withColumn("len", size)
-    starts = F.explode(F.sequence(F.lit(1), F.size("w") - F.col("len") + 1))
-    return b.withColumn("i", starts).select("item_id", F.array_join(F.slice("w", F.col("i"), F.col("len")), " ").alias("win"), "len").distinct()
+    b = cut(b.where(F.size("w") > 0), "op3-items").withColumn("len", size)  # else each window would split its text anew
+    starts = F.sequence(F.lit(1), F.size("w") - F.col("len") + 1)
+    texts = F.transform(starts, lambda i: F.array_join(F.slice("w", i, F.col("len")), " "))
+    b = b.select("item_id", "len", texts.alias("wins"))  # rows of the explosion do not carry the item's words
+    return b.select("item_id", F.explode("wins").alias("win"), "len").distinct()
 
 
 def _shingles(windows: DataFrame) -> DataFrame:
@@ -58,8 +60,8 @@ def _positions(docs: DataFrame, short: bool) -> DataFrame:
     key = F.when(left >= 3, F.xxhash64("w0", w1, w2))
     if short:
         keys = F.array(key, F.when(left >= 2, F.xxhash64("w0", w1)), F.when(left >= 1, F.xxhash64("w0")))
-        d = d.withColumn("keys", F.array_distinct(F.when(left > 0, F.filter(keys, lambda k: k.isNotNull())).otherwise(F.array(F.lit(None).cast("long")))))
-        return d.withColumn("key", F.explode("keys")).drop("keys")
+        d = d.select("*", F.posexplode(keys).alias("which", "key"))
+        return d.where(F.col("key").isNotNull() | ((left == 0) & (F.col("which") == 0))).drop("which")
     return d.withColumn("key", key).where((left >= 3) | (left == 0))
 
 

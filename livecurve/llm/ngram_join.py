@@ -344,18 +344,21 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
             break
         last = turn == LEADER_ROUNDS or (turn > 0 and pairs <= 20 * rows + 1_000_000)
         marked = todo.join(tokens.drop("tokens"), "s1")
+        once = ""
         if last:
+            marked = marked.join(todo.groupBy("s1").agg(F.collect_set("key").alias("keys")), "s1")
             blocks = F.ceil(F.col("m") / F.lit(BLOCK)).cast("int")
             x = marked.withColumn("blk", F.explode(F.sequence(F.lit(0), blocks - 1)))
             y = marked.withColumn("blk", F.pmod(F.xxhash64("s1"), blocks).cast("int"))
             on, differ = ["key", "blk"], "x.label <> y.label AND x.s1 < y.s1"
+            once = " AND x.key = array_min(array_intersect(x.keys, y.keys))"  # of the keys a pair shares
         else:
             lead = marked.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "key", "s1").alias("h"), *[F.col(c) for c in marked.columns if c != "key"])).alias("l")).select("key", "l.*")
             x, y, on, differ = marked, lead, ["key"], "x.label <> y.label"
         near = f"""100 * least(x.size, y.size) >= {percent} * greatest(x.size, y.size) AND
             {100 + percent} * ({' + '.join(f'bit_count(x.p{i} ^ y.p{i})' for i in range(4))}) <= {100 - percent} * (x.size + y.size)"""
         both = " AND ".join(f"x.{c} = y.{c}" for c in on)
-        ask = x.alias("x").join(y.alias("y"), F.expr(f"{both} AND {differ} AND {near}"))
+        ask = x.alias("x").join(y.alias("y"), F.expr(f"{both} AND {differ} AND {near}{once}"))
         ask = ask.select(F.least("x.s1", "y.s1").alias("a"), F.greatest("x.s1", "y.s1").alias("b")).distinct()
         ask = cut(ask.join(tried, ["a", "b"], "left_anti"), "op1-ask")
         drop_cut(todo)
