@@ -165,7 +165,7 @@ def _weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             i = np.minimum(np.searchsorted(u, w), max(0, len(u) - 1))
             count = np.where(u[i] == w, c[i], 0) if len(u) else np.zeros(n, np.int64)
             each = np.repeat(count, runs)
-            part = np.bincount(doc, tf * np.log10(each + 0.1), minlength=k)
+            part = np.bincount(doc, tf * np.log10(each + 0.1), minlength=k).astype(float)
             known = np.bincount(doc, np.where(each > 0, tf, 0), minlength=k).astype(np.int64)
             ids = pa.array(rest[:k], mask=rest[:k] == -(2**63))
             yield pa.RecordBatch.from_arrays([pa.array(np.ones(k, np.int32)), ids, pa.array(rest[k:]), pa.array(part), pa.array(known), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64())], names=names)
@@ -273,7 +273,7 @@ class Model:
         symbol, ident, doc = self.tokens(buf, offs)
         p = self.run(symbol, ident, doc) / np.log(10)
         word = (ident >= 0) & (symbol != 0)
-        return np.bincount(doc, p, minlength=n), np.bincount(doc[word], self.logs[ident[word]], minlength=n), np.bincount(doc[ident < 0], minlength=n)
+        return np.bincount(doc, p, minlength=n).astype(float), np.bincount(doc[word], self.logs[ident[word]], minlength=n).astype(float), np.bincount(doc[ident < 0], minlength=n)
 
 
 class _Learner:
