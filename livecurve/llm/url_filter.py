@@ -1,14 +1,16 @@
 """URL filtering by listed rules and, beyond them, a path-template tree per host.
 
-A path is a walk down its host's tree.  Segments that vary (numbers, long identifiers, and any level of a
-node with more than ``BRANCHES`` different children) become wildcards, so a host has few templates however
-many pages.  Labelled pages (here: those a rule decides) are counted at each template; branches whose share
-of blocked pages a chi-square test does not tell from that of all their siblings are merged with them.  A
-template is rejected when its smoothed share of blocked labelled pages, drawn towards the share over all
-hosts by ``PRIOR`` pseudo-counts, reaches ``PURITY``; one without labelled pages of its own is not.
+A path is a walk down its host's tree, by all of its segments.  Segments that vary (numbers, long identifiers,
+and any level of a node with more than ``BRANCHES`` different children) become wildcards, so a host has few
+templates however many pages.  Labelled pages (here: those a rule decides) are counted where they end.  From the
+deepest level up to the host, a branch is merged with its parent unless a chi-square test tells its share of
+blocked pages from that of all its siblings; one without labelled pages always is.  A parent's pool is its own
+pages and its merged branches, and a merged branch is judged by its parent's.  A template is rejected when the
+smoothed share of blocked pages in the pool it is judged by, drawn towards the share over all hosts by ``PRIOR``
+pseudo-counts, reaches ``PURITY``; one whose pool holds no labelled page is not, whatever other hosts have.
 
 All counting is by partial aggregation over (host, template), so a host with a third of the pages is no
-bottleneck.
+bottleneck.  There are a few small jobs for each level down to the deepest path.
 
 Edge cases: a null URL or one without ``://`` has an empty host and path and is allowed unless its template
 is rejected; repeated rows are judged alike; empty tables give no rows; further columns are ignored.
@@ -31,7 +33,6 @@ RULES = (
     ("block", "net", "/es/"),
     ("block", "net", "/fr/"),
 )
-DEPTH = 4
 BRANCHES = 64
 PRIOR = 5.0
 PURITY = 0.8
@@ -59,43 +60,61 @@ def _segment(seg: Column) -> Column:
 
 
 def templates(urls: DataFrame) -> DataFrame:
-    """(host, s0.., template, n_block, n_allow, merged, purity, reject) from rows (host, path, label): a row per
-    form of path.  ``label`` is block, allow or null."""
-    segs = [f"s{i}" for i in range(DEPTH)]
-    nodes = forms(urls).groupBy("host", *segs).agg(*[F.sum(F.when(F.col("label") == v, 1).otherwise(0)).alias(f"n_{v}") for v in ("block", "allow")])
+    """(host, form, template, n_block, n_allow, merged, purity, reject) from rows (host, path, label): a row per
+    form of path.  ``label`` is block, allow or null; the counts are a template's own and its merged branches'."""
+    sums = [F.sum(c).alias(c) for c in ("n_block", "n_allow")]
+    nodes = forms(urls).groupBy("host", "form").agg(*[F.sum(F.when(F.col("label") == v, 1).otherwise(0)).alias(f"n_{v}") for v in ("block", "allow")])
     nodes = cut(nodes, "op9-forms")
-    out, above = nodes, ["host"]
-    for i, s in enumerate(segs):
-        wide = out.select(*above, s).distinct().groupBy(*above).agg(F.count("*").alias("width"))
-        wide = wide.where(F.col("width") > BRANCHES).select(*above, F.lit(True).alias("wild"))
-        out = out.join(wide, above, "left").withColumn(f"t{i}", F.when(F.col("wild") & (F.col(s) != ""), F.lit("*")).otherwise(F.col(s))).drop("wild")
-        above = [*above, f"t{i}"]
-    leaf, parent = above, above[:-1]
-    sums = [F.sum("n_block").alias("n_block"), F.sum("n_allow").alias("n_allow")]
-    total = nodes.agg(F.sum("n_block").alias("b"), F.sum("n_allow").alias("a")).first()
-    prior = (total["b"] or 0) / max(1, (total["b"] or 0) + (total["a"] or 0))
-    stats = out.groupBy(*leaf).agg(*sums)
-    pool = stats.groupBy(*parent).agg(F.sum("n_block").alias("pool_block"), F.sum("n_allow").alias("pool_allow"))
-    stats = stats.join(pool, parent)
-    own, rest_b, rest_a = F.col("n_block") + F.col("n_allow"), F.col("pool_block") - F.col("n_block"), F.col("pool_allow") - F.col("n_allow")
-    n = F.col("pool_block") + F.col("pool_allow")
-    odds = F.col("n_block") * rest_a - F.col("n_allow") * rest_b
-    bottom = own.cast("double") * (rest_b + rest_a) * F.col("pool_block") * F.col("pool_allow")
-    chi = F.when(bottom > 0, n * F.pow(odds.cast("double"), 2) / bottom).otherwise(F.lit(0.0))
-    merged = (own > 0) & (chi < CHI_SQUARE)
-    pick = lambda k: F.when(F.col("merged"), F.col(f"pool_{k}")).otherwise(F.col(f"n_{k}"))
-    stats = stats.withColumn("merged", merged).withColumn("b", pick("block")).withColumn("a", pick("allow"))
+    total = nodes.agg(F.sum("n_block").alias("b"), F.sum("n_allow").alias("a"), F.max(F.size("form")).alias("depth")).first()
+    depth, prior = total["depth"] or 0, (total["b"] or 0) / max(1, (total["b"] or 0) + (total["a"] or 0))
+    out = nodes.withColumn("node", F.array().cast("array<string>"))
+    for i in range(depth):
+        more, seg = F.size("form") > i, F.get("form", F.lit(i))
+        wide = out.where(more).select("host", "node", seg.alias("s")).distinct().groupBy("host", "node").agg(F.count("*").alias("width"))
+        wide = cut(wide.where(F.col("width") > BRANCHES).select("host", "node", F.lit(True).alias("wild")), "op9-wide")
+        out = out.withColumn("wild", F.lit(False)) if wide.isEmpty() else out.join(wide, ["host", "node"], "left")
+        seg = F.when(F.col("wild") & (seg != ""), F.lit("*")).otherwise(seg)
+        out = out.withColumn("node", F.when(more, F.concat("node", F.array(seg))).otherwise(F.col("node"))).drop("wild")
+    out = cut(out.select("host", "form", "node", "n_block", "n_allow"), "op9-nodes")
+    own = out.groupBy("host", "node").agg(*sums)
+    up = F.slice("node", F.lit(1), F.size("node") - 1)
+    stats, pushed = {}, None
+    for i in range(depth, -1, -1):
+        here = own.where(F.size("node") == i)
+        pool = (here if pushed is None else here.union(pushed)).groupBy("host", "node").agg(*sums)
+        pool = cut(_against_siblings(pool.withColumn("up", up), own.where(F.size("node") == i - 1)) if i else pool.withColumn("merged", F.lit(False)), "op9-pool")
+        stats[i], kept = pool, F.when(F.col("merged"), 1).otherwise(0)
+        pushed = pool.select("host", up.alias("node"), (F.col("n_block") * kept).alias("n_block"), (F.col("n_allow") * kept).alias("n_allow")) if i else None
+    above = stats[0].select("*", F.col("n_block").alias("b"), F.col("n_allow").alias("a"))
+    judged = above
+    for i in range(1, depth + 1):
+        over = above.select("host", F.col("node").alias("up"), F.col("b").alias("up_b"), F.col("a").alias("up_a"))
+        pick = lambda k, n: F.when(F.col("merged"), F.col(f"up_{k}")).otherwise(F.col(n)).alias(k)
+        x = stats[i].withColumn("up", up).join(over, ["host", "up"])
+        above = cut(x.select("host", "node", "n_block", "n_allow", "merged", pick("b", "n_block"), pick("a", "n_allow")), "op9-judged")
+        judged = judged.union(above)
     purity = (F.col("b") + PRIOR * prior) / (F.col("b") + F.col("a") + PRIOR)
-    stats = stats.withColumn("purity", purity).withColumn("reject", (own > 0) & (purity >= PURITY))
-    template = F.concat_ws("/", *[F.col(t) for t in leaf[1:]])
-    stats = stats.withColumn("template", F.concat(F.lit("/"), F.regexp_replace(template, "/+$", "")))
-    return out.select("host", *segs, *leaf[1:]).join(stats, leaf).select("host", *segs, "template", "n_block", "n_allow", "merged", "purity", "reject")
+    judged = judged.withColumn("purity", purity).withColumn("reject", (F.col("b") + F.col("a") > 0) & (F.col("purity") >= PURITY))
+    judged = judged.withColumn("template", F.concat(F.lit("/"), F.concat_ws("/", "node")))
+    return out.select("host", "form", "node").join(judged, ["host", "node"]).select("host", "form", "template", "n_block", "n_allow", "merged", "purity", "reject")
+
+
+def _against_siblings(pool: DataFrame, parents: DataFrame) -> DataFrame:
+    """(host, node, n_block, n_allow, merged) from a level's pools and the own counts of the level above."""
+    whole = pool.select("host", "up", "n_block", "n_allow").union(parents.select("host", F.col("node").alias("up"), "n_block", "n_allow"))
+    whole = whole.groupBy("host", "up").agg(F.sum("n_block").alias("all_block"), F.sum("n_allow").alias("all_allow"))
+    own, n = F.col("n_block") + F.col("n_allow"), F.col("all_block") + F.col("all_allow")
+    rest_b, rest_a = F.col("all_block") - F.col("n_block"), F.col("all_allow") - F.col("n_allow")
+    odds = F.col("n_block").cast("double") * rest_a - F.col("n_allow").cast("double") * rest_b
+    bottom = own.cast("double") * (rest_b + rest_a) * F.col("all_block") * F.col("all_allow")
+    chi = F.when(bottom > 0, n * F.pow(odds, 2) / bottom).otherwise(F.lit(0.0))
+    return pool.join(whole, ["host", "up"]).select("host", "node", "n_block", "n_allow", (chi < CHI_SQUARE).alias("merged"))
 
 
 def forms(urls: DataFrame) -> DataFrame:
-    """``urls`` with the first ``DEPTH`` segments of ``path``, generalised by their form."""
-    parts = F.split(F.regexp_replace("path", "^/", ""), "/", DEPTH + 1)
-    return urls.select("*", *[_segment(F.coalesce(F.get(parts, F.lit(i)), F.lit(""))).alias(f"s{i}") for i in range(DEPTH)])
+    """``urls`` with ``form``, the segments of ``path`` generalised by their form, without empty ones at the end."""
+    bare = F.regexp_replace(F.regexp_replace("path", "^/", ""), "/+$", "")
+    return urls.select("*", F.when(bare == "", F.array().cast("array<string>")).otherwise(F.transform(F.split(bare, "/", -1), _segment)).alias("form"))
 
 
 def judge(pages: DataFrame, rules=RULES) -> DataFrame:
@@ -106,8 +125,7 @@ def judge(pages: DataFrame, rules=RULES) -> DataFrame:
     rule, decided = matched(F.col("host"), F.col("path"), rules)
     d = d.withColumn("rule", rule).withColumn("label", decided)
     tree = templates(d.select("host", "path", "label"))
-    segs = [f"s{i}" for i in range(DEPTH)]
-    out = forms(d).join(tree.select("host", *segs, "template", "purity", "reject"), ["host", *segs], "left")
+    out = forms(d).join(tree.select("host", "form", "template", "purity", "reject"), ["host", "form"], "left")
     own = F.when(F.col("reject"), F.lit("block")).otherwise(F.lit("allow"))
     return out.select("page_id", "host", "path", "rule", F.coalesce("label", own).alias("verdict"), "template", "purity")
 

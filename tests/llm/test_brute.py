@@ -178,6 +178,20 @@ def test_url_rules(spark):
     assert len(got) == spark.read.parquet(f"{SF}/pages.parquet").count()
 
 
+def test_template_tree_decides_what_no_rule_does(spark):
+    deep = "/p/q/r/s/t"
+    rules = (*url_filter.RULES, ("block", "deep.org", f"{deep}/x1/"), ("allow", "deep.org", f"{deep}/y1/"), ("block", "split.org", "/bad/"), ("allow", "split.org", "/good/"))
+    urls = [f"http://a.net/{x}/{i}" for i in range(20) for x in ("fr", "es")] + [f"http://deep.org{deep}/{x}1/{i}" for i in range(30) for x in "xy"]
+    urls += [f"http://split.org/{x}/{i}" for i in range(30) for x in ("bad", "good")]
+    open_ = {"http://a.net/en/7/": "block", "http://a.net": "block", "http://b.org/en/7": "allow", "http://a.org/fr/7": "allow", f"http://deep.org{deep}/x2/5": "block", f"http://deep.org{deep}/y2/5": "allow", "http://split.org/new/5": "allow"}
+    urls += list(open_)
+    got = url_filter.judge(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string"), rules).collect()
+    assert len(got) == len(urls)
+    for r in got:
+        if urls[r["page_id"]] in open_:
+            assert r["rule"] is None and r["verdict"] == open_[urls[r["page_id"]]], r
+
+
 @pytest.mark.parametrize(("name", "sql", "query"), [("op3", decontaminate.SQL, decontaminate.query), ("op6", quality_rules.sql(), quality_rules.query), ("op10", chat_format.SQL, chat_format.query)])
 def test_sql(spark, name, sql, query):
     con = duckdb.connect()
