@@ -10,6 +10,11 @@ remaining ones by their code point.  Profiles come from about ``per_language`` t
 language (a documented bound on the labelled sample, taken by a hash of the id); every document is scored
 whole.
 
+``keep`` drops what scores less than half the median of held-out documents of the same language and length.
+Scores fall as texts get shorter, so ``thresholds`` scores beginnings of many lengths of a sample of held-out
+documents and takes a median for each language and power of two of letters.  Under some 20 letters gibberish
+and language are too close to be told apart.
+
 Edge cases: null, empty or letterless texts give ``und`` with score 0; without any learned language all do;
 repeated rows are scored alike; other columns are ignored by ``predict`` and carried by ``keep``.
 """
@@ -28,6 +33,9 @@ from .common import fold, narrow
 from .textbytes import lean, slices
 
 TOP = 300
+SHARE = 0.5  # of the held-out median
+LEAST_HELD = 20  # held-out scores that a median needs
+CLASSES = 24  # powers of two of letters
 UND = "und"
 _SYM: np.ndarray | None = None
 
@@ -115,10 +123,15 @@ class Scorer:
             self.place[i, np.searchsorted(self.grams, gs)] = np.arange(len(gs))
 
     def run(self, column: pa.Array) -> tuple[list[str], np.ndarray]:
-        langs, score = [UND] * len(column), np.zeros(len(column))
+        return self.measure(column)[:2]
+
+    def measure(self, column: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
+        """(language, score, number of letters) of each text."""
+        langs, score, letters = [UND] * len(column), np.zeros(len(column)), np.zeros(len(column), np.int64)
         if not self.langs:
-            return langs, score
-        for at, _, s, rows in _runs(column):
+            return langs, score, letters
+        for at, k, s, rows in _runs(column):
+            letters[at : at + k] = np.bincount(rows[s != 0], minlength=k)
             key = np.sort(_grams(s, rows))
             if not len(key):
                 continue
@@ -140,21 +153,21 @@ class Scorer:
             best = np.argmin(away, axis=0)
             for r, k, v in zip(row[start], best, 1 - away[best, np.arange(len(start))] / most, strict=True):
                 langs[at + r], score[at + r] = self.langs[k], v
-        return langs, score
+        return langs, score, letters
 
 
 def _scored(docs: DataFrame, learned: list[tuple[str, list[int]]], text: str = "text") -> DataFrame:
-    """All columns plus lang_pred and score; the names of ``docs`` must not hold these two."""
+    """All columns plus lang_pred, score and letters; the names of ``docs`` must not hold these."""
     shared = docs.sparkSession.sparkContext.broadcast(learned)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(shared.value)
         for b in batches:
-            lang, score = scorer.run(b.column(text))
-            yield b.append_column("lang_pred", pa.array(lang, pa.string())).append_column("score", pa.array(score))
+            lang, score, letters = scorer.measure(b.column(text))
+            yield b.append_column("lang_pred", pa.array(lang, pa.string())).append_column("score", pa.array(score)).append_column("letters", pa.array(letters))
 
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema]
-    return docs.mapInArrow(lean(run), ", ".join([*fields, "lang_pred string", "score double"]))
+    return docs.mapInArrow(lean(run), ", ".join([*fields, "lang_pred string", "score double", "letters long"]))
 
 
 def predict(docs: DataFrame, learned: list[tuple[str, list[int]]]) -> DataFrame:
@@ -166,12 +179,38 @@ def training_rows(docs: DataFrame) -> DataFrame:
     return docs.where(fold("doc_id", 5) != 0)
 
 
+def thresholds(held: DataFrame, learned: list[tuple[str, list[int]]], per_language: int = 500) -> dict[str, list[float]]:
+    """{language: least score for each power of two of letters} from rows (doc_id, text, lang) of the held-out
+    fold, about ``per_language`` of each; what too few of a language reach, all languages give together."""
+    d = narrow(held, doc_id="long", text="string", lang="string").where("lang IS NOT NULL AND text IS NOT NULL")
+    sizes = d.groupBy("lang").agg(F.count("*").alias("n"))
+    share = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1 << 20)) / F.lit(float(1 << 20))
+    sample = d.join(F.broadcast(sizes), "lang").where(share < F.lit(float(per_language)) / F.col("n"))
+    cuts = F.sequence(F.lit(2), F.greatest(F.lit(2), F.ceil(F.log2(F.length("text") + F.lit(1))).cast("int")))
+    begun = sample.select("lang", "text", F.explode(cuts).alias("k")).select("lang", F.expr("left(text, int(power(2, least(k, 30))))").alias("text"))
+    got = _scored(begun, learned).where("letters > 0").select("lang", F.floor(F.log2("letters")).cast("int").alias("size"), "score")
+    of = lambda *by: got.groupBy(*by).agg(F.median("score").alias("m"), F.count("*").alias("n")).where(F.col("n") >= LEAST_HELD).collect()
+    both, own = {r["size"]: r["m"] for r in of("size")}, {(r["lang"], r["size"]): r["m"] for r in of("lang", "size")}
+    out = {}
+    for lang, _ in learned:
+        m = {k: own.get((lang, k), both.get(k)) for k in range(CLASSES) if (lang, k) in own or k in both}
+        if m:
+            out[lang] = [SHARE * m[max((x for x in m if x <= k), default=min(m))] for k in range(CLASSES)]
+    return out
+
+
 def keep(docs: DataFrame, learned: list[tuple[str, list[int]]], min_score: float = 0.02) -> DataFrame:
-    """The documents in a learned language: those with letters whose score reaches ``min_score``."""
+    """The documents in a learned language: those with letters whose score reaches ``min_score`` and the
+    threshold of their language and length, which the held-out fold of ``docs`` gives."""
+    least = thresholds(docs.where(fold("doc_id", 5) == 0), learned)
     names = [f"_c{i}" for i in range(len(docs.columns))]
     text = next(n for n, c in zip(names, docs.columns, strict=True) if c == "text")
     out = _scored(docs.toDF(*names), learned, text)
-    return out.where((F.col("lang_pred") != UND) & (F.col("score") >= min_score)).select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
+    size = F.least(F.floor(F.log2(F.greatest("letters", F.lit(1)))), F.lit(CLASSES - 1)).cast("int")
+    least_score = F.lit(min_score)
+    for lang, t in least.items():
+        least_score = F.when(F.col("lang_pred") == lang, F.greatest(F.lit(min_score), F.get(F.array(*[F.lit(x) for x in t]), size))).otherwise(least_score)
+    return out.where((F.col("lang_pred") != UND) & (F.col("score") >= least_score)).select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -1,5 +1,7 @@
 """The stages' decisions on the smallest table."""
 
+import random
+
 import corpus_pipeline
 from livecurve.llm import decontaminate, ngram_join, quality_rules
 
@@ -24,3 +26,19 @@ def test_stages(spark):
     bad = decontaminate.overlap(a, spark.read.parquet(f"{SF}/benchmark.parquet")).where("contaminated").count()
     assert b.count() == a.count() - bad
     assert corpus_pipeline.run(spark, SF).where("same").count() == docs.count()
+
+
+POLISH = ("Wczoraj rano poszliśmy z siostrą na targ, żeby kupić świeże warzywa i chleb na cały tydzień. Sprzedawczyni opowiadała nam, jak tego lata susza zniszczyła jej ogród, "
+          "ale mimo to udało się zebrać trochę pomidorów. Po powrocie ugotowałyśmy zupę, a wieczorem sąsiedzi przyszli na herbatę i długo rozmawialiśmy o dawnych czasach. ")
+
+
+def test_language_stage_drops_gibberish_and_unlearned_languages(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    clean = quality_rules.apply_policy(docs)
+    rng = random.Random(3)
+    junk = [" ".join("".join(rng.choice(letters) for _ in range(rng.randint(2, 9))) for _ in range(n)) for letters in ("abcdefghijklmnopqrstuvwxyz", "bcdfghjklmnpqrstvwxz") for n in (12, 60, 400)]
+    bad = [*junk, POLISH, POLISH * 5]
+    extra = spark.createDataFrame([(10**9 + i, x) for i, x in enumerate(bad)], "doc_id long, text string")
+    kept = corpus_pipeline.language(spark, clean.unionByName(extra, allowMissingColumns=True), SF).select("doc_id").toPandas().doc_id
+    assert not (kept >= 10**9).any()
+    assert len(kept) == clean.count()
