@@ -68,6 +68,13 @@ def _(s, d):  # equality on blocks of positions bounds what a window meets
     return q.join(j, "blk", "left").groupBy("pos").agg(F.sum(F.when((F.col("j") > F.col("prev_pos")) & (F.col("j") < F.col("pos")), 1).otherwise(0)).cast("long").alias("inside"))
 
 
+@query("op_range_pairs_whole")
+def _(s, d):
+    """The accesses inside every reuse window of the whole trace: positions are dense, so no join is needed."""
+    x = intervals.links(load(s, d, "events_user")).where("prev_pos IS NOT NULL")
+    return x.select("pos", (F.col("pos") - F.col("prev_pos") - 1).cast("long").alias("inside"))
+
+
 @query("op_interval_instants", f"WITH {_E}, {o.links()}, {o.live()}, {o.grid(DAY)} SELECT g.t_end, count(l.key) AS alive FROM gr g LEFT JOIN lv l ON l.t_from < g.t_end AND l.t_to > g.t_end GROUP BY 1")
 def _(s, d):
     from .operators import footprint
