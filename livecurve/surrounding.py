@@ -160,6 +160,12 @@ for _word, _set in (("intersect", "INTERSECT"), ("except", "EXCEPT")):
             table(s, d, "events").where("event_type = 'click' AND user_id % 2 = 0").select("user_id"), table(s, d, "events").where("event_type = 'view' AND user_id % 3 = 0").select("user_id")))
 
 
+for _word, _set in (("intersect", "INTERSECT"), ("except", "EXCEPT")):
+    query(f"op_{_word}_keys_whole", f"SELECT user_id FROM events WHERE event_type = 'click' {_set} SELECT user_id FROM events WHERE event_type = 'view'")(
+        lambda s, d, k=_word: (lambda a, b: a.intersect(b) if k == "intersect" else a.subtract(b))(
+            *(table(s, d, "events").where(F.col("event_type") == e).select("user_id") for e in ("click", "view"))))
+
+
 @query("op_url_host", "SELECT page_id, regexp_extract(url, '://([^/]+)', 1) AS host, length(url) AS n FROM pages")
 def _(s, d):
     return table(s, d, "pages").select("page_id", F.regexp_extract("url", "://([^/]+)", 1).alias("host"), F.length("url").cast("long").alias("n"))
