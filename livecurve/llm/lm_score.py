@@ -6,10 +6,11 @@ the counts of all blobs first, then streams the document parts past them, so it
 of the vocabulary only.  It returns each document's partial sums; base scores are exact over the whole
 vocabulary, and what is gathered grows with the corpus.
 
-Model.  The most frequent words and the end mark are predicted in two steps, class then word, each a
+Model.  The ``WORDS`` (511) most frequent words and the end mark, at any corpus size, are predicted in two steps, class then word, each a
 softmax over hashed features of the history: the last word, the ones before it (skips), and the last two
-together.  All other words are one class, inside which a word has its share of the training counts.
-Unknown words of the history count by their last two letters.  Training starts from the unigram model;
+together.  All other words are one class, inside which a word has its share of the training counts: on sf0.1
+58 % of word tokens, among which no feature of the history chooses.  In the history these words count by a hash
+of their last two letters, and pairs of words share the rows that the single ones leave.  Training starts from the unigram model;
 every round, each task makes AdaGrad steps over its own training documents and sends its weight changes,
 which are averaged by how often a row was touched.  Each training document is used in one round.
 
