@@ -1,4 +1,5 @@
-"""Every method, variant, baseline, measure and workload as a query over the given tables, with its SQL.
+"""The methods, variants, baselines, measures and workloads as queries over the given tables, with their SQL;
+README.md lists what is not built.
 
 ``QUERIES`` maps a name to a function of (spark, sf_dir); ``SQL`` maps it to the same result in DuckDB's
 dialect.  Sequential folds have no SQL; the tests compare them with brute force.
