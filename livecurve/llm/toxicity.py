@@ -11,6 +11,8 @@ the counts did not use turns it into a score.
 
 The models are fitted on about ``per_class`` labelled texts of each class (a documented bound, taken by a
 hash of the id), of which copies and near copies within a class count once; all documents are scored whole.
+Of pairs only those that the test tells apart reach the driver, of words all in ``MIN_DOCS`` documents or
+more, which the backoff needs.
 
 Edge cases: null and empty texts have evidence 0 and get the curve's value there; labels that are null or
 name no document are unused; without examples of both classes every score is 0; repeated rows score alike.
@@ -33,7 +35,6 @@ DISCOUNT = 0.75
 TELLS = 15.0  # least likelihood-ratio statistic (one degree of freedom) of a class-conditional count
 RATIO = 3.0
 UNIT = 0.02  # evidence per word from which its inverse hyperbolic sine, the curve's input, turns logarithmic
-MOST = 200_000
 
 
 def _tokens(buf: np.ndarray, offs: np.ndarray):
@@ -193,15 +194,21 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model | No
         *[F.sum(F.when(F.col("toxic") == c, F.col("n")).otherwise(0)).alias(f"n{c}") for c in (0, 1)]), "op4-counts")
     pairs, single = counted.where("pair <> 0"), counted.where("pair = 0")
     follows = pairs.groupBy("word").agg(F.count("*").alias("follows"))
-    common = lambda df: df.where(f"n0 + n1 >= {MIN_DOCS}").orderBy(F.desc(F.col("n0") + F.col("n1")), "word").limit(MOST)
+    held = dict(sample.where(~check).groupBy("toxic").count().collect())
+    sizes_held = (max(1, held.get(0, 0)), max(1, held.get(1, 0)))
+    common = lambda df: df.where(f"n0 + n1 >= {MIN_DOCS}")
+
+    def telling(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array(_tells(b.column("n0").to_numpy(), b.column("n1").to_numpy(), *sizes_held)))
+
     uni = _table(common(single.join(follows, "word", "left").select("word", "n0", "n1", F.coalesce("follows", F.lit(0)).alias("follows"))))
-    bi = _table(common(pairs).select("before", "pair", "n0", "n1"))
+    bi = _table(common(pairs).select("before", "pair", "n0", "n1").mapInArrow(telling, "before long, pair long, n0 long, n1 long"))
     heads = F.broadcast(pairs.sparkSession.createDataFrame([(int(x),) for x in np.unique(bi["before"])], "before long"))
     ctx = _table(pairs.join(heads, "before").groupBy("before").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1")))
     if not len(uni["word"]):
         return None
-    held = dict(sample.where(~check).groupBy("toxic").count().collect())
-    model = Model(uni, bi, ctx, (max(1, held.get(0, 0)), max(1, held.get(1, 0))))
+    model = Model(uni, bi, ctx, sizes_held)
     shared = d.sparkSession.sparkContext.broadcast(model)
 
     def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

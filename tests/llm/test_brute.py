@@ -132,6 +132,13 @@ def test_toxicity_held_out(spark):
     assert (bad.predicted == 1).mean() > 0.8 and (good.predicted == 0).mean() > 0.98
 
 
+def test_no_limit_on_expressions(spark, monkeypatch):
+    monkeypatch.setattr(toxicity, "MOST", 20, raising=False)
+    sf = "/root/testdata/sf0.1"
+    m = toxicity.fit(spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet"))
+    assert len(m.word) > 20 and len(m.pair) > 0 and len(m.before) <= len(m.pair)
+
+
 def test_base_score(spark):
     got = {r["doc_id"]: r for r in lm_score.query(spark, SF).collect()}
     rows = duckdb.sql(f"select doc_id, text from '{SF}/documents.parquet'").fetchall()
