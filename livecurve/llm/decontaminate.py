@@ -24,11 +24,13 @@ from .common import ascii_lower, cut, drop_cut, narrow
 WINDOW = 10
 SHINGLE = 3
 BLOCK = 200_000
-WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+BETWEEN = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
 
 def word_array(text: Column) -> Column:
-    return F.regexp_extract_all(ascii_lower(F.coalesce(text, F.lit(""))), F.lit(WORD), F.lit(0))
+    """The words of the lower-cased text.  Splitting is linear in the text; extracting every match copies the
+    text at each, which is quadratic in long ones."""
+    return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), BETWEEN), "")
 
 
 def item_windows(benchmark: DataFrame) -> DataFrame:
