@@ -14,11 +14,13 @@ def histogram(dist: DataFrame, bucket: int = 1) -> DataFrame:
 
 def from_histogram(hist: DataFrame, bucket: int = 1) -> DataFrame:
     """(workload, cache_size, miss_ratio) at the buckets that occur; size 0 misses always."""
-    total = hist.groupBy("workload").agg(F.sum("n").alias("total"))
-    upto = Window.partitionBy("workload").orderBy("bucket").rowsBetween(Window.unboundedPreceding, 0)
-    c = hist.where("bucket IS NOT NULL").withColumn("hits", F.sum("n").over(upto)).join(total, "workload")
-    c = c.select("workload", (F.col("bucket") * bucket).cast("long").alias("cache_size"), (1 - F.col("hits") / F.col("total")).alias("miss_ratio"))
-    return c.union(total.select("workload", F.lit(0).cast("long"), F.lit(1.0)))
+    own = Window.partitionBy("workload")
+    order = own.orderBy(F.asc_nulls_last("bucket"))
+    c = hist.select("workload", "bucket", F.sum("n").over(own).alias("total"), F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("hits"), F.row_number().over(order).alias("place"))
+    point = F.struct((F.col("bucket") * bucket).cast("long").alias("cache_size"), (1 - F.col("hits") / F.col("total")).alias("miss_ratio"))
+    start = F.struct(F.lit(0).cast("long").alias("cache_size"), F.lit(1.0).alias("miss_ratio"))
+    points = F.array(F.when(F.col("place") == 1, start), F.when(F.col("bucket").isNotNull(), point))
+    return c.select("workload", F.explode(F.filter(points, lambda p: p.isNotNull())).alias("p")).select("workload", "p.*")
 
 
 def on_grid(curve: DataFrame, sizes: DataFrame) -> DataFrame:

@@ -13,35 +13,37 @@ from ..plans import dominance, ordered
 from . import intervals
 
 
-def prepared(tr: DataFrame, ttl_aware: bool, how: str = "window") -> DataFrame:
-    d = intervals.death(intervals.links(tr), ttl_aware, how)
+def prepared(tr: DataFrame, ttl_aware: bool) -> DataFrame:
+    d = intervals.death(intervals.links(tr), ttl_aware)
     hit = F.col("prev_pos").isNotNull()
     return d.withColumn("hit", hit & (F.col("prev_evict_at") > F.col("t")) if ttl_aware else hit)
 
 
-def stack_distances(tr: DataFrame, ttl_aware: bool = True, method: str = "rank", weight: str | None = None, how: str = "window") -> DataFrame:
-    """(workload, pos, distance).  ``pairs`` looks at all accesses inside each reuse window, ``rank`` counts by
-    one sort.  With ``weight`` (a size column) distances are in bytes."""
-    d = prepared(tr, ttl_aware, how).select("workload", "pos", "prev_pos", "death_pos", "hit", F.col(weight or "size").cast("long").alias("size"))
+BLOCK = 256
+
+
+def stack_distances(tr: DataFrame, ttl_aware: bool = True, method: str = "rank", weight: str | None = None, least: int = dominance.LEAST) -> DataFrame:
+    """(workload, pos, distance).  ``pairs`` looks at all accesses inside each reuse window, met by blocks of
+    ``BLOCK`` positions; ``rank`` counts by ranges of ``least`` positions or more.  With ``weight`` (a size
+    column) distances are in bytes."""
+    d = prepared(tr, ttl_aware).select("workload", "pos", "prev_pos", "death_pos", "hit", F.col(weight or "size").cast("long").alias("size"))
     if method == "pairs":
-        q = d.where("hit").select("workload", "pos", "prev_pos", F.col("size").alias("own"))
-        j = d.select(F.col("workload").alias("_w"), F.col("pos").alias("j"), "death_pos", "size")
-        inside = q.join(j, F.expr("workload = _w AND j > prev_pos AND j < pos AND coalesce(death_pos, 4611686018427387904) > pos"), "left")
+        block = lambda c: F.floor(F.col(c) / F.lit(BLOCK))
+        q = d.where("hit").select("workload", "pos", "prev_pos", F.col("size").alias("own"), F.explode(F.sequence(block("prev_pos"), block("pos"))).alias("_blk"))
+        j = d.select(F.col("workload").alias("_w"), F.col("pos").alias("j"), "death_pos", "size", block("pos").alias("_b"))
+        inside = q.join(j, F.expr("workload <=> _w AND _blk = _b AND j > prev_pos AND j < pos AND coalesce(death_pos, 4611686018427387904) > pos"), "left")
         above = F.coalesce(F.sum("size"), F.lit(0)) if weight else F.count("j")
         dist = inside.groupBy("workload", "pos").agg((above + (F.max("own") if weight else F.lit(1))).alias("distance"))
     else:
-        top = d.agg(F.coalesce(F.max("pos"), F.lit(1))).first()[0]
         after = F.when(F.col("death_pos") <= F.col("pos"), F.col("pos") + 1).otherwise(F.col("death_pos"))  # dead at once: from the next access on
-        points = d.select("workload", "pos", after.alias("death_pos"), (F.col("size") if weight else F.lit(1)).alias("weight"))
-        dead = dominance.later_and_dead(points, d.where("hit").select("workload", "pos", "prev_pos"), top, how)
+        points = d.withColumn("death_pos", after).withColumn("weight", F.col("size") if weight else F.lit(1))
+        x, span = dominance.later_and_dead(points, least), F.col("pos") - F.col("prev_pos")
         if weight:
-            upto = ordered.running_sum(d.select("workload", "pos", "size"), ["workload"], ["pos"], "size", "upto").select("workload", "pos", "upto")
-            q = d.where("hit").join(upto, ["workload", "pos"]).join(upto.toDF("workload", "prev_pos", "before"), ["workload", "prev_pos"])
+            upto = ordered.running_sums(d.select("workload", "pos", "size"), ["workload"], "pos", ["pos"], {"upto": F.col("size")}).select("workload", "pos", "upto")
+            x = ordered.meet(ordered.meet(x, upto, ["workload", "pos"]), upto.toDF("workload", "prev_pos", "before"), ["workload", "prev_pos"], "left")
             span = F.col("upto") - F.col("before")
-        else:
-            q, span = d.where("hit"), F.col("pos") - F.col("prev_pos")
-        dist = q.join(dead, ["workload", "pos"], "left").select("workload", "pos", (span - F.coalesce("dead", F.lit(0))).alias("distance"))
-    return d.select("workload", "pos").join(dist, ["workload", "pos"], "left").withColumn("distance", F.col("distance").cast("long"))
+        return x.select("workload", "pos", (span - F.col("dead")).cast("long").alias("distance"))
+    return ordered.meet(d.select("workload", "pos"), dist, ["workload", "pos"], "left").withColumn("distance", F.col("distance").cast("long"))
 
 
 def peak_distances(tr: DataFrame, method: str = "pairs") -> DataFrame:

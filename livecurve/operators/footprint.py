@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans import ordered
 from . import curve, intervals, sketch
 
 
@@ -60,8 +61,8 @@ def high_water(fp: DataFrame, value: str = "objects") -> DataFrame:
 def peak(tr: DataFrame, ttl_aware: bool = True) -> DataFrame:
     """(workload, objects, bytes): the largest at any instant, not only at samples."""
     m = _marks(tr, ttl_aware).groupBy("workload", "t").agg(F.sum("d").alias("d"), F.sum(F.col("d") * F.col("size")).alias("s"))
-    w = Window.partitionBy("workload").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
-    return m.select("workload", F.sum("d").over(w).alias("o"), F.sum("s").over(w).alias("b")).groupBy("workload").agg(F.max("o").alias("objects"), F.max("b").alias("bytes"))
+    x = ordered.running_sums(m, ["workload"], "t", ["t"], {"o": F.col("d"), "b": F.col("s")})
+    return x.groupBy("workload").agg(F.max("o").alias("objects"), F.max("b").alias("bytes"))
 
 
 def from_curve(c: DataFrame, tolerance: float = 0.0) -> DataFrame:
@@ -78,7 +79,7 @@ def by_sketch(tr: DataFrame, at: Column | int, b: int = 12, ttl_aware: bool = Tr
 def combined(tr: DataFrame, every_us: int, ttl_aware: bool = True) -> DataFrame:
     """All workloads as one, common keys counted once: an object lives as long as any of them keeps it."""
     one = tr.withColumn("workload", F.lit("all"))
-    one = one.withColumn("pos", F.row_number().over(Window.partitionBy("workload").orderBy("t", "pos", "key")).cast("long"))
+    one = ordered.positions(one.withColumnRenamed("pos", "_pos"), ["workload"], "t", ["t", "_pos", "key"]).drop("_pos")
     return exact(one, every_us, ttl_aware)
 
 

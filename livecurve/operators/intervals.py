@@ -14,20 +14,27 @@ def links(tr: DataFrame) -> DataFrame:
     return tr.select("*", F.lag("pos").over(own).alias("prev_pos"), F.lag("evict_at").over(own).alias("prev_evict_at"), F.lead("pos").over(own).alias("next_pos"), F.lead("t").over(own).alias("next_t"))
 
 
-def death(linked: DataFrame, ttl_aware: bool = True, how: str = "window") -> DataFrame:
-    """Adds ``death_pos``: the key's next access, or the first access at or after the expiry."""
+def death(linked: DataFrame, ttl_aware: bool = True) -> DataFrame:
+    """Adds ``death_pos``: the key's next access, or the first access at or after the expiry; null for neither.
+
+    An access is also sent to the slot of its expiry, where the accesses before that are counted; expiries after
+    the last access need no count."""
     if not ttl_aware:
         return linked.withColumn("death_pos", F.col("next_pos"))
-    marks = linked.select("workload", F.col("evict_at").alias("_t"), F.lit(0).alias("_kind"), "pos", F.lit(0).cast("long").alias("_n"))
-    hits = linked.select("workload", F.col("t").alias("_t"), F.lit(1).alias("_kind"), "pos", F.lit(1).cast("long").alias("_n"))
-    both = marks.union(hits)
-    if how == "range":
-        both = ordered.running_sum(both, ["workload"], ["_t", "_kind", "pos"], "_n", "_upto")
-    else:
-        upto = Window.partitionBy("workload").orderBy("_t", "_kind").rowsBetween(Window.unboundedPreceding, 0)
-        both = both.withColumn("_upto", F.sum("_n").over(upto))
-    lapse = both.where("_kind = 0").select("workload", "pos", (F.col("_upto") + 1).alias("_lapse"))
-    return linked.join(lapse, ["workload", "pos"]).withColumn("death_pos", F.least("next_pos", "_lapse")).drop("_lapse")
+    span = ordered.bounds(linked, ["workload"], "t")
+    names = linked.columns
+    late = F.col("evict_at") > F.col("_hi")
+    own = [F.struct(F.col("t").alias("_t"), F.lit(1).alias("_kind")), F.struct(F.col("evict_at").alias("_t"), F.lit(0).alias("_kind"))]
+    marked = lambda df: ordered.meet(df, span, ["workload"]).select("*", F.explode(F.array(*own)).alias("_m")).select("*", "_m._t", "_m._kind").drop("_m")
+    timely = marked(linked.select("workload", "t", "evict_at")).where((F.col("_kind") == 1) | ~late)  # also slots that hold expiries only
+    first = ordered.before(timely.select("workload", ordered.slot("_t"), "_kind"), ["workload"], {"_before": F.col("_kind").cast("long")})
+    x = marked(linked)
+    x = x.withColumn("_slot", F.when((F.col("_kind") == 0) & late, -1 - F.pmod("pos", F.lit(ordered.SLOTS))).otherwise(ordered.slot("_t")))
+    upto = Window.partitionBy("workload", "_slot").orderBy("_t", "_kind").rowsBetween(Window.unboundedPreceding, 0)
+    x = x.select("*", F.sum(F.col("_kind").cast("long")).over(upto).alias("_here")).where("_kind = 0")
+    x = ordered.meet(x, first, ["workload", "_slot"], "left")
+    lapse = F.when(~late, F.col("_here") + F.coalesce("_before", F.lit(0)) + 1)
+    return x.select(*names, F.least("next_pos", lapse).alias("death_pos"))
 
 
 def live(linked: DataFrame) -> DataFrame:

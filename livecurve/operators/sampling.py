@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import FACTORS
+from ..plans import ordered
 from . import exact, intervals
 from .trace import NEVER
 
@@ -25,7 +26,8 @@ def filter_rate(tr: DataFrame, rate: float) -> DataFrame:
 
 
 def resequenced(tr: DataFrame) -> DataFrame:
-    return tr.withColumn("pos", F.row_number().over(Window.partitionBy("workload").orderBy("pos")).cast("long"))
+    """Dense positions of a sample, in its order."""
+    return ordered.positions(tr.withColumnRenamed("pos", "_pos"), ["workload"], "_pos", ["_pos"]).drop("_pos")
 
 
 def scaled_histogram(dist: DataFrame, rate) -> DataFrame:

@@ -42,11 +42,12 @@ def ties(df: DataFrame) -> list[str]:
     return [c for c in df.columns if c.startswith("tie")]
 
 
-def sequence(df: DataFrame, how: str = "window") -> DataFrame:
-    """Adds ``pos``.  ``window`` suits many workloads, ``range`` few and long ones."""
+def sequence(df: DataFrame, how: str = "range") -> DataFrame:
+    """Adds ``pos``.  ``range`` numbers within slots of time, however long a workload; ``window`` takes a whole
+    workload into one task and suits short ones."""
     order = ["t", *ties(df)]
     if how == "range":
-        out = ordered.positions(df, ["workload"], order)
+        out = ordered.positions(df, ["workload"], "t", order)
     else:
         out = df.withColumn("pos", F.row_number().over(Window.partitionBy("workload").orderBy(*order)).cast("long"))
     return out.drop(*ties(df))

@@ -1,50 +1,57 @@
-"""Running sums and dense positions over orders too long for one task.
+"""Running sums and dense positions over orders too long for one task, as plain plans.
 
-A window over a whole log puts it into one task.  Here rows are dealt out by ranges of the order, sums are
-taken within a range, and the sums of earlier ranges come from a table with a row per (group, range).
+A window over a whole log puts it into one task.  Here the span of the ordering column is cut into ``SLOTS``
+slots a group; the sums of earlier slots come from a table with a row per (group, slot), made by partial
+aggregation, and the window runs inside a slot.  Only rows of one instant cannot be told apart by slots.
+Nothing runs while the plan is built.
 """
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+SLOTS = 1024
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; a temporary one only where none is set."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
-    if not where:
-        have = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if have.isEmpty():
-            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="livecurve-"))
-            have = spark.sparkContext._jsc.sc().getCheckpointDir()
-        where = have.get()
-    return where.rstrip("/")
 
+def meet(a: DataFrame, b: DataFrame, on: list[str], how: str = "inner") -> DataFrame:
+    """A join on keys that may be null; the key columns of ``a`` stay."""
+    b = b.select(*[F.col(c).alias(f"_on_{c}") for c in on], *[c for c in b.columns if c not in on])
+    same = reduce(Column.__and__, [F.col(c).eqNullSafe(F.col(f"_on_{c}")) for c in on])
+    return a.join(b, same, how).drop(*[f"_on_{c}" for c in on])
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write to the shared folder and read again."""
-    path = f"{shared_dir(df.sparkSession)}/livecurve/{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
 
+def bounds(df: DataFrame, group: list[str], at: str, slots: int = SLOTS) -> DataFrame:
+    """(group..., _lo, _hi, _width): the span of ``at`` and the width of its slots; a row a group."""
+    b = df.groupBy(*group).agg(F.min(at).alias("_lo"), F.max(at).alias("_hi"))
+    return b.withColumn("_width", F.expr(f"(_hi - _lo) div {slots} + 1"))
 
-def running_sum(df: DataFrame, group: list[str], order: list[str], value: str, out: str, ranges: int | None = None) -> DataFrame:
-    """``out``: the sum of ``value`` over the rows of the group up to and including each row."""
-    n = ranges or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = df.repartitionByRange(n, *group, *order).sortWithinPartitions(*group, *order)
-    dealt = cut(dealt.withColumn("_at", F.monotonically_increasing_id()).withColumn("_range", F.spark_partition_id()))
-    each = dealt.groupBy(*group, "_range").agg(F.sum(value).alias("_sum"))
-    before = Window.partitionBy(*group).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
-    each = each.withColumn("_before", F.coalesce(F.sum("_sum").over(before), F.lit(0))).drop("_sum")
-    here = Window.partitionBy(*group, "_range").orderBy("_at").rowsBetween(Window.unboundedPreceding, 0)
-    inner = dealt.withColumn("_here", F.sum(value).over(here))
-    return inner.join(each, [*group, "_range"]).withColumn(out, F.col("_before") + F.col("_here")).drop("_before", "_here", "_range", "_at")
 
+def slot(at: str) -> Column:
+    return F.expr(f"({at} - _lo) div _width").alias("_slot")
 
-def positions(df: DataFrame, group: list[str], order: list[str], out: str = "pos", ranges: int | None = None) -> DataFrame:
+
+def before(df: DataFrame, group: list[str], sums: dict[str, Column]) -> DataFrame:
+    """(group..., _slot, sums...): sums over the earlier slots of rows that carry ``_slot``."""
+    each = df.groupBy(*group, "_slot").agg(*[F.sum(c).alias(n) for n, c in sums.items()])
+    earlier = Window.partitionBy(*group).orderBy("_slot").rowsBetween(Window.unboundedPreceding, -1)
+    return each.select(*group, "_slot", *[F.coalesce(F.sum(n).over(earlier), F.lit(0)).alias(n) for n in sums])
+
+
+def running_sums(df: DataFrame, group: list[str], at: str, order: list[str], sums: dict[str, Column], slots: int = SLOTS) -> DataFrame:
+    """Adds each of ``sums`` over the rows of the group up to and including each row; ``order`` begins with
+    ``at``, a long column."""
+    placed = meet(df, bounds(df, group, at, slots), group).withColumn("_slot", slot(at)).drop("_lo", "_hi", "_width")
+    base = before(placed, group, {f"_b_{n}": c for n, c in sums.items()})
+    inner = Window.partitionBy(*group, "_slot").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    here = placed.select("*", *[F.sum(c).over(inner).alias(f"_h_{n}") for n, c in sums.items()])
+    out = meet(here, base, [*group, "_slot"])
+    out = out.select("*", *[(F.col(f"_h_{n}") + F.col(f"_b_{n}")).alias(n) for n in sums])
+    return out.drop("_slot", *[f"_{k}_{n}" for k in "hb" for n in sums])
+
+
+def positions(df: DataFrame, group: list[str], at: str, order: list[str], out: str = "pos", slots: int = SLOTS) -> DataFrame:
     """Dense positions from 1 within each group."""
-    return running_sum(df.withColumn("_one", F.lit(1).cast("long")), group, order, "_one", out, ranges).drop("_one")
+    return running_sums(df, group, at, order, {out: F.lit(1).cast("long")}, slots)

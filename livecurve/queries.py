@@ -109,7 +109,7 @@ for _aware, _word in ((False, "agnostic"), (True, "expiring")):
     query(f"curve_blocks_{_word}", _sql)(lambda s, d, a=_aware: curve.from_histogram(curve.histogram(exact.stack_distances(load(s, d, "lineitem_part"), a))).select("workload", "cache_size", r6(F.col("miss_ratio"), "miss_ratio")))
 
 query("rank_distance_by_ranges", f"WITH {o.tr('events_user')}, {o.dist(True)} SELECT workload, pos, distance FROM dist")(
-    lambda s, d: exact.stack_distances(load(s, d, "events_user", how="range"), True, "rank", how="range"))
+    lambda s, d: exact.stack_distances(load(s, d, "events_user"), True, "rank", least=256))
 
 
 @query("distance_histogram", f"WITH {o.tr('events_user')}, {o.dist(True)}, {o.hist(bucket='ceil(distance / 10.0)')} SELECT workload, bucket, n FROM hist")

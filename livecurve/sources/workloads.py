@@ -31,9 +31,8 @@ SPECS: dict[str, tuple[str, TraceSpec, int]] = {  # table, projection, factor of
 }
 
 
-def load(spark: SparkSession, sf_dir: str, name: str, ttl="mix", policy: str = "on_access", et_rule: str = "latest", how: str = "window") -> DataFrame:
-    """The canonical trace ``name`` with positions, lifetimes and expiries.  ``how="range"`` numbers long
-    workloads without a task for each."""
+def load(spark: SparkSession, sf_dir: str, name: str, ttl="mix", policy: str = "on_access", et_rule: str = "latest", how: str = "range") -> DataFrame:
+    """The canonical trace ``name`` with positions, lifetimes and expiries."""
     table, spec, times = SPECS[name]
     tr = trace.sequence(trace.canonical(reach(spark).read.parquet(f"{sf_dir}/{table}.parquet"), spec), how)
     return trace.evict_at(trace.assign_ttl(tr, ttl, times), policy, et_rule)

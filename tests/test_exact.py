@@ -57,8 +57,9 @@ def test_worked_example(spark):
 def test_methods_agree_with_a_stack(spark, seed, aware):
     rows = randoms(seed)
     tr, want = make(spark, rows), stack(rows, aware)
-    for how in ("window", "range"):
-        assert distances(exact.stack_distances(tr, aware, "rank", how=how)) == want
+    for least in (1, 7, 1 << 16):
+        assert distances(exact.stack_distances(tr, aware, "rank", least=least)) == want
+    assert distances(exact.stack_distances(tr, aware, "rank", "size", least=5)) == want
     assert distances(exact.stack_distances(tr, aware, "pairs")) == want
     assert distances(exact.stack_distances(tr, aware, "rank", "size")) == want
 

@@ -109,7 +109,7 @@ def test_footprint_forms_agree(spark):
 
 
 def test_positions_by_ranges(spark):
-    a = workloads.load(spark, SF, "lineitem_flags").select("workload", "pos", "key")
+    a = workloads.load(spark, SF, "lineitem_flags", how="window").select("workload", "pos", "key")
     b = workloads.load(spark, SF, "lineitem_flags", how="range").select("workload", "pos", "key")
     assert a.exceptAll(b).count() == 0 and a.count() == b.count()
 
