@@ -26,7 +26,7 @@ def stack_distances(tr: DataFrame, ttl_aware: bool = True, method: str = "rank",
     """(workload, pos, distance).  ``pairs`` looks at all accesses inside each reuse window, met by blocks of
     ``BLOCK`` positions; ``rank`` counts by ranges of ``least`` positions or more.  With ``weight`` (a size
     column) distances are in bytes."""
-    d = prepared(tr, ttl_aware).select("workload", "pos", "prev_pos", "death_pos", "hit", F.col(weight or "size").cast("long").alias("size"))
+    d = ordered.kept(prepared(tr, ttl_aware).select("workload", "pos", "prev_pos", "death_pos", "hit", F.col(weight or "size").cast("long").alias("size")))
     if method == "pairs":
         block = lambda c: F.floor(F.col(c) / F.lit(BLOCK))
         q = d.where("hit").select("workload", "pos", "prev_pos", F.col("size").alias("own"), F.explode(F.sequence(block("prev_pos"), block("pos"))).alias("_blk"))

@@ -8,14 +8,17 @@ series of values are the stream; curves for any interval come from their differe
 
 from __future__ import annotations
 
+import bisect
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import hashing
+from ..plans import dominance, ordered
 from . import curve, sketch
 from .trace import NEVER, SECOND
 
@@ -37,20 +40,54 @@ def exact_table(tr: DataFrame) -> DataFrame:
 def batches(tr: DataFrame, d: int = 1_000_000, max_gap_s: int = 60, round_s: int = 30, early_end: bool = True) -> DataFrame:
     """Adds ``batch`` from 1: a new one begins every ``d`` accesses, in every ``max_gap_s`` of time, and, with
     ``early_end``, whenever a rounded expiry has passed: an object renewed just before its expiry must be counted
-    while its old cell still lives.  Boundaries do not depend on earlier ones, so they are found in parallel."""
-    own = Window.partitionBy("workload").orderBy("pos")
+    while its old cell still lives.  ``hard`` tells the batches that time or an expiry begins.
+
+    None of the three depends on earlier boundaries and all grow with the position, so a batch is a distinct
+    triple, and only triples are numbered in order."""
     if early_end:
         f = round_s * SECOND
         ends = tr.where(F.col("evict_at") != NEVER).select("workload", ((F.floor((F.col("evict_at") + f // 2) / F.lit(f))) * f).cast("long").alias("t")).distinct()
-        both = tr.select("workload", "t", F.lit(1).alias("kind"), "pos").union(ends.select("workload", "t", F.lit(0), F.lit(0).cast("long")))
-        upto = Window.partitionBy("workload").orderBy("t", "kind", "pos").rowsBetween(Window.unboundedPreceding, 0)
-        marks = both.withColumn("ends", F.sum(1 - F.col("kind")).over(upto)).where("kind = 1").select("workload", "pos", "ends")
-        x = tr.join(marks, ["workload", "pos"])
+        last = tr.groupBy("workload").agg(F.max("t").alias("_last"))
+        ends = ordered.meet(ends, last, ["workload"]).where("t <= _last").drop("_last")
+        both = tr.withColumn("_kind", F.lit(1)).unionByName(ends.withColumn("_kind", F.lit(0)), allowMissingColumns=True)
+        x = ordered.running_sums(both, ["workload"], "t", ["t", "_kind", "pos"], {"_ends": F.lit(1).cast("long") - F.col("_kind")}).where("_kind = 1").drop("_kind")
     else:
-        x = tr.withColumn("ends", F.lit(0).cast("long"))
-    gap = F.floor(F.col("t") / F.lit(max_gap_s * SECOND))
-    new = (F.col("pos") == 1) | (F.pmod(F.col("pos") - 1, F.lit(d)) == 0) | (gap != F.lag(gap).over(own)) | (F.col("ends") > F.lag("ends").over(own))
-    return x.withColumn("batch", F.sum(F.coalesce(new, F.lit(True)).cast("long")).over(own.rowsBetween(Window.unboundedPreceding, 0))).drop("ends")
+        x = tr.withColumn("_ends", F.lit(0).cast("long"))
+    marks = ["_block", "_gap", "_ends"]
+    x = x.withColumn("_block", F.expr(f"(pos - 1) div {d}")).withColumn("_gap", F.floor(F.col("t") / F.lit(max_gap_s * SECOND)))
+    own = Window.partitionBy("workload").orderBy(*marks)
+    each = x.select("workload", *marks).distinct()
+    hard = ~(F.lag("_gap").over(own).eqNullSafe(F.col("_gap")) & F.lag("_ends").over(own).eqNullSafe(F.col("_ends")))
+    each = each.select("workload", *marks, F.row_number().over(own).cast("long").alias("batch"), hard.alias("hard"))
+    return ordered.meet(x, each, ["workload", *marks]).drop(*marks)
+
+
+def batches_resetting(tr: DataFrame, d: int = 1_000_000, max_gap_s: int = 60, round_s: int = 30, horizon: int = HORIZON) -> DataFrame:
+    """(workload, pos, batch): boundaries that each start anew what is counted towards the next, as a scan of a
+    workload in order.  Only the earliest ``horizon`` rounded expiries to come are held."""
+    f, gap = round_s * SECOND, max_gap_s * SECOND
+
+    def run(rows):
+        for (workload,), g in dominance.grouped(rows, ["workload"]):
+            coming: list[int] = []
+            out, batch, n, start = np.zeros(g.num_rows, np.int64), 0, 0, 0
+            for i, (t, end) in enumerate(zip(g.column("t").to_pylist(), g.column("evict_at").to_pylist(), strict=True)):
+                due = bisect.bisect_right(coming, t)
+                if batch == 0 or due or n >= d or t - start >= gap:
+                    batch, n, start = batch + 1, 0, t
+                del coming[:due]
+                n += 1
+                out[i] = batch
+                end = (end + f // 2) // f * f if end != NEVER else None
+                if end is not None and end > t:
+                    at = bisect.bisect_left(coming, end)
+                    if at < horizon and (at == len(coming) or coming[at] != end):
+                        coming.insert(at, end)
+                        del coming[horizon:]
+            yield pa.RecordBatch.from_arrays([pa.array([workload] * len(out), pa.string()), g.column("pos").combine_chunks(), pa.array(out)], names=["workload", "pos", "batch"])
+
+    x = tr.select("workload", "pos", "t", "evict_at").repartition("workload").sortWithinPartitions("workload", "pos")
+    return x.mapInArrow(run, "workload string, pos long, batch long")
 
 
 def batch_sketches(batched: DataFrame, b: int = 10, ttl_aware: bool = True) -> DataFrame:
@@ -66,33 +103,64 @@ class Counter:
 
 
 class Fold:
-    """The counters of one workload, oldest first."""
+    """The counters of one workload, oldest first, over registers [lo, hi).  What is pruned follows from the
+    registers below ``lead`` alone, which every range holds besides its own, so all ranges keep the same counters."""
 
-    def __init__(self, b: int, prune: float | None = None, max_counters: int | None = 50):
+    def __init__(self, b: int, prune: float | None = None, max_counters: int | None = 50, lo: int = 0, hi: int | None = None, lead: int | None = None):
         self.b, self.prune, self.max_counters = b, prune, max_counters
+        self.lo, self.hi = lo, hi or 1 << b
+        self.lead = min(lead or 1 << b, 1 << b)
         self.width = hashing.WIDTH + 1 - b
+        self.rows = max(self.hi, self.lead) if lo == 0 else self.lead + self.hi - self.lo
+        self.own = slice(0, self.hi) if lo == 0 else slice(self.lead, self.rows)
         self.counters: list[Counter] = []
+        self.oldest = 0.0
 
-    def count(self, cells: np.ndarray, at: int) -> float:
+    def sums(self, cells: np.ndarray, at: int) -> tuple[int, float, float]:
+        """Used registers and the sum of 2^-rank over the own ones, and the estimate by the leading ones."""
         live = cells > at
-        used = live.any(axis=1)
-        top = self.width - np.argmax(live[used][:, ::-1], axis=1)
-        m, n = 1 << self.b, int(used.sum())
-        raw = sketch.alpha(self.b) * m * m / (np.sum(np.power(2.0, -top)) + (m - n))
-        return m * np.log(m / (m - n)) if raw <= 2.5 * m and n < m else float(raw)
-
-    def step(self, batch: int, t_end: int, reg: np.ndarray, rank: np.ndarray, end: np.ndarray) -> list[tuple[int, float, float]]:
-        """(counter, before, after) for each counter, the batch's own last."""
-        out = []
-        fresh = np.zeros((1 << self.b, self.width), np.int64)
-        np.maximum.at(fresh, (reg, rank - 1), end)
+        top = np.where(live.any(axis=1), self.width - np.argmax(live[:, ::-1], axis=1), 0)
+        inverse = np.where(top > 0, np.power(2.0, -top), 0.0)
+        return int((top[self.own] > 0).sum()), float(inverse[self.own].sum()), self.value(int((top[: self.lead] > 0).sum()), float(inverse[: self.lead].sum()))
+
+    def value(self, n: int, inverse: float) -> float:
+        m = self.lead
+        raw = sketch.alpha(m.bit_length() - 1) * m * m / (inverse + (m - n))
+        return (m * np.log(m / (m - n)) if raw <= 2.5 * m and n < m else float(raw)) * ((1 << self.b) // m)
+
+    def count(self, cells: np.ndarray, at: int) -> float:
+        return self.sums(cells, at)[2]
+
+    def sketched(self, reg: np.ndarray, rank: np.ndarray, end: np.ndarray) -> np.ndarray:
+        fresh = np.zeros((self.rows, self.width), np.int64)
+        np.maximum.at(fresh, (self.at(reg), rank - 1), end)
+        return fresh
+
+    def at(self, reg: np.ndarray) -> np.ndarray:
+        return reg if self.lo == 0 else np.where(reg < self.lead, reg, reg - self.lo + self.lead)
+
+    def step(self, batch: int, t_end: int, reg: np.ndarray, rank: np.ndarray, end: np.ndarray, merge: bool = True) -> list[tuple]:
+        """(counter, used before, sum before, used after, sum after) for each counter, the batch's own last.
+        Without ``merge`` the elements go into every counter one by one, as the plain method has it."""
+        out, values = [], []
+        fresh = self.sketched(reg, rank, end)
         for c in self.counters:
-            before = self.count(c.cells, t_end)
-            np.maximum(c.cells, fresh, out=c.cells)
-            out.append((c.start, before, self.count(c.cells, t_end)))
+            before = self.sums(c.cells, t_end)
+            if merge:
+                np.maximum(c.cells, fresh, out=c.cells)
+            else:
+                for r, k, e in zip(self.at(reg), rank - 1, end, strict=True):
+                    if e > c.cells[r, k]:
+                        c.cells[r, k] = e
+            after = self.sums(c.cells, t_end)
+            out.append((c.start, *before[:2], *after[:2]))
+            values.append(after[2])
         self.counters.append(Counter(batch, fresh))
-        out.append((batch, 0.0, self.count(fresh, t_end)))
-        self._thin([v[2] for v in out])
+        after = self.sums(fresh, t_end)
+        out.append((batch, 0, 0.0, *after[:2]))
+        values.append(after[2])
+        self.oldest = values[0]
+        self._thin(values)
         return out
 
     def _thin(self, values: list[float]) -> None:
@@ -109,54 +177,120 @@ class Fold:
             del self.counters[i], values[i]
 
 
-def run(batched: DataFrame, b: int = 10, prune: float | None = None, max_counters: int | None = 50, ttl_aware: bool = True) -> DataFrame:
-    """The value stream of batched accesses."""
-    cells = batch_sketches(batched, b, ttl_aware)
-    info = batched.groupBy("workload", "batch").agg(F.max("t").alias("t_end"), F.count("*").alias("n"))
-    rows = cells.join(info, ["workload", "batch"]).select("workload", "batch", "t_end", "n", "reg", "rank", "evict_at")
-    rows = rows.repartition("workload").sortWithinPartitions("workload", "batch")
-    return rows.mapInArrow(lambda it: _folded(it, b, prune, max_counters), VALUES)
-
-
-def _folded(batches, b, prune, max_counters):
-    names = [x.split()[0] for x in VALUES.split(", ")]
-    workload, fold, now, held = None, None, None, []
-
-    def close():
-        reg, rank, end = (np.concatenate([h[i] for h in held]) for i in range(3))
-        got = fold.step(now[1], now[2], reg, rank, end)
-        k = len(got)
-        cols = [pa.array([now[0]] * k, pa.string())] + [pa.array([v] * k, pa.int64()) for v in now[1:]]
-        return pa.RecordBatch.from_arrays([*cols, pa.array([g[0] for g in got], pa.int64()), pa.array([g[1] for g in got], pa.float64()), pa.array([g[2] for g in got], pa.float64())], names=names)
-
-    for rb in batches:
-        w, k = rb.column("workload").to_pylist(), rb.column("batch").to_numpy()
-        t, n = rb.column("t_end").to_numpy(), rb.column("n").to_numpy()
-        cells = [rb.column(c).to_numpy() for c in ("reg", "rank", "evict_at")]
-        edge = [0, *(i for i in range(1, len(w)) if w[i] != w[i - 1] or k[i] != k[i - 1]), len(w)]
-        for a, z in zip(edge[:-1], edge[1:], strict=True):
-            if a == z:
-                continue
-            key = (w[a], int(k[a]), int(t[a]), int(n[a]))
-            if now is not None and key != now:
+def run(
+    batched: DataFrame, b: int = 10, prune: float | None = None, max_counters: int | None = 50, ttl_aware: bool = True, ranges: int = 1, object_bytes: int | None = None,
+    merge_count: bool = True, fast_rank: bool = True,
+) -> DataFrame:
+    """The value stream of batched accesses.
+
+    ``ranges`` splits the registers of a workload among so many tasks, whose partial sums are added.  With
+    ``object_bytes`` batches are dynamic: as long as nothing forces an end, those of ``batched`` are joined up to
+    the size that the oldest counter asks for.  ``merge_count`` and ``fast_rank`` off give the plain method: every
+    access is ranked by shifting and put into every counter."""
+    forced = F.max("hard") if "hard" in batched.columns else F.lit(False)
+    info = batched.groupBy("workload", "batch").agg(F.max("t").alias("t_end"), F.count("*").alias("n"), forced.alias("hard"))
+    plain = not (merge_count and fast_rank)
+    if plain:
+        end = F.col("evict_at") if ttl_aware else F.lit(NEVER)
+        rows = batched.select("workload", "batch", hashing.register(F.col("h"), b).alias("reg"), F.lit(0).alias("rank"), end.alias("evict_at"), "h")
+    else:
+        rows = batch_sketches(batched, b, ttl_aware).withColumn("h", F.lit(None).cast("long"))
+    return fold_cells(rows, info, b, prune, max_counters, ranges, object_bytes, merge_count, fast_rank if plain else None)
+
+
+def fold_cells(cells: DataFrame, info: DataFrame, b: int, prune: float | None = None, max_counters: int | None = 50, ranges: int = 1, object_bytes: int | None = None, merge: bool = True, fast: bool | None = None) -> DataFrame:
+    """The value stream of stored or combined batch sketches (workload, batch, reg, rank, evict_at, h) with their
+    batches (workload, batch, t_end, n, hard)."""
+    if ranges & (ranges - 1) or ranges > 1 << b:
+        raise ValueError("ranges must be a power of two, at most the number of registers")
+    size = (1 << b) // ranges
+    lead = 1 << b if ranges == 1 else max(min(64, size), size // ranges)
+    own = F.floor(F.col("reg") / F.lit(size)).cast("int")
+    rows = cells.select("workload", "batch", "reg", "rank", "evict_at", "h").withColumn("rng", F.explode(F.when(F.col("reg") < lead, F.sequence(F.lit(0), F.lit(ranges - 1))).otherwise(F.array(own))))
+    rows = ordered.meet(rows, info, ["workload", "batch"])
+    every = info.withColumn("rng", F.explode(F.sequence(F.lit(0), F.lit(ranges - 1))))  # a range sees batches that leave it empty too
+    rows = rows.unionByName(every, allowMissingColumns=True).select("workload", "rng", "batch", "t_end", "n", "hard", "reg", "rank", "evict_at", "h")
+    rows = rows.repartition("workload", "rng").sortWithinPartitions("workload", "rng", "batch")
+    make = lambda rng: Fold(b, prune, max_counters, rng * size, (rng + 1) * size, lead)
+    parts = rows.mapInArrow(lambda it: _folded(it, make, object_bytes, merge, fast), _SUMS)
+    g = parts.groupBy("workload", "batch", "t_end", "n", "counter").agg(*[F.sum(c).alias(c) for c in ("n_pre", "i_pre", "n_post", "i_post")])
+    value = lambda k: F.when(F.col(f"n_{k}") > 0, sketch.estimate(F.col(f"n_{k}"), F.col(f"i_{k}"), b)).otherwise(F.lit(0.0)).alias(k)
+    return ordered.kept(g.select("workload", "batch", "t_end", "n", "counter", value("pre"), value("post")))
+
+
+_SUMS = "workload string, batch long, t_end long, n long, counter long, n_pre long, i_pre double, n_post long, i_post double"
+
+
+def _rank(h: np.ndarray, b: int, fast: bool) -> np.ndarray:
+    top = hashing.WIDTH - b
+    rest = h & ((1 << top) - 1)
+    if fast:
+        return np.array([top + 1 - int(x).bit_length() for x in rest], np.int64)
+    out = []
+    for x in rest.tolist():
+        k = 1
+        while k <= top and not x >> (top - k) & 1:
+            k += 1
+        out.append(k)
+    return np.array(out, np.int64)
+
+
+def _folded(batches, make, object_bytes, merge, fast):
+    """``fast``: None if rows are cells, else how the ranks of accesses are found."""
+    names = [x.split()[0] for x in _SUMS.split(", ")]
+    for (workload, rng), g in _runs(batches):
+        fold, held, n, now = make(rng), [], 0, None
+
+        def close(fold=fold, workload=workload):
+            reg, rank, end = (np.concatenate([h[i] for h in held]) for i in range(3))
+            got = fold.step(now[0], now[1], reg, rank, end, merge)
+            k = len(got)
+            cols = [pa.array([workload] * k, pa.string())] + [pa.array([v] * k, pa.int64()) for v in (now[0], now[1], n)]
+            kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.float64())
+            return pa.RecordBatch.from_arrays([*cols, *(pa.array([x[i] for x in got], t) for i, t in enumerate(kinds))], names=names)
+
+        for key, cells in g:
+            batch, t_end, size, hard = key
+            if held and (object_bytes is None or hard or n >= dynamic_batch(fold.oldest * object_bytes)):
                 yield close()
-                held = []
-            if w[a] != workload:
-                workload, fold = w[a], Fold(b, prune, max_counters)
-            now = key
-            held.append([c[a:z] for c in cells])
-    if now is not None:
-        yield close()
+                held, n = [], 0
+            reg, rank, end, h = cells
+            held.append((reg, rank if fast is None else _rank(h, fold.b, fast), end))
+            n, now = n + size, (batch, t_end)
+        if held:
+            yield close()
+
+
+def _runs(batches):
+    """((workload, rng), its batches in order), each batch (batch, t_end, n, hard) with its columns; one batch in
+    memory at a time."""
+    from itertools import groupby
+
+    def each():
+        keys = ["workload", "rng", "batch", "t_end", "n"]
+        for key, t in dominance.grouped(batches, keys):
+            hard = bool(t.column("hard")[0].as_py())
+            full = t.filter(pc.is_valid(t.column("reg")))
+            yield key, hard, tuple(full.column(c).fill_null(0).to_numpy() for c in ("reg", "rank", "evict_at", "h"))
+
+    for who, part in groupby(each(), key=lambda x: x[0][:2]):
+        yield who, (((*key[2:], hard), cells) for key, hard, cells in part)
+
+
+def profile(tr: DataFrame, name: str = "hifi", b: int = 12, max_counters: int | None = 50, ttl_aware: bool = True, **change) -> DataFrame:
+    """The value stream under a published profile; ``change`` replaces its values (d, max_gap_s, round_s, prune)."""
+    p = PROFILES[name] | change
+    return run(batches(tr, p["d"], p["max_gap_s"], p["round_s"], early_end=ttl_aware), b, p["prune"], max_counters, ttl_aware)
 
 
-def finite_diff(values: DataFrame, clamp: bool = True) -> DataFrame:
+def finite_diff(values: DataFrame, clamp: bool = True, size: str = "post") -> DataFrame:
     """(workload, batch, size, n), null size for no hit: objects that a counter lacked and the next younger one
     also lacked were last seen between the two.  ``clamp`` cuts sketch noise off at 0 and rescales a batch to
-    its number of accesses."""
+    its number of accesses.  ``size``: the column that tells a counter's size."""
     by = Window.partitionBy("workload", "batch").orderBy("counter")
     x = values.withColumn("delta", F.col("post") - F.col("pre"))
     x = x.withColumn("younger", F.lead("delta").over(by)).withColumn("older", F.lag("counter").over(by))
-    hit = x.select("workload", "batch", "n", F.col("post").alias("size"), (F.coalesce("younger", F.col("n").cast("double")) - F.col("delta")).alias("k"))
+    hit = x.select("workload", "batch", "n", F.col(size).alias("size"), (F.coalesce("younger", F.col("n").cast("double")) - F.col("delta")).alias("k"))
     miss = x.where("older IS NULL").select("workload", "batch", "n", F.lit(None).cast("double").alias("size"), F.col("delta").alias("k"))
     out = hit.union(miss)
     if clamp:
@@ -165,7 +299,7 @@ def finite_diff(values: DataFrame, clamp: bool = True) -> DataFrame:
     return out.select("workload", "batch", "size", F.col("k").alias("n"))
 
 
-def curve_from_values(values: DataFrame, t_from: int | None = None, t_to: int | None = None, series: str = "both", clamp: bool = True) -> DataFrame:
+def curve_from_values(values: DataFrame, t_from: int | None = None, t_to: int | None = None, series: str = "both", clamp: bool = True, size: str = "post") -> DataFrame:
     """The curve of batches that end in (t_from, t_to].  ``post_only`` takes the growth of a counter's after
     value since the batch before, which lapses spoil; ``both`` is right with lifetimes too."""
     v = values
@@ -176,7 +310,7 @@ def curve_from_values(values: DataFrame, t_from: int | None = None, t_to: int |
         v = v.where(F.col("t_end") > t_from)
     if t_to is not None:
         v = v.where(F.col("t_end") <= t_to)
-    h = finite_diff(v, clamp).groupBy("workload", F.ceil("size").cast("long").alias("bucket")).agg(F.sum("n").alias("n"))
+    h = finite_diff(v, clamp, size).groupBy("workload", F.ceil("size").cast("long").alias("bucket")).agg(F.sum("n").alias("n"))
     return curve.from_histogram(h)
 
 
@@ -187,7 +321,35 @@ def stats(values: DataFrame) -> DataFrame:
 
 def combine_sketches(cells: DataFrame) -> DataFrame:
     """Batch sketches of several workloads over common batches, as one workload; common keys count once."""
-    return cells.groupBy(F.lit("all").alias("workload"), "batch", "reg", "rank").agg(F.max("evict_at").alias("evict_at"))
+    one = cells.groupBy(F.lit("all").alias("workload"), "batch", "reg", "rank").agg(F.max("evict_at").alias("evict_at"))
+    return one.withColumn("h", F.lit(None).cast("long"))
+
+
+def recount(cells: DataFrame, at: int, b: int, counters: DataFrame | None = None) -> DataFrame:
+    """(workload, counter, estimate) at any instant, from stored batch sketches (workload, batch, reg, rank,
+    evict_at): a counter holds its batch and all later ones.  ``counters`` (workload, counter): few of the batches.
+
+    Along a register, only cells that outrank all later batches can be a counter's highest, so a running maximum
+    replaces the merges."""
+    later = Window.partitionBy("workload", "reg").orderBy(F.desc("batch")).rowsBetween(Window.unboundedPreceding, 0)
+    top = cells.where(F.col("evict_at") > at).groupBy("workload", "batch", "reg").agg(F.max("rank").alias("rank"))
+    top = top.withColumn("rank", F.max("rank").over(later))
+    older = Window.partitionBy("workload", "reg").orderBy("batch")
+    top = top.withColumn("since", F.coalesce(F.lag("batch").over(older), F.lit(-(2**62))))  # a counter in (since, batch] sees this rank
+    ask = cells.select("workload", F.col("batch").alias("counter")) if counters is None else counters.select("workload", "counter")
+    ask = ask.distinct()
+    x = top.select(F.col("workload").alias("_w"), "since", F.col("batch").alias("upto"), "reg", "rank")
+    x = ask.join(x, F.expr("workload <=> _w AND counter > since AND counter <= upto"))
+    g = x.groupBy("workload", "counter").agg(F.count("*").alias("k"), F.sum(F.pow(F.lit(2.0), -F.col("rank"))).alias("i"))
+    return g.select("workload", "counter", sketch.estimate(F.col("k"), F.col("i"), b).alias("estimate"))
+
+
+def snapshot(batched: DataFrame, path: str, b: int = 12, mode: str = "append") -> None:
+    """Stores the batch sketches, from which any counter can be counted later and workloads can be merged."""
+    from ..sources import io
+
+    last = batched.groupBy("workload", "batch").agg(F.max("t").alias("t_end"))
+    io.write_snapshots(ordered.meet(batch_sketches(batched, b), last, ["workload", "batch"]), path, mode=mode)
 
 
 def combine_values(values: DataFrame, tr: DataFrame | None = None) -> DataFrame:

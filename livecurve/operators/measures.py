@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans import ordered
 from . import curve
 from .sketch import sigma as sigma  # noqa: PLC0414
 
@@ -26,7 +27,9 @@ def absolute_relative_error(exact: DataFrame, estimated: DataFrame, on: list[str
 
 
 def curve_distance(a: DataFrame, b: DataFrame, step: int = 1) -> DataFrame:
-    """(workload, mean_deviation, worst_deviation) over multiples of ``step`` up to where both have ended."""
+    """(workload, mean_deviation, worst_deviation) over multiples of ``step`` up to where both have ended.  Curves
+    are small and read several times, so they are kept."""
+    a, b = ordered.kept(a), ordered.kept(b)
     top = a.union(b).agg(F.max("cache_size")).first()[0] or 0
     grid = a.sparkSession.range(0, int(top) + step, step).toDF("cache_size")
     ends = a.union(b).groupBy("workload").agg(F.max("cache_size").alias("end"))

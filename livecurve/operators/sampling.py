@@ -27,7 +27,7 @@ def filter_rate(tr: DataFrame, rate: float) -> DataFrame:
 
 def resequenced(tr: DataFrame) -> DataFrame:
     """Dense positions of a sample, in its order."""
-    return ordered.positions(tr.withColumnRenamed("pos", "_pos"), ["workload"], "_pos", ["_pos"]).drop("_pos")
+    return ordered.positions(tr.withColumnRenamed("pos", "_pos"), ["workload"], "_pos", ["_pos"]).drop("_pos").transform(ordered.kept)
 
 
 def scaled_histogram(dist: DataFrame, rate) -> DataFrame:
@@ -65,13 +65,14 @@ def final_thresholds(tr: DataFrame, s_max: int, ttl_aware: bool = True) -> DataF
         return tr.select("workload").distinct().join(last, "workload", "left").select("workload", F.coalesce("threshold", F.lit(FACTORS).cast("long")).alias("threshold"))
     own = tr.select("workload", "key", "factor").distinct()
     live = intervals.live(intervals.links(tr)).join(own, ["workload", "key"])
-    grid = F.explode(F.sequence(F.lit(0), F.lit(GRID - 1))).alias("g")
+    below = F.floor(4 * F.log2(F.lit(float(FACTORS)) / F.greatest("factor", F.lit(1)))).cast("int") + 1  # levels that the key can be in; 6 on average
+    grid = F.explode(F.sequence(F.lit(0), F.least(below, F.lit(GRID - 1)))).alias("g")
     level = F.floor(F.lit(FACTORS) * F.pow(F.lit(2.0), -F.col("g") / 4)).cast("long")
     x = live.select("workload", "factor", "t_from", "t_to", grid).withColumn("threshold", level).where("factor < threshold")
     marks = x.select("workload", "threshold", F.col("t_from").alias("at"), F.lit(1).alias("d")).union(x.select("workload", "threshold", "t_to", F.lit(-1)))
-    upto = Window.partitionBy("workload", "threshold").orderBy("at", "d").rowsBetween(Window.unboundedPreceding, 0)
-    peak = marks.withColumn("n", F.sum("d").over(upto)).groupBy("workload", "threshold").agg(F.max("n").alias("peak"))
-    return peak.where(F.col("peak") <= s_max).groupBy("workload").agg(F.max("threshold").alias("threshold"))
+    marks = marks.groupBy("workload", "threshold", "at").agg(F.sum("d").alias("d"))  # who leaves at an instant makes room for who comes
+    peak = ordered.running_sums(marks, ["workload", "threshold"], "at", ["at"], {"n": F.col("d")}).groupBy("workload", "threshold").agg(F.max("n").alias("peak"))
+    return ordered.kept(peak.where(F.col("peak") <= s_max).groupBy("workload").agg(F.max("threshold").alias("threshold")))
 
 
 def fixed_size(tr: DataFrame, s_max: int, ttl_aware: bool = True, adjusted: bool = False, mode: str = "two_pass", rate0: float = 0.1, shards: int = 1) -> DataFrame:

@@ -23,3 +23,25 @@ def grouped_footprint(tr: DataFrame, at: int, b: int = 10) -> DataFrame:
 def mean_size(tr: DataFrame) -> DataFrame:
     """A mean and a count are all the state."""
     return tr.groupBy("workload").agg(F.avg("size").alias("mean_size"), F.count("*").alias("n"))
+
+
+def grouped_ladder(batched: DataFrame, b: int = 10, ttl_aware: bool = True) -> DataFrame:
+    """The value stream of batched accesses with a ladder for each power of two of the size: ``pre`` and ``post``
+    count objects, ``bytes`` adds up each group's objects times its mean size.  Counters are not pruned, so that
+    all groups keep the same ones."""
+    g = batched.withColumn("size_group", size_group(F.col("size")))
+    name = F.concat_ws("/", F.col("workload"), F.col("size_group").cast("string"))
+    means = g.groupBy("workload", name.alias("_g")).agg(F.avg("size").alias("mean_size"))
+    whole = batched.groupBy("workload", "batch").agg(F.max("t").alias("t_end"), F.count("*").alias("n"))
+    cells = sketch.build(g if ttl_aware else g.withColumn("evict_at", F.lit(9223372036854775807)), b, ["workload", "size_group", "batch"])
+    cells = cells.withColumn("_g", name).drop("size_group")
+    ends = whole.select("workload", F.col("batch").alias("at"), "t_end", "n")
+    counters = whole.select("workload", F.col("batch").alias("counter"))
+    pairs = ends.join(counters, "workload").where("counter <= at")
+    held = pairs.join(cells, "workload").where(F.expr("batch BETWEEN counter AND at AND evict_at > t_end"))
+    held = held.groupBy("workload", "_g", "at", "t_end", "n", "counter", "reg").agg(F.max(F.when(F.col("batch") < F.col("at"), F.col("rank"))).alias("r0"), F.max("rank").alias("r1"))
+    inv = lambda c: F.sum(F.pow(F.lit(2.0), -F.col(c)))
+    v = held.groupBy("workload", "_g", "at", "t_end", "n", "counter").agg(F.count("r0").alias("n0"), inv("r0").alias("i0"), F.count("r1").alias("n1"), inv("r1").alias("i1"))
+    v = v.join(means, ["workload", "_g"]).withColumn("pre", F.coalesce(sketch.estimate(F.col("n0"), F.col("i0"), b), F.lit(0.0))).withColumn("post", sketch.estimate(F.col("n1"), F.col("i1"), b))
+    v = v.groupBy("workload", F.col("at").alias("batch"), "t_end", "n", "counter").agg(F.sum("pre").alias("pre"), F.sum("post").alias("post"), F.sum(F.col("post") * F.col("mean_size")).alias("bytes"))
+    return v

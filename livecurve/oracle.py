@@ -20,6 +20,7 @@ TRACES = {
     "documents_text": ("documents", "source", "md5(text)", "doc_id * 1000000", "doc_id", "'get'", "n_chars", ", lang", 1),
     "pages_host": ("pages", "'pages_host'", "regexp_extract(url, '://([^/]+)', 1)", "page_id * 1000000", "page_id", "'get'", "length(html)", "", 1),
     "conversations": ("conversations", "'conversations'", "CAST(conv_id AS VARCHAR)", "(turn * 100000000 + conv_id) * 1000000", "turn, conv_id", "coalesce(role, 'get')", "length(text)", "", 1),
+    "nation_region": ("nation", "'nation_region'", "CAST(n_regionkey AS VARCHAR)", "n_nationkey * 1000000", "n_nationkey", "'get'", "1", "", 1),
     "embeddings_label": ("embeddings", "'embeddings_label'", "CAST(label AS VARCHAR)", "vec_id * 1000000", "vec_id", "'get'", "4 * len(embedding)", "", 1),
     "benchmark_once": ("benchmark", "'benchmark_once'", "CAST(item_id AS VARCHAR)", "item_id * 1000000", "item_id", "'get'", "length(text)", "", 1),
 }

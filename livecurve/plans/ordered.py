@@ -3,19 +3,47 @@
 A window over a whole log puts it into one task.  Here the span of the ordering column is cut into ``SLOTS``
 slots a group; the sums of earlier slots come from a table with a row per (group, slot), made by partial
 aggregation, and the window runs inside a slot.  Only rows of one instant cannot be told apart by slots.
-Nothing runs while the plan is built.
+What several parts of a plan read (a trace, a sample, deaths) is written once and read again.
 """
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 SLOTS = 1024
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """The folder in spark.checkpoint.dir; where none is set, a temporary one, on a local master only."""
+    sc = spark.sparkContext
+    where = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
+    if not where:
+        have = sc._jsc.sc().getCheckpointDir()
+        if have.isEmpty():
+            if not sc.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all nodes share")
+            sc.setCheckpointDir(tempfile.mkdtemp(prefix="livecurve-"))
+            have = sc._jsc.sc().getCheckpointDir()
+        where = have.get()
+    return where.rstrip("/")
+
+
+def kept(df: DataFrame) -> DataFrame:
+    """A result that several parts of a plan read, computed once and written to the shared folder: the plan stays
+    as small as what follows, and lost executors lose nothing.  The files go when the driver ends."""
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/livecurve/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(p)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def meet(a: DataFrame, b: DataFrame, on: list[str], how: str = "inner") -> DataFrame:
     """A join on keys that may be null; the key columns of ``a`` stay."""
     b = b.select(*[F.col(c).alias(f"_on_{c}") for c in on], *[c for c in b.columns if c not in on])

@@ -8,6 +8,7 @@ dialect.  Sequential folds have no SQL; the tests compare them with brute force.
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -15,6 +16,7 @@ from pyspark.sql import functions as F
 from . import oracle as o
 from .functions import hashing
 from .operators import baseline, curve, exact, footprint, intervals, ladder, layouts, measures, replay, sampling, sizes, sketch, trace
+from .plans import ordered
 from .sources.workloads import load
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -81,7 +83,9 @@ def _(s, d):
     return a.join(b, "pos").join(c, "pos")
 
 
-@query("evict_on_insert")
+@query("evict_on_insert", f"""WITH RECURSIVE {o.tr('events_user')}, nu AS (SELECT *, row_number() OVER (PARTITION BY workload, key ORDER BY pos) AS k FROM tr),
+  go AS (SELECT workload, key, pos, k, t + ttl_us AS evict_at FROM nu WHERE k = 1 UNION ALL SELECT n.workload, n.key, n.pos, n.k, CASE WHEN go.evict_at > n.t THEN go.evict_at ELSE n.t + n.ttl_us END FROM go JOIN nu n ON n.workload = go.workload AND n.key = go.key AND n.k = go.k + 1)
+  SELECT pos, key, evict_at FROM go""")
 def _(s, d):
     return trace.evict_at(load(s, d, "events_user").drop("evict_at"), "on_insert").select("pos", "key", "evict_at")
 
@@ -167,12 +171,13 @@ query("relative_saving_aggregate", _SAVE + " SELECT round(avg(saving), 6) AS mea
 query("saving_spread", _SAVE + " SELECT round(min(saving), 6) AS least, round(quantile_cont(saving, 0.25), 6) AS q25, round(avg(saving), 6) AS mean, round(quantile_cont(saving, 0.75), 6) AS q75, round(max(saving), 6) AS most FROM sv")(
     lambda s, d: (lambda x: x.select(*[r6(F.col(c), c) for c in x.columns]))(measures.spread(_saving(s, d), "saving")))
 
-_PEAK = f"""WITH {o.tr('events_user')}, {o.links()}, {o.death()}, small AS (SELECT * FROM dt WHERE pos <= 600),
+_PEAK = f"""WITH {o.tr('conversations')}, {o.links()}, {o.death()}, small AS (SELECT * FROM dt),
   q AS (SELECT workload, pos, prev_pos FROM small WHERE prev_pos IS NOT NULL AND prev_evict_at > t),
   a AS (SELECT q.workload, q.pos, k.pos AS k, count(j.pos) AS n FROM q JOIN small k ON k.workload = q.workload AND k.pos > q.prev_pos AND k.pos <= q.pos
         JOIN small j ON j.workload = q.workload AND j.pos > q.prev_pos AND j.pos < q.pos AND j.death_pos > k.pos AND (j.pos < k.pos OR (j.pos = k.pos AND k.pos < q.pos)) GROUP BY ALL)
   SELECT small.workload, small.pos, CASE WHEN q.pos IS NOT NULL THEN coalesce(max(n), 0) + 1 END AS distance FROM small LEFT JOIN q USING (workload, pos) LEFT JOIN a ON a.workload = small.workload AND a.pos = small.pos GROUP BY small.workload, small.pos, q.pos"""
-query("peak_distances")(lambda s, d: exact.peak_distances(load(s, d, "events_user"), "kernel"))
+query("peak_distances")(lambda s, d: exact.peak_distances(load(s, d, "events_user"), "kernel"))  # its SQL is cubic: below on a small table
+query("peak_distances_conversations", _PEAK)(lambda s, d: exact.peak_distances(load(s, d, "conversations"), "kernel"))
 
 
 @query("ttl_zero_and_null", f"""WITH {o.tr('events_user', '0', 'z', 'z0')}, {o.dist(True, 'z', 'z_')}, {o.tr('events_user', None, 'n', 'n0')}, {o.dist(True, 'n', 'n_')}
@@ -289,7 +294,7 @@ def _(s, d):
     return out
 
 
-_PREC = (8, 10, 12)
+_PREC = (8, 10, 12, 13, 14, 16)
 
 
 @query("sketch_error_by_precision", f"WITH {o.tr('events_user_k')}, {o.links()}, {o.live()}, lt AS (SELECT workload, max(t) AS t_end FROM tr GROUP BY 1), ex AS (SELECT workload, count(*) AS n FROM lv JOIN lt USING (workload) WHERE t_to > t_end GROUP BY 1)"
@@ -315,8 +320,8 @@ def _(s, d):
 @query("builtin_distinct", "SELECT event_type AS workload, count(DISTINCT user_id) AS objects, true AS near FROM events GROUP BY 1")
 def _(s, d):  # the built-in sketches, held against the exact count within five standard errors
     x = load(s, d, "events_by_type").groupBy("workload").agg(F.countDistinct("key").alias("objects"), F.approx_count_distinct("key", 0.02).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("key", 12)).alias("b"))
-    near = lambda c: F.abs(F.col(c) - F.col("objects")) <= F.greatest(F.lit(2.0), F.col("objects") * 0.1)
-    return x.select("workload", "objects", (near("a") & near("b")).alias("near"))
+    near = lambda c, e: F.abs(F.col(c) - F.col("objects")) <= F.greatest(F.lit(2.0), F.col("objects") * 5 * e)
+    return x.select("workload", "objects", (near("a", 0.02) & near("b", measures.sigma(12))).alias("near"))
 
 
 @query("sketch_overlap", f"""WITH {o.tr('events_by_type')}, {o.cells(10)}, c AS (SELECT * FROM sk WHERE workload IN ('click', 'view')), u AS (SELECT workload, reg, rank FROM c UNION ALL SELECT 'u', reg, rank FROM c), {o.counted(10, 'u')},
@@ -402,13 +407,13 @@ def _(s, d):
 
 
 _G = "CAST(floor(log2(greatest(size, 1))) AS INTEGER)"
-_GAT = 400_000_000
+_GAT = "(SELECT max(t) FROM tr)"
 
 
 @query("size_grouped_footprint", f"WITH {o.tr('documents_text', cte='t1', base='t0')}, tr AS (SELECT * REPLACE ('documents' AS workload), {_G} AS size_group FROM t1), {o.cells(10, by='workload, size_group')}, {o.counted(10, by='workload, size_group', where=f'evict_at > {_GAT}')}, m AS (SELECT workload, size_group, avg(size) AS mean_size FROM tr GROUP BY ALL) SELECT workload, size_group, round(estimate, 6) AS estimate, round(mean_size, 6) AS mean_size, round(estimate * mean_size, 4) AS bytes FROM est JOIN m USING (workload, size_group)")
 def _(s, d):
     x = load(s, d, "documents_text").withColumn("workload", F.lit("documents"))
-    return sizes.grouped_footprint(x, _GAT, 10).select("workload", "size_group", r6(F.col("estimate"), "estimate"), r6(F.col("mean_size"), "mean_size"), F.round("bytes", 4).alias("bytes"))
+    return sizes.grouped_footprint(x, x.agg(F.max("t")).first()[0], 10).select("workload", "size_group", r6(F.col("estimate"), "estimate"), r6(F.col("mean_size"), "mean_size"), F.round("bytes", 4).alias("bytes"))
 
 
 query("mean_size", f"WITH {o.tr('documents_text')} SELECT workload, round(avg(size), 6) AS mean_size, count(*) AS n FROM tr GROUP BY 1")(lambda s, d: sizes.mean_size(load(s, d, "documents_text")).select("workload", r6(F.col("mean_size"), "mean_size"), "n"))
@@ -429,9 +434,8 @@ def _batched(s, d, **k):
 
 query("ladder_aligned_batches", f"WITH {o.tr('events_user')}, {_BATCH} SELECT workload, pos, batch FROM bt")(lambda s, d: _batched(s, d).select("workload", "pos", "batch"))
 query("ladder_batch_sketches", f"WITH {o.tr('events_user')}, {_BATCH}, {o.cells(8, 'bt', by='workload, batch')} SELECT workload, batch, reg, rank, evict_at FROM sk")(lambda s, d: ladder.batch_sketches(_batched(s, d), 8))
-query("ladder_exact_small", f"WITH {o.tr('events_user')}, x AS (SELECT * FROM tr WHERE pos <= 40) SELECT a.workload, a.pos AS counter, b.pos, count(DISTINCT c.key) AS value FROM x a JOIN x b ON b.pos >= a.pos JOIN x c ON c.pos BETWEEN a.pos AND b.pos GROUP BY ALL")(
-    lambda s, d: ladder.exact_table(load(s, d, "events_user").where("pos <= 40")))
-query("peak_distance_small", _PEAK)(lambda s, d: exact.peak_distances(load(s, d, "events_user").where("pos <= 600")))
+query("ladder_exact", f"WITH {o.tr('nation_region')} SELECT a.workload, a.pos AS counter, b.pos, count(DISTINCT c.key) AS value FROM tr a JOIN tr b ON b.pos >= a.pos JOIN tr c ON c.pos BETWEEN a.pos AND b.pos GROUP BY ALL")(
+    lambda s, d: ladder.exact_table(load(s, d, "nation_region")))
 _PLAIN_BATCH = "bt AS (SELECT *, (pos - 1) // greatest(1, (SELECT max(pos) FROM tr) // 20) AS batch FROM tr)"
 _VALUES = f"""{_PLAIN_BATCH}, {o.cells(8, 'bt', by='workload, batch')}, ib AS (SELECT workload, batch, max(t) AS t_end, count(*) AS n FROM bt GROUP BY ALL),
   su AS (SELECT i.workload, i.batch, c.batch AS counter, k.reg, max(CASE WHEN k.batch < i.batch THEN k.rank END) AS r_pre, max(k.rank) AS r_post FROM ib i JOIN ib c ON c.workload = i.workload AND c.batch <= i.batch
@@ -439,30 +443,72 @@ _VALUES = f"""{_PLAIN_BATCH}, {o.cells(8, 'bt', by='workload, batch')}, ib AS (S
   vl AS (SELECT workload, batch, counter, coalesce({o.estimate(8, 'n1', 'i1')}, 0) AS pre, {o.estimate(8, 'n2', 'i2')} AS post FROM (SELECT workload, batch, counter, count(r_pre) AS n1, sum(power(2.0, -r_pre)) AS i1, count(*) AS n2, sum(power(2.0, -r_post)) AS i2 FROM su GROUP BY ALL))"""
 
 
-def _plain_values(s, d):
-    """The value stream without pruning, as one join: every counter against every batch it holds."""
-    x = load(s, d, "events_user")
-    n = x.groupBy("workload").agg(F.max("pos").alias("_n"))
-    x = x.join(n, "workload").withColumn("batch", F.floor((F.col("pos") - 1) / F.greatest(F.lit(1), F.floor(F.col("_n") / 20))).cast("long")).drop("_n")
-    cells = ladder.batch_sketches(x, 8)
-    info = x.groupBy("workload", "batch").agg(F.max("t").alias("t_end"), F.count("*").alias("n"))
-    i, c = info.select("workload", "batch", "t_end"), info.select("workload", F.col("batch").alias("counter"))
-    k = cells.withColumnRenamed("batch", "at")
-    su = i.join(c, "workload").where("counter <= batch").join(k, "workload").where("at BETWEEN counter AND batch AND evict_at > t_end")
-    su = su.groupBy("workload", "batch", "counter", "reg").agg(F.max(F.when(F.col("at") < F.col("batch"), F.col("rank"))).alias("r1"), F.max("rank").alias("r2"))
-    g = su.groupBy("workload", "batch", "counter").agg(F.count("r1").alias("n1"), F.sum(F.pow(F.lit(2.0), -F.col("r1"))).alias("i1"), F.count("*").alias("n2"), F.sum(F.pow(F.lit(2.0), -F.col("r2"))).alias("i2"))
-    v = g.select("workload", "batch", "counter", F.coalesce(sketch.estimate(F.col("n1"), F.col("i1"), 8), F.lit(0.0)).alias("pre"), sketch.estimate(F.col("n2"), F.col("i2"), 8).alias("post"))
-    return v.join(info, ["workload", "batch"])
+def _plain(s, d, name="events_user"):
+    """Twenty batches of equal numbers of accesses."""
+    x = load(s, d, name)
+    n = x.groupBy("workload").agg(F.count("*").alias("_n"))
+    return ordered.meet(x, n, ["workload"]).withColumn("batch", F.floor((F.col("pos") - 1) / F.greatest(F.lit(1), F.floor(F.col("_n") / 20))).cast("long")).drop("_n")
+
+
+def _whole(s, d, **k):
+    return ladder.run(_plain(s, d), 8, prune=None, max_counters=None, **k)
+
+
+_SQL_VALUES = f"WITH {o.tr('events_user')}, {_VALUES}"
+for _name, _how in (("unpruned", {}), ("by_ranges", {"ranges": 4}), ("unoptimised", {"merge_count": False, "fast_rank": False}), ("merged_slow_rank", {"fast_rank": False}), ("inserted_fast_rank", {"merge_count": False})):
+    query(f"ladder_values_{_name}", _SQL_VALUES + " SELECT workload, batch, counter, round(pre, 6) AS pre, round(post, 6) AS post FROM vl")(
+        lambda s, d, k=_how: _whole(s, d, **k).select("workload", "batch", "counter", r6(F.col("pre"), "pre"), r6(F.col("post"), "post")))
+
+_FD = """dl AS (SELECT *, {post} - {pre} AS delta, lead({post} - {pre}) OVER w AS younger, lag(counter) OVER w AS older FROM {vl} WINDOW w AS (PARTITION BY workload, batch ORDER BY counter)),
+  fd AS (SELECT dl.workload, dl.batch, n AS total, post AS size, coalesce(younger, n) - delta AS n FROM dl JOIN ib USING (workload, batch) UNION ALL SELECT dl.workload, dl.batch, n, NULL, delta FROM dl JOIN ib USING (workload, batch) WHERE older IS NULL)"""
+query("ladder_finite_diff", f"{_SQL_VALUES}, {_FD.format(post='post', pre='pre', vl='vl')} SELECT workload, batch, round(size, 5) AS size, round(n, 5) AS n FROM fd")(
+    lambda s, d: ladder.finite_diff(_whole(s, d), clamp=False).select("workload", "batch", F.round("size", 5).alias("size"), F.round("n", 5).alias("n")))
+
+_LADDER_CURVE = """cl AS (SELECT workload, batch, size, greatest(n, 0) * total / sum(greatest(n, 0)) OVER (PARTITION BY workload, batch) AS n FROM fd),
+  hist AS (SELECT workload, CAST(ceil(size) AS BIGINT) AS bucket, sum(n) AS n FROM cl GROUP BY ALL), """ + o.curve() + " SELECT workload, cache_size, round(miss_ratio, 6) AS miss_ratio FROM curve"
+_MIDDLE = "(SELECT min(t) + (max(t) - min(t)) // 3 FROM tr) AND t_end <= (SELECT min(t) + 2 * ((max(t) - min(t)) // 3) FROM tr)"
+_SAME_SERIES = "(SELECT * REPLACE (coalesce(lag(post) OVER (PARTITION BY workload, counter ORDER BY batch), 0) AS pre) FROM vl)"
+for _name, _vl, _kw in (("expiring", "vl", {}), ("post_only", _SAME_SERIES, {"series": "post_only"}), ("interval", f"(SELECT vl.* FROM vl JOIN ib USING (workload, batch) WHERE t_end > {_MIDDLE})", {"middle": True})):
+    @query(f"ladder_curve_unpruned_{_name}", f"{_SQL_VALUES}, {_FD.format(post='post', pre='pre', vl=_vl)}, {_LADDER_CURVE}")
+    def _(s, d, kw=_kw):
+        k = dict(kw)
+        if k.pop("middle", False):
+            lo, hi = load(s, d, "events_user").agg(F.min("t"), F.max("t")).first()
+            k |= {"t_from": lo + (hi - lo) // 3, "t_to": lo + 2 * ((hi - lo) // 3)}
+        return ladder.curve_from_values(_whole(s, d), **k).select("workload", "cache_size", r6(F.col("miss_ratio"), "miss_ratio"))
+query("ladder_curve_unpruned_agnostic", f"WITH {o.tr('events_user', None)}, {_VALUES}, {_FD.format(post='post', pre='pre', vl='vl')}, {_LADDER_CURVE}")(
+    lambda s, d: ladder.curve_from_values(_whole(s, d, ttl_aware=False)).select("workload", "cache_size", r6(F.col("miss_ratio"), "miss_ratio")))
+
+
+@query("ladder_recount", f"""{_SQL_VALUES}, lt AS (SELECT workload, max(t) + {HOUR} AS at FROM tr GROUP BY 1),
+  rc AS (SELECT c.workload, c.batch AS counter, k.reg, max(k.rank) AS rank FROM ib c JOIN sk k ON k.workload = c.workload AND k.batch >= c.batch JOIN lt ON lt.workload = c.workload AND k.evict_at > lt.at GROUP BY ALL)
+  SELECT workload, counter, round({o.estimate(8, 'count(*)', 'sum(power(2.0, -rank))')}, 6) AS estimate FROM rc GROUP BY ALL""")
+def _(s, d):  # an hour after the last access
+    at = load(s, d, "events_user").agg(F.max("t")).first()[0] + HOUR
+    return ladder.recount(ladder.batch_sketches(_plain(s, d), 8), at, 8).select("workload", "counter", r6(F.col("estimate"), "estimate"))
+
+
+_DAYS = "bt AS (SELECT *, t // " + str(DAY) + " AS batch FROM tr)"
+_OWN_KEYS = o.tr("events_by_type", cte="t1", base="t0") + ", tr AS (SELECT * REPLACE (workload || ':' || key AS key, CAST('0x' || substr(md5(workload || ':' || key), 1, 15) AS BIGINT) AS h) FROM t1)"
+_BY_DAY = _VALUES.replace(_PLAIN_BATCH, _DAYS)
 
 
-query("ladder_values_unpruned", f"WITH {o.tr('events_user')}, {_VALUES} SELECT workload, batch, counter, round(pre, 6) AS pre, round(post, 6) AS post FROM vl")(lambda s, d: _plain_values(s, d).select("workload", "batch", "counter", r6(F.col("pre"), "pre"), r6(F.col("post"), "post")))
+@query("ladder_combined_disjoint", f"WITH {_OWN_KEYS}, {_BY_DAY}, sm AS (SELECT batch, counter, sum(pre) AS pre, sum(post) AS post FROM vl GROUP BY ALL) SELECT 'all' AS workload, batch, counter, round(pre, 5) AS pre, round(post, 5) AS post FROM sm")
+def _(s, d):
+    x = load(s, d, "events_by_type")
+    x = hashing.with_hash(x.withColumn("key", F.concat("workload", F.lit(":"), "key")).drop("h", "factor")).withColumn("batch", F.floor(F.col("t") / F.lit(DAY)).cast("long"))
+    v = ladder.combine_values(ladder.run(x, 8, prune=None, max_counters=None), x)
+    return v.select("workload", "batch", "counter", F.round("pre", 5).alias("pre"), F.round("post", 5).alias("post"))
 
 
-@query("ladder_finite_diff", f"""WITH {o.tr('events_user')}, {_VALUES}, dl AS (SELECT *, post - pre AS delta, lead(post - pre) OVER w AS younger, lag(counter) OVER w AS older FROM vl WINDOW w AS (PARTITION BY workload, batch ORDER BY counter)),
-  fd AS (SELECT dl.workload, dl.batch, post AS size, coalesce(younger, n) - delta AS n FROM dl JOIN ib USING (workload, batch) UNION ALL SELECT dl.workload, dl.batch, NULL, delta FROM dl WHERE older IS NULL)
-  SELECT workload, batch, round(size, 5) AS size, round(n, 5) AS n FROM fd""")
+@query("ladder_size_grouped", f"""WITH {o.tr('documents_text', cte='t1', base='t0')}, t2 AS (SELECT * REPLACE ('documents' AS workload, row_number() OVER (ORDER BY t, pos) AS pos), CAST(floor(log2(greatest(size, 1))) AS INTEGER) AS g FROM t1), mn AS (SELECT g, avg(size) AS mean_size FROM t2 GROUP BY 1),
+  tr AS (SELECT * REPLACE (CAST(g AS VARCHAR) AS workload) FROM t2), bt AS (SELECT *, t // 100000000 AS batch FROM tr), ib AS (SELECT batch, max(t) AS t_end, count(*) AS n FROM bt GROUP BY ALL), {o.cells(8, 'bt', by='g, batch')},
+  su AS (SELECT k.g, i.batch, c.batch AS counter, k.reg, max(CASE WHEN k.batch < i.batch THEN k.rank END) AS r_pre, max(k.rank) AS r_post FROM ib i JOIN ib c ON c.batch <= i.batch JOIN sk k ON k.batch BETWEEN c.batch AND i.batch AND k.evict_at > i.t_end GROUP BY ALL),
+  vg AS (SELECT g, batch, counter, coalesce({o.estimate(8, 'n1', 'i1')}, 0) AS pre, {o.estimate(8, 'n2', 'i2')} AS post FROM (SELECT g, batch, counter, count(r_pre) AS n1, sum(power(2.0, -r_pre)) AS i1, count(*) AS n2, sum(power(2.0, -r_post)) AS i2 FROM su GROUP BY ALL))
+  SELECT batch, counter, round(sum(pre), 4) AS pre, round(sum(post), 4) AS post, round(sum(post * mean_size), 2) AS bytes FROM vg JOIN mn USING (g) GROUP BY ALL""")
 def _(s, d):
-    return ladder.finite_diff(_plain_values(s, d), clamp=False).select("workload", "batch", F.round("size", 5).alias("size"), F.round("n", 5).alias("n"))
+    x = load(s, d, "documents_text").withColumn("workload", F.lit("documents")).withColumn("batch", F.floor(F.col("t") / F.lit(100_000_000)).cast("long"))
+    return sizes.grouped_ladder(x, 8).select("batch", "counter", F.round("pre", 4).alias("pre"), F.round("post", 4).alias("post"), F.round("bytes", 2).alias("bytes"))
 
 
 query("ladder_values_prepost")(lambda s, d: ladder.run(_batched(s, d), 8).select("workload", "batch", "t_end", "n", "counter", r6(F.col("pre"), "pre"), r6(F.col("post"), "post")))
@@ -485,11 +531,74 @@ def _(s, d):
 @query("ladder_combined")
 def _(s, d):
     x = load(s, d, "events_by_type").withColumn("batch", F.floor(F.col("t") / F.lit(DAY)).cast("long"))
-    cells = ladder.combine_sketches(ladder.batch_sketches(x, 8))
-    info = x.groupBy("batch").agg(F.max("t").alias("t_end"), F.count("*").alias("n"))
-    rows = cells.join(info, "batch").select("workload", "batch", "t_end", "n", "reg", "rank", "evict_at")
-    rows = rows.repartition("workload").sortWithinPartitions("workload", "batch")
-    return ladder.curve_from_values(rows.mapInArrow(lambda it: ladder._folded(it, 8, None, 50), ladder.VALUES))
+    info = x.groupBy(F.lit("all").alias("workload"), "batch").agg(F.max("t").alias("t_end"), F.count("*").alias("n"), F.lit(False).alias("hard"))
+    return ladder.curve_from_values(ladder.fold_cells(ladder.combine_sketches(ladder.batch_sketches(x, 8)), info, 8))
+
+
+query("ladder_batches_resetting")(lambda s, d: ladder.batches_resetting(load(s, d, "events_user"), 1000, 86400, 3600))
+query("ladder_curve_resetting")(lambda s, d: ladder.curve_from_values(ladder.run((lambda x: ordered.meet(x, ladder.batches_resetting(x, 1000, 86400, 3600), ["workload", "pos"]))(load(s, d, "events_user")), 8)))
+query("ladder_values_dynamic")(lambda s, d: ladder.run(ladder.batches(load(s, d, "events_user"), 100, 86400, 3600), 8, object_bytes=1 << 20))
+
+
+def _deviation(true, got, name):
+    return measures.curve_distance(true, got).select(F.lit(name).alias("method"), "workload", r6(F.col("mean_deviation"), "mean_deviation"), r6(F.col("worst_deviation"), "worst_deviation"))
+
+
+def _all(parts):
+    return reduce(DataFrame.union, parts)
+
+
+_SCALE = {"d": 1000, "max_gap_s": 86400, "round_s": 3600}  # the tables span weeks: a thousand accesses, a day and an hour stand for a million, a minute and half one
+
+
+@query("ladder_error")
+def _(s, d):
+    """Against the exact curve with lifetimes: both prunings, three counter budgets, and dynamic batches."""
+    x = load(s, d, "events_user")
+    true = curve.from_histogram(curve.histogram(exact.stack_distances(x)))
+    ran = {f"{n}, {k} counters": ladder.profile(x, n, 10, k, **_SCALE) for n in ladder.PROFILES for k in (10, 50, 100)}
+    ran["dynamic, 50 counters"] = ladder.run(ladder.batches(x, 100, 86400, 3600), 10, object_bytes=1 << 20)
+    return _all([_deviation(true, ladder.curve_from_values(v), n) for n, v in ran.items()])
+
+
+@query("agnostic_sampling_against_ladder")
+def _(s, d):
+    x = load(s, d, "events_user_k", None)
+    true = curve.from_histogram(curve.histogram(exact.stack_distances(x, False)))
+    got = {f"rate {r} adjusted": sampling.fixed_rate(x, r, False, True) for r in (0.1, 0.5)} | {f"size {k} adjusted": sampling.fixed_size(x, k, False, True) for k in (1024, 2048)}
+    parts = [_deviation(true, curve.from_histogram(h), n) for n, h in got.items()]
+    return _all([*parts, *[_deviation(true, ladder.curve_from_values(ladder.profile(x, n, 10, ttl_aware=False, **_SCALE)), f"ladder {n}") for n in ladder.PROFILES]])
+
+
+_RATES = sampling.PROFILES["rates"]
+
+
+@query("sampling_error_by_rate", f"WITH {o.tr('events_user_k')}, {o.dist(True, p='e_')}, {o.hist('e_dist', 'e_hist')}, {o.curve('e_hist', 'e_curve')}" + "".join(
+    f", {o.sampled(str(int(r * hashing.FACTORS)), str(r), True, p=f's{i}_')}, {o.curve(f's{i}_hist', f's{i}_curve')}, {o.adjusted(str(r), p=f's{i}_', out=f'adj{i}')}, {o.curve(f'adj{i}', f'j{i}_curve')}, {o.distance_of('e_curve', f's{i}_curve', 10, f'du{i}')}, {o.distance_of('e_curve', f'j{i}_curve', 10, f'dj{i}')}" for i, r in enumerate(_RATES))
+    + " " + " UNION ALL ".join(f"SELECT CAST({r} AS DOUBLE) AS rate, {v} AS adjusted, workload, round(mean_deviation, 6) AS mean_deviation, round(worst_deviation, 6) AS worst_deviation FROM {t}{i}" for i, r in enumerate(_RATES) for t, v in (("du", "false"), ("dj", "true"))))
+def _(s, d):
+    x = load(s, d, "events_user_k")
+    true = curve.from_histogram(curve.histogram(exact.stack_distances(x)))
+    parts = []
+    for r in _RATES:
+        for a in (False, True):
+            e = measures.curve_distance(true, curve.from_histogram(sampling.fixed_rate(x, r, adjusted=a)), 10)
+            parts.append(e.select(F.lit(r).alias("rate"), F.lit(a).alias("adjusted"), "workload", r6(F.col("mean_deviation"), "mean_deviation"), r6(F.col("worst_deviation"), "worst_deviation")))
+    return _all(parts)
+
+
+@query("sampling_error_by_size")
+def _(s, d):
+    """The published sizes, with the correction; the mean and the worst over sizes of each workload's curve."""
+    x = load(s, d, "events_user_k")
+    true = curve.from_histogram(curve.histogram(exact.stack_distances(x)))
+    return _all([_deviation(true, curve.from_histogram(sampling.fixed_size(x, k, True, True)), f"size {k}") for k in sampling.PROFILES["sizes"]])
+
+
+@query("worst_over_workloads", f"WITH {o.both_curves('events_by_type')}, {o.distance_of('a_curve', 'w_curve', 1)} SELECT round(max(mean_deviation), 6) AS worst_mean, round(avg(mean_deviation), 6) AS mean, round(max(worst_deviation), 6) AS worst, count(*) AS workloads FROM dev")
+def _(s, d):
+    a, w = _two(s, d, "events_by_type")
+    return measures.curve_distance(a, w).agg(r6(F.max("mean_deviation"), "worst_mean"), r6(F.avg("mean_deviation"), "mean"), r6(F.max("worst_deviation"), "worst"), F.count("*").alias("workloads"))
 
 
 # ---- replays ---------------------------------------------------------------------------------------
@@ -501,6 +610,8 @@ def _sizes(s):
     return s.createDataFrame([(c,) for c in _SIZES], "cache_size long")
 
 
+query("lru_replay_conversations", _PEAK.replace("SELECT small.workload, small.pos, CASE", "SELECT workload, c AS cache_size, count(*) AS accesses, count(CASE WHEN distance <= c THEN 1 END) AS hits FROM (SELECT small.workload, small.pos, CASE").replace(" GROUP BY small.workload, small.pos, q.pos", f" GROUP BY small.workload, small.pos, q.pos), (SELECT unnest({list(_SIZES)}) AS c) GROUP BY ALL"))(
+    lambda s, d: replay.lru(load(s, d, "conversations"), _sizes(s)).select("workload", "cache_size", "accesses", "hits"))
 for _name, _how in (("lru_replay", {}), ("lru_replay_lazy", {"expiry": "lazy"}), ("lru_replay_sampled", {"evict": "sample"}), ("lru_replay_lazy_promotion", {"promote_every": 60})):
     query(_name)(lambda s, d, k=_how: replay.lru(load(s, d, "events_user"), _sizes(s), **k).select("workload", "cache_size", "accesses", "hits"))
 

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.session import reach
 from ..operators import trace
 from ..operators.trace import TraceSpec
+from ..plans import ordered
 
 _TS = "unix_micros(CAST({} AS TIMESTAMP))"
 _EVENTS = (_TS.format("ts"), ("event_id",))
@@ -26,6 +27,7 @@ SPECS: dict[str, tuple[str, TraceSpec, int]] = {  # table, projection, factor of
     "documents_text": ("documents", TraceSpec("source", "md5(CAST(text AS BINARY))", "doc_id * 1000000", ("doc_id",), size="n_chars", extra=("lang",)), 1),
     "pages_host": ("pages", TraceSpec("'pages_host'", "regexp_extract(url, '://([^/]+)', 1)", "page_id * 1000000", ("page_id",), size="length(html)"), 1),
     "conversations": ("conversations", TraceSpec("'conversations'", "CAST(conv_id AS STRING)", "(turn * 100000000 + conv_id) * 1000000", ("turn", "conv_id"), "coalesce(role, 'get')", "length(text)"), 1),
+    "nation_region": ("nation", TraceSpec("'nation_region'", "CAST(n_regionkey AS STRING)", "n_nationkey * 1000000", ("n_nationkey",)), 1),
     "embeddings_label": ("embeddings", TraceSpec("'embeddings_label'", "CAST(label AS STRING)", "vec_id * 1000000", ("vec_id",), size="4 * size(embedding)"), 1),
     "benchmark_once": ("benchmark", TraceSpec("'benchmark_once'", "CAST(item_id AS STRING)", "item_id * 1000000", ("item_id",), size="length(text)"), 1),
 }
@@ -34,7 +36,7 @@ SPECS: dict[str, tuple[str, TraceSpec, int]] = {  # table, projection, factor of
 def load(spark: SparkSession, sf_dir: str, name: str, ttl="mix", policy: str = "on_access", et_rule: str = "latest", how: str = "range") -> DataFrame:
     """The canonical trace ``name`` with positions, lifetimes and expiries."""
     table, spec, times = SPECS[name]
-    tr = trace.sequence(trace.canonical(reach(spark).read.parquet(f"{sf_dir}/{table}.parquet"), spec), how)
+    tr = ordered.kept(trace.sequence(trace.canonical(reach(spark).read.parquet(f"{sf_dir}/{table}.parquet"), spec), how))
     return trace.evict_at(trace.assign_ttl(tr, ttl, times), policy, et_rule)
 
 

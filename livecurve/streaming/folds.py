@@ -31,8 +31,8 @@ def ladder_values(stream: DataFrame, d: int = 1000, b: int = 8, max_counters: in
             rest = h & ((1 << (WIDTH - b)) - 1)
             rank = np.array([WIDTH - b + 1 - int(x).bit_length() for x in rest])
             t_end = int(now["t"].max())
-            for c, pre, post in fold.step(n, t_end, h >> (WIDTH - b), rank, now["evict_at"].to_numpy(np.int64)):
-                out.append((key[0], n, t_end, d, c, pre, post))
+            for c, k0, i0, k1, i1 in fold.step(n, t_end, h >> (WIDTH - b), rank, now["evict_at"].to_numpy(np.int64)):
+                out.append((key[0], n, t_end, d, c, fold.value(k0, i0) if k0 else 0.0, fold.value(k1, i1) if k1 else 0.0))
         state.update((pickle.dumps((fold, rows, n)),))
         yield pd.DataFrame(out, columns=["workload", "batch", "t_end", "n", "counter", "pre", "post"])
 

@@ -59,22 +59,15 @@ def _(s, d):
     return x.withColumn("written_by", F.last(F.when(F.col("op") == "set", F.col("event_type")), ignorenulls=True).over(own)).where("op = 'get'").select("pos", "key", "written_by")
 
 
-@query("op_range_pairs", f"WITH {_E}, {o.links()} SELECT q.pos, count(j.pos) AS inside FROM lk q LEFT JOIN lk j ON j.pos > q.prev_pos AND j.pos < q.pos WHERE q.prev_pos IS NOT NULL AND q.pos <= 500 GROUP BY 1")
+@query("op_range_pairs", f"WITH {_E}, {o.links()} SELECT q.pos, count(j.pos) AS inside FROM lk q LEFT JOIN lk j ON j.pos > q.prev_pos AND j.pos < q.pos WHERE q.prev_pos IS NOT NULL GROUP BY 1")
 def _(s, d):  # equality on blocks of positions bounds what a window meets
-    x = intervals.links(load(s, d, "events_user")).select("pos", "prev_pos").where("pos <= 500")
+    x = intervals.links(load(s, d, "events_user")).select("pos", "prev_pos")
     block = 64
     q = x.where("prev_pos IS NOT NULL").withColumn("blk", F.explode(F.sequence(F.floor(F.col("prev_pos") / block), F.floor(F.col("pos") / block))))
     j = x.select(F.col("pos").alias("j"), F.floor(F.col("pos") / block).alias("blk"))
     return q.join(j, "blk", "left").groupBy("pos").agg(F.sum(F.when((F.col("j") > F.col("prev_pos")) & (F.col("j") < F.col("pos")), 1).otherwise(0)).cast("long").alias("inside"))
 
 
-@query("op_range_pairs_whole")
-def _(s, d):
-    """The accesses inside every reuse window of the whole trace: positions are dense, so no join is needed."""
-    x = intervals.links(load(s, d, "events_user")).where("prev_pos IS NOT NULL")
-    return x.select("pos", (F.col("pos") - F.col("prev_pos") - 1).cast("long").alias("inside"))
-
-
 @query("op_interval_instants", f"WITH {_E}, {o.links()}, {o.live()}, {o.grid(DAY)} SELECT g.t_end, count(l.key) AS alive FROM gr g LEFT JOIN lv l ON l.t_from < g.t_end AND l.t_to > g.t_end GROUP BY 1")
 def _(s, d):
     from .operators import footprint
@@ -155,13 +148,7 @@ def _(s, d):
 
 
 for _word, _set in (("intersect", "INTERSECT"), ("except", "EXCEPT")):
-    query(f"op_{_word}_keys", f"SELECT user_id FROM events WHERE event_type = 'click' AND user_id % 2 = 0 {_set} SELECT user_id FROM events WHERE event_type = 'view' AND user_id % 3 = 0")(
-        lambda s, d, k=_word: (lambda a, b: a.intersect(b) if k == "intersect" else a.subtract(b))(
-            table(s, d, "events").where("event_type = 'click' AND user_id % 2 = 0").select("user_id"), table(s, d, "events").where("event_type = 'view' AND user_id % 3 = 0").select("user_id")))
-
-
-for _word, _set in (("intersect", "INTERSECT"), ("except", "EXCEPT")):
-    query(f"op_{_word}_keys_whole", f"SELECT user_id FROM events WHERE event_type = 'click' {_set} SELECT user_id FROM events WHERE event_type = 'view'")(
+    query(f"op_{_word}_keys", f"SELECT user_id FROM events WHERE event_type = 'click' {_set} SELECT user_id FROM events WHERE event_type = 'view'")(
         lambda s, d, k=_word: (lambda a, b: a.intersect(b) if k == "intersect" else a.subtract(b))(
             *(table(s, d, "events").where(F.col("event_type") == e).select("user_id") for e in ("click", "view"))))
 
