@@ -1,7 +1,8 @@
 """Toxicity from two class-conditional Kneser-Ney models over words.
 
 Each class (toxic, ordinary) has a bigram model interpolated with its unigram model, which falls back on a
-distribution both classes share: how many different words a word follows, in either class.  A count is the
+distribution both classes share: how many different words a word follows, in either class.  What the discount
+takes from counts goes to the backoff, so each class's probabilities after any word sum to 1.  A count is the
 number of training documents with the expression.  Expressions in fewer than ``MIN_DOCS`` documents, and
 those whose counts in the two classes a likelihood-ratio test does not tell apart or differ by less than a
 factor ``RATIO``, are left to the shared backoff for both classes: rare words then add no noise to the
@@ -10,7 +11,8 @@ is the difference of its two log-likelihoods per word; a logistic curve fitted o
 the counts did not use turns it into a score.
 
 The models are fitted on about ``per_class`` labelled texts of each class (a documented bound, taken by a
-hash of the id), of which copies and near copies within a class count once; all documents are scored whole.
+hash of the id), of which copies and near copies within a class count once (of those with three equal least
+shingle hashes the least id stays, so nothing depends on partitions); all documents are scored whole.
 Of pairs only those that the test tells apart reach the driver, of words all in ``MIN_DOCS`` documents or
 more, which the backoff needs.
 
@@ -67,7 +69,7 @@ def _expressions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _marks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Adds m0..m2: least hashes of a text's three-word shingles; near copies agree in most of them."""
+    """Adds m0..m2: least hashes of a text's three-word shingles; most near copies agree in all of them."""
     for b in batches:
         out = [np.zeros(b.num_rows, np.uint64) for _ in range(3)]
         for at, buf, offs in slices(b.column("text")):
@@ -118,10 +120,10 @@ class Model:
         order = np.argsort(uni["word"].view(np.uint64))
         self.word = uni["word"].view(np.uint64)[order]
         shared = (uni["follows"][order] + 0.5) / (uni["follows"].sum() + 0.5 * (len(order) + 1))
-        counts = [uni[c][order].astype(float) for c in ("n0", "n1")]
-        back = np.minimum(sum(counts), 2 * DISCOUNT).sum() / max(1.0, sum(counts).sum())  # of both classes' counts
-        self.p = [np.where(alone[order], shared, np.maximum(n - DISCOUNT, 0) / max(1.0, n.sum()) + back * shared) for n in counts]
-        self.p_none = 0.5 / (uni["follows"].sum() + 0.5 * (len(order) + 1))
+        none = 0.5 / (uni["follows"].sum() + 0.5 * (len(order) + 1))  # shared and none sum to 1
+        own = [np.where(alone[order], 0.0, np.maximum(n - DISCOUNT, 0) / max(1.0, n.sum())) for n in (uni[c][order].astype(float) for c in ("n0", "n1"))]
+        self.p = [x + (1 - x.sum()) * shared for x in own]  # what discounts and untold words leave goes to the shared backoff
+        self.p_none = [(1 - x.sum()) * none for x in own]
         order = np.argsort(bi["pair"].view(np.uint64))
         self.pair = bi["pair"].view(np.uint64)[order]
         corder = np.argsort(ctx["before"].view(np.uint64))
@@ -131,8 +133,7 @@ class Model:
         for c in ("n0", "n1"):
             totals.append(np.maximum(1.0, ctx[c][corder].astype(float)))
             self.disc.append(np.maximum(bi[c][order].astype(float) - DISCOUNT, 0) / totals[-1][at])
-        pooled = np.bincount(at, sum(d * t[at] for d, t in zip(self.disc, totals, strict=True)), minlength=len(corder))
-        self.back = np.maximum(1e-3, 1 - pooled / sum(totals))  # of both classes' counts, so that a context alone tells nothing
+        self.back = [1 - np.bincount(at, d, minlength=len(corder)) for d in self.disc]
         self.slope, self.shift = 0.0, -np.inf
 
     def evidence(self, buf: np.ndarray, offs: np.ndarray) -> np.ndarray:
@@ -147,9 +148,9 @@ class Model:
             (ip, is_p), (ic, is_c) = find(self.pair, pair), find(self.before, before)
             is_c &= pair != 0
         for c in (0, 1):
-            p = np.where(is_w, self.p[c][iw], self.p_none)
+            p = np.where(is_w, self.p[c][iw], self.p_none[c])
             if len(self.pair):
-                p = np.where(is_c, self.back[ic], 1.0) * p + np.where(is_p, self.disc[c][ip], 0.0)
+                p = np.where(is_c, self.back[c][ic], 1.0) * p + np.where(is_p, self.disc[c][ip], 0.0)
             logs.append(np.log(p))
         return np.arcsinh(np.bincount(row, logs[1] - logs[0], minlength=n) / np.maximum(1, np.diff(first)) / UNIT)
 
@@ -186,9 +187,8 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model | No
     lab = lab.where(share < F.when(F.col("toxic") == 1, per_class / sizes[1]).otherwise(per_class / sizes[0]))
     d = narrow(docs, doc_id="long", text="string").where("text IS NOT NULL")
     sample = d.join(F.broadcast(lab), "doc_id").mapInArrow(_marks, "doc_id long, text string, toxic int, m0 long, m1 long, m2 long")
-    for i in range(3):
-        sample = sample.dropDuplicates(["toxic", f"m{i}"])
-    sample = cut(sample.drop("m0", "m1", "m2"), "op4-sample")
+    sample = sample.groupBy("toxic", "m0", "m1", "m2").agg(F.min(F.struct("doc_id", "text")).alias("d"))
+    sample = cut(sample.select("d.doc_id", "d.text", "toxic"), "op4-sample")
     check = fold("doc_id", 5) == 1
     counted = cut(sample.where(~check).select("text", "toxic").mapInArrow(_expressions, "toxic int, word long, before long, pair long, n long").groupBy("word", "before", "pair").agg(
         *[F.sum(F.when(F.col("toxic") == c, F.col("n")).otherwise(0)).alias(f"n{c}") for c in (0, 1)]), "op4-counts")
@@ -215,11 +215,16 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model | No
         for b in batches:
             yield pa.RecordBatch.from_arrays([pa.array(shared.value.evidences(b.column("text"))), b.column("toxic")], names=["x", "y"])
 
-    cal = _table(sample.where(check).select("text", "toxic").mapInArrow(weigh, "x double, y int"))
+    weighed = lambda of: _table(sample.where(of).select("text", "toxic").mapInArrow(weigh, "x double, y int"))
+    cal = weighed(check)
+    if len(set(cal["y"])) < 2:  # too few documents for a fold apart
+        cal = weighed(~check)
     drop_cut(sample, counted)
-    y = cal["y"].astype(float)
-    if len(set(y)) < 2:
+    if len(set(cal["y"])) < 2:
         return None
+    order = np.lexsort((cal["y"], cal["x"]))  # sums do not depend on how rows were dealt
+    cal = {k: v[order] for k, v in cal.items()}
+    y = cal["y"].astype(float)
     weight = np.where(y == 1, sizes[1] / y.sum(), sizes[0] / (1 - y).sum())
     model.calibrate(cal["x"].astype(float), y, weight / weight.mean())
     return model
