@@ -6,13 +6,19 @@ the counts of all blobs first, then streams the document parts past them, so it
 of the vocabulary only.  It returns each document's partial sums; base scores are exact over the whole
 vocabulary, and what is gathered grows with the corpus.
 
-Model.  The ``WORDS`` (511) most frequent words and the end mark, at any corpus size, are predicted in two steps, class then word, each a
-softmax over hashed features of the history: the last word, the ones before it (skips), and the last two
-together.  All other words are one class, inside which a word has its share of the training counts: on sf0.1
-58 % of word tokens, among which no feature of the history chooses.  In the history these words count by a hash
-of their last two letters, and pairs of words share the rows that the single ones leave.  Training starts from the unigram model;
-every round, each task makes AdaGrad steps over its own training documents and sends its weight changes,
-which are averaged by how often a row was touched.  Each training document is used in one round.
+Model.  A class is predicted by a softmax over hashed features of the history: the last word, the ones before it
+(skips), and the last two together.  In all classes but one the word follows by a second softmax; these hold the
+``WORDS`` most frequent words and the end mark.  The remaining class is factored further, over the whole counted
+vocabulary: ``DEPTH`` two-way steps lead to one of 2^DEPTH sub-classes, each step a logistic over the words
+before, hashed together with the step's node.  The first steps follow a word's last two letters, the others its
+hash.  Inside a sub-class words have their shares of the training counts, and words never seen one share of
+0.1 in each.  In the class features words beyond the frequent ones count by a hash of their last two letters.
+``WORDS``, ``DEPTH`` and ``ROUNDS`` are parameters of the model and do not depend on the input.
+
+Training starts from the unigram model; every round, each task makes AdaGrad steps over its own training
+documents and sends its weight changes, which are averaged by how often (in sub-class steps: how strongly) a
+weight was touched.  Each training document is used in one round.  Which documents share a task follows from how
+the input is split, so scores differ slightly between layouts.
 
 Edge cases: null and empty texts are an end mark alone; repeated rows are scored alike; a null doc_id counts
 as the empty text when folds are made; with no training tokens all counts are 0; other columns are ignored.
@@ -37,11 +43,24 @@ CLASSES = 24  # the first holds all words outside the model's vocabulary
 WIDTH = -(-(WORDS + 1) // (CLASSES - 1))
 SUFFIXES = 1023
 SYMBOLS = WORDS + 2 + SUFFIXES
-CLASS_ROWS, INNER_ROWS, CHUNK_ROWS = 1 << 13, 1 << 14, 1 << 11
+CLASS_ROWS, INNER_ROWS = 1 << 15, 1 << 14
+DEPTH, TREE_BITS, SKIP_DEPTH = 12, 19, 8  # steps to a sub-class, bits of their weights, steps that see the word before the last too
+CHUNK_ROWS = (1 << 11, 1 << 11, 1 << 16)
 ROUNDS = 2
 RATE = 0.15
 STEP_TOKENS = 4096
 
+
+
+def word_ids(low: np.ndarray, s: np.ndarray, e: np.ndarray) -> np.ndarray:
+    """64 bits a word: 8 from its last two letters, then 56 of its hash."""
+    h = span_hashes(low, s, e)
+    if not len(h):
+        return h
+    tail = low[e - 1].astype(np.uint64) + np.uint64(256) * np.where(e - s > 1, low[np.maximum(e - 2, 0)], 0).astype(np.uint64)
+    return (mix(tail) >> np.uint64(56) << np.uint64(56)) | (h >> np.uint64(8))
+
+
 # ---- counts ----------------------------------------------------------------------------------------
 
 
@@ -101,7 +120,7 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             low, s, e, row, first = words(buf, offs)
             rows = slice(at, at + len(offs) - 1)
             n_tokens[rows] += np.diff(first)
-            h.append(span_hashes(low, s, e))
+            h.append(word_ids(low, s, e))
             doc.append((row + n_docs).astype(np.int32))
             ids.append(d_id[rows])
             ths.append(d_th[rows])
@@ -127,7 +146,7 @@ _PARTS = "kind int, doc_id long, th long, part double, known long, word long, co
 
 def _weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Over blobs sorted by (bucket, kind): kind 1, partial sums of documents; kind 3, a bucket's training
-    tokens and words (part, known); kind 4, its most frequent words."""
+    tokens and words (part, known); kind 4, its most frequent words; kind 5, its weight in a sub-class (word)."""
     names = [x.split()[0] for x in _PARTS.split(", ")]
     bucket, parts, held, table = None, [], 0, None
 
@@ -140,6 +159,9 @@ def _weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([
             pa.array(np.r_[[3], np.full(k - 1, 4)].astype(np.int32)), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.array(np.r_[[float(c.sum())], np.zeros(k - 1)]),
             pa.array(np.r_[[len(u)], np.zeros(k - 1)].astype(np.int64)), pa.array(np.r_[[0], signed(u[top])].astype(np.int64)), pa.array(np.r_[[0], c[top]].astype(np.int64))], names=names)
+        leaf, inverse = np.unique(u >> np.uint64(64 - DEPTH), return_inverse=True)
+        k, none = len(leaf), pa.nulls(len(leaf), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(k, 5, np.int32)), none, none, pa.array(np.bincount(inverse, c + 0.1, minlength=k).astype(float)), none, pa.array(leaf.astype(np.int64)), none], names=names)
 
     for b in batches:
         for bk, kind, n, m, blob in zip(*(b.column(x).to_pylist() for x in ("bucket", "kind", "n", "m")), b.column("blob"), strict=True):
@@ -183,8 +205,8 @@ def _softmax_logs(x: np.ndarray) -> np.ndarray:
 
 
 class Model:
-    def __init__(self, top: list[tuple[int, int]], ends: int, others: float):
-        """top: (word hash, count), most frequent first; ends: end marks; others: weight of other words."""
+    def __init__(self, top: list[tuple[int, int]], ends: int, leaves: np.ndarray):
+        """top: (word id, count), most frequent first; ends: end marks; leaves: weights of the sub-classes."""
         self.words = np.array([w for w, _ in top], np.int64).view(np.uint64) if top else np.zeros(0, np.uint64)
         counts = np.array([c for _, c in top] + [ends], float)
         order = np.argsort(self.words)
@@ -195,14 +217,23 @@ class Model:
         self.inner_bias = np.full((CLASSES, WIDTH), -1e30, np.float32)
         self.inner_bias[self.cls, self.slot] = np.log(counts + 0.1)
         mass = np.bincount(self.cls, counts + 0.1, minlength=CLASSES)
-        mass[0] = others
+        mass[0] = leaves.sum()
         self.bias = np.where(mass > 0, np.log(np.maximum(mass, 1e-9)), -1e30).astype(np.float32)
-        self.outer, self.inner = np.zeros((CLASS_ROWS, CLASSES), np.float32), np.zeros((INNER_ROWS, WIDTH), np.float32)
+        self.outer, self.inner, self.tree = np.zeros((CLASS_ROWS, CLASSES), np.float32), np.zeros((INNER_ROWS, WIDTH), np.float32), np.zeros((1 << TREE_BITS, 1), np.float32)
+        self.leaf_logs, self.prior = np.log10(leaves), np.zeros(1 << DEPTH, np.float32)  # node j of step k is (1 << k) + j
+        for k in range(DEPTH - 1, -1, -1):
+            left, right = leaves[::2], leaves[1::2]
+            self.prior[1 << k : 2 << k] = np.log(right) - np.log(left)
+            leaves = left + right
+
+    @property
+    def tables(self) -> list[np.ndarray]:
+        return [self.outer, self.inner, self.tree]
 
     def tokens(self, buf: np.ndarray, offs: np.ndarray):
-        """(symbol, id or -1, document) of the tokens of a slice, end marks in place."""
+        """(symbol, rank or -1, document, word id) of the tokens of a slice, end marks in place."""
         low, s, e, row, _ = words(buf, offs)
-        h, n_docs = span_hashes(low, s, e), len(offs) - 1
+        h, n_docs = word_ids(low, s, e), len(offs) - 1
         ident = np.full(len(h), -1)
         if len(self.words):
             i = np.minimum(np.searchsorted(self.words, h), len(self.words) - 1)
@@ -212,17 +243,17 @@ class Model:
         at = np.arange(len(h)) + row
         n = len(h) + n_docs
         ends = np.cumsum(np.bincount(row, minlength=n_docs) + 1) - 1
-        symbol, idents, doc = np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64)
-        symbol[at], idents[at], doc[at] = sym, ident, row
+        symbol, idents, doc, word = np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, np.uint64)
+        symbol[at], idents[at], doc[at], word[at] = sym, ident, row, h
         symbol[ends], idents[ends], doc[ends] = 0, len(self.logs) - 1, np.arange(n_docs)
-        return symbol, idents, doc
+        return symbol, idents, doc, word
 
     @staticmethod
     def history(symbol: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, ...]:
         """The symbols one, two and three back (0 before the first)."""
         out = []
         for k in (1, 2, 3):
-            x = np.zeros(len(symbol), np.int64)
+            x = np.zeros(len(symbol), symbol.dtype)
             if len(symbol) > k:
                 x[k:] = np.where(doc[k:] == doc[:-k], symbol[:-k], 0)
             out.append(x)
@@ -237,9 +268,28 @@ class Model:
     def inner_rows(u: np.ndarray, v: np.ndarray, cls: np.ndarray) -> list[np.ndarray]:
         return [((u * 0x9E3779B1 + cls * 0xC2B2AE35) >> 7) % (INNER_ROWS // 2), INNER_ROWS // 2 + ((v * 0x85EBCA77 + cls * 0xC2B2AE35) >> 7) % (INNER_ROWS // 2)]
 
-    def run(self, symbol, ident, doc, learn=None):
-        """Natural-log probability of each token (of its class, for words outside the vocabulary)."""
+    def path(self, word: np.ndarray, one: np.ndarray, two: np.ndarray, learn=None) -> np.ndarray:
+        """Natural-log probability of the words' sub-classes, after the words one and two back."""
+        code, k = (word >> np.uint64(64 - DEPTH)).astype(np.int64), np.arange(DEPTH)[:, None]
+        node = (1 << k) + (code >> (DEPTH - k))
+        bit = (code >> (DEPTH - 1 - k)) & 1
+        place = node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        shift = np.uint64(64 - TREE_BITS)
+        near = ((place ^ one) * np.uint64(0xD6E8FEB86659FD93) >> shift).astype(np.int64)
+        far = ((place[:SKIP_DEPTH] + two) * np.uint64(0xBF58476D1CE4E5B9) >> shift).astype(np.int64)
+        tree = self.tree[:, 0]
+        z = self.prior[node] + tree[near]
+        z[:SKIP_DEPTH] += tree[far]
+        p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+        if learn is not None:
+            g = p - bit.astype(np.float32)
+            learn.steps(np.concatenate([near.ravel(), far.ravel()]), np.concatenate([g.ravel(), g[:SKIP_DEPTH].ravel()]))
+        return np.log(np.where(bit == 1, p, 1 - p)).sum(axis=0, dtype=float)
+
+    def run(self, symbol, ident, doc, word, learn=None):
+        """Natural-log probability of each token (of its sub-class, for words that are in none of the others)."""
         u, v, x = self.history(symbol, doc)
+        one, two, _ = self.history(word, doc)
         out = np.zeros(len(symbol))
         cls = np.where(ident >= 0, self.cls[ident], 0)
         for a in range(0, len(symbol), STEP_TOKENS):
@@ -256,6 +306,9 @@ class Model:
             irows = self.inner_rows(u[z][inside], v[z][inside], ci)
             ilogp = _softmax_logs(self.inner[irows[0]] + self.inner[irows[1]] + self.inner_bias[ci])
             out[a + inside] += ilogp[np.arange(len(ci)), w]
+            other = np.flatnonzero(c == 0)
+            if len(other):
+                out[a + other] += self.path(word[z][other], one[z][other], two[z][other], learn)
             if learn is not None:
                 g = np.exp(logp)
                 g[n, c] -= 1
@@ -268,27 +321,28 @@ class Model:
         return out
 
     def score(self, buf: np.ndarray, offs: np.ndarray):
-        """Per document: log10 probability without the shares of other words, sum of log10(count + 0.1) of
-        the vocabulary's words, and number of other words."""
+        """Per document: log10 probability without the shares in sub-classes, and what those shares are of: the sum
+        of log10(count + 0.1) of the frequent words and of log10 of the others' sub-classes."""
         n = len(offs) - 1
-        symbol, ident, doc = self.tokens(buf, offs)
-        p = self.run(symbol, ident, doc) / np.log(10)
-        word = (ident >= 0) & (symbol != 0)
-        return np.bincount(doc, p, minlength=n).astype(float), np.bincount(doc[word], self.logs[ident[word]], minlength=n).astype(float), np.bincount(doc[ident < 0], minlength=n)
+        symbol, ident, doc, word = self.tokens(buf, offs)
+        p = self.run(symbol, ident, doc, word) / np.log(10)
+        top, rest = (ident >= 0) & (symbol != 0), ident < 0
+        of = np.bincount(doc[top], self.logs[ident[top]], minlength=n) + np.bincount(doc[rest], self.leaf_logs[(word[rest] >> np.uint64(64 - DEPTH)).astype(np.int64)], minlength=n)
+        return np.bincount(doc, p, minlength=n).astype(float), of.astype(float)
 
 
 class _Learner:
     """AdaGrad by row; ``times`` counts the tokens that touched a row."""
 
     def __init__(self, model: Model):
-        self.tables = [model.outer, model.inner]
+        self.tables = model.tables
         self.square = [np.full(len(t), 1e-2, np.float32) for t in self.tables]
         self.times = [np.zeros(len(t), np.float32) for t in self.tables]
 
     def __call__(self, which: int, rows: np.ndarray, grad: np.ndarray) -> None:
         if not len(rows):
             return
-        order = np.argsort(rows, kind="stable")
+        order = np.argsort(rows.astype(np.uint16), kind="stable")  # a radix sort; tables have at most 2^16 rows
         r = rows[order]
         at = np.flatnonzero(np.concatenate([[True], r[1:] != r[:-1]]))
         r, g = r[at], np.add.reduceat(grad[order], at, axis=0)
@@ -298,10 +352,15 @@ class _Learner:
         self.times[which][r] += k
         self.tables[which][r] -= (RATE * g / np.sqrt(self.square[which][r])[:, None]).astype(np.float32)
 
+    def steps(self, at: np.ndarray, grad: np.ndarray) -> None:
+        """Single weights of the sub-class steps; their squared gradients also say how strongly they were touched."""
+        np.add.at(self.times[2], at, grad * grad)
+        np.subtract.at(self.tables[2][:, 0], at, (RATE * grad / np.sqrt(1e-2 + self.times[2][at])).astype(np.float32))
+
 
 def _changes(model_of, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     model = model_of()
-    start = [model.outer.copy(), model.inner.copy()]
+    start = [t.copy() for t in model.tables]
     learner, any_rows = _Learner(model), False
     for b in batches:
         for _, buf, offs in slices(b.column("text")):
@@ -310,11 +369,11 @@ def _changes(model_of, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordB
     if not any_rows:
         return
     chunk, blobs = [], []
-    for t, (new, old) in enumerate(zip((model.outer, model.inner), start, strict=True)):
-        for i in range(0, len(new), CHUNK_ROWS):
-            k = learner.times[t][i : i + CHUNK_ROWS]
+    for t, (new, old, rows) in enumerate(zip(model.tables, start, CHUNK_ROWS, strict=True)):
+        for i in range(0, len(new), rows):
+            k = learner.times[t][i : i + rows]
             chunk.append(len(chunk))
-            blobs.append(_zip(k, ((new[i : i + CHUNK_ROWS] - old[i : i + CHUNK_ROWS]) * k[:, None]).astype(np.float32)))
+            blobs.append(_zip(k, ((new[i : i + rows] - old[i : i + rows]) * k[:, None]).astype(np.float32)))
     yield pa.RecordBatch.from_arrays([pa.array(chunk, pa.int32()), pa.array(blobs, pa.binary())], names=["chunk", "blob"])
 
 
@@ -341,19 +400,19 @@ def train(docs: DataFrame, model: Model, rounds: int = ROUNDS) -> Model:
             import copy
 
             m = copy.copy(shared.value)
-            m.outer, m.inner = m.outer.copy(), m.inner.copy()
+            m.outer, m.inner, m.tree = (t.copy() for t in m.tables)
             return m
 
         mine = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(rounds)) == i).select("text")
         got = mine.mapInArrow(lean(lambda b, own=own: _changes(own, b)), "chunk int, blob binary").withColumn("part", F.pmod(F.spark_partition_id(), F.lit(64)))
         total = {r["chunk"]: np.frombuffer(_unzip(bytes(r["blob"])), np.float32) for r in _sum_blobs(_sum_blobs(got, ["chunk", "part"]), ["chunk"]).collect()}
         at = 0
-        for table in (model.outer, model.inner):
-            for a in range(0, len(table), CHUNK_ROWS):
+        for table, rows in zip(model.tables, CHUNK_ROWS, strict=True):
+            for a in range(0, len(table), rows):
                 if at in total:
                     x = total[at]
-                    k, change = x[:CHUNK_ROWS], x[CHUNK_ROWS:].reshape(CHUNK_ROWS, -1)
-                    table[a : a + CHUNK_ROWS] += change / np.maximum(k, 1)[:, None]
+                    k, change = x[:rows], x[rows:].reshape(rows, -1)
+                    table[a : a + rows] += change / np.maximum(k, 1e-9)[:, None]
                 at += 1
     return model
 
@@ -371,32 +430,35 @@ def score(docs: DataFrame) -> DataFrame:
     total, types = int(tokens) + ends, types + (ends > 0)
     top = parts.where("kind = 4").select("word", "count").orderBy(F.desc("count"), "word").limit(WORDS).collect()
     top = [(r["word"], r["count"]) for r in top]
-    rest = total - ends - sum(c for _, c in top)
-    others = rest + 0.1 * (types - (ends > 0) - len(top) + 1)
-    model = train(d.where("train"), Model(top, ends, others))
+    leaves = np.full(1 << DEPTH, 0.1)  # one never seen word in each
+    for r in parts.where("kind = 5").groupBy("word").agg(F.sum("part").alias("part")).collect():
+        leaves[r["word"]] += r["part"]
+    for w, c in top:
+        leaves[(w % (1 << 64)) >> (64 - DEPTH)] -= c + 0.1
+    model = train(d.where("train"), Model(top, ends, np.maximum(leaves, 0.05)))
     shared = d.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for b in batches:
             got = [m.score(buf, offs) for _, buf, offs in slices(b.column("text"))]
-            cols = [np.concatenate(x) for x in zip(*got, strict=True)] if got else [np.zeros(0)] * 3
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("th"), pa.array(cols[0]), pa.array(cols[1]), pa.array(cols[2].astype(np.int64))], names=["doc_id", "th", "p", "vocab", "n_other"])
+            cols = [np.concatenate(x) for x in zip(*got, strict=True)] if got else [np.zeros(0)] * 2
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("th"), pa.array(cols[0]), pa.array(cols[1])], names=["doc_id", "th", "p", "shares"])
 
-    scored = d.select("doc_id", "text", "th").mapInArrow(lean(run), "doc_id long, th long, p double, vocab double, n_other long")
+    scored = d.select("doc_id", "text", "th").mapInArrow(lean(run), "doc_id long, th long, p double, shares double")
     zero, none = F.lit(0.0), F.lit(0).cast("long")
-    rows = per_doc.select("doc_id", "th", F.lit(1).cast("long").alias("copies"), "n_tokens", zero.alias("part"), none.alias("known"), zero.alias("p"), zero.alias("vocab"), none.alias("n_other"))
-    rows = rows.union(parts.where("kind = 1").select("doc_id", "th", none, none, "part", "known", zero, zero, none))
-    rows = rows.union(scored.select("doc_id", "th", none, none, zero, none, "p", "vocab", "n_other"))
-    g = rows.groupBy("doc_id", "th").agg(F.sum("copies").alias("copies"), F.max("n_tokens").alias("n_tokens"), *[F.sum(c).alias(c) for c in ("part", "known", "p", "vocab", "n_other")])
-    part, vocab, p = (F.col(c) / F.col("copies") for c in ("part", "vocab", "p"))
-    known, other = ((F.col(c) / F.col("copies")).cast("long") for c in ("known", "n_other"))
+    rows = per_doc.select("doc_id", "th", F.lit(1).cast("long").alias("copies"), "n_tokens", zero.alias("part"), none.alias("known"), zero.alias("p"), zero.alias("shares"))
+    rows = rows.union(parts.where("kind = 1").select("doc_id", "th", none, none, "part", "known", zero, zero))
+    rows = rows.union(scored.select("doc_id", "th", none, none, zero, none, "p", "shares"))
+    g = rows.groupBy("doc_id", "th").agg(F.sum("copies").alias("copies"), F.max("n_tokens").alias("n_tokens"), *[F.sum(c).alias(c) for c in ("part", "known", "p", "shares")])
+    part, shares, p = (F.col(c) / F.col("copies") for c in ("part", "shares", "p"))
+    known = (F.col("known") / F.col("copies")).cast("long")
     log10 = lambda x: float(np.log10(x))
     g = g.withColumn("_", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
     return g.select(
         "doc_id", (fold("doc_id", 10) == 0).alias("held_out"), "n_tokens", (known + F.lit(1 if ends else 0)).cast("long").alias("n_known"), F.lit(total).cast("long").alias("train_tokens"),
         (part + F.lit(log10(ends + 0.1)) - F.col("n_tokens") * F.lit(log10(total + 0.1 * (types + 1)))).alias("base_score"),
-        (p + part - vocab - other * F.lit(log10(others))).alias("score"),
+        (p + part - shares).alias("score"),
     )
 
 

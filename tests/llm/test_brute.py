@@ -155,13 +155,21 @@ def test_base_score(spark):
 
 
 def test_model_is_a_distribution():
-    m = lm_score.Model([(k * 1000003, 50 - k) for k in range(40)], 10, 25.0)
-    m.outer[:] = np.random.Generator(np.random.PCG64(0)).normal(size=m.outer.shape)
-    m.inner[:] = np.random.Generator(np.random.PCG64(1)).normal(size=m.inner.shape)
-    total = 0.0
-    for ident in [*range(41), -1]:  # every word, the end mark, and the class of other words
-        total += math.exp(m.run(np.array([3, 9, 0]), np.array([0, 1, ident]), np.array([0, 0, 0]))[2])
-    assert total == pytest.approx(1, abs=1e-4)
+    rng = np.random.Generator(np.random.PCG64(0))
+    m = lm_score.Model([(k * 1000003, 50 - k) for k in range(40)], 10, rng.uniform(0.1, 9, 1 << lm_score.DEPTH))
+    for t in m.tables:
+        t[:] = rng.normal(size=t.shape)
+    history = np.array([77 << 50, 99 << 51], np.uint64)
+    total = sum(math.exp(m.run(np.array([3, 9, 0]), np.array([0, 1, i]), np.zeros(3, int), np.append(history, np.uint64(0)))[2]) for i in range(41))  # frequent words and the end mark
+    n = 1 << lm_score.DEPTH  # and every sub-class of the others
+    words = np.stack([np.full(n, history[0]), np.full(n, history[1]), np.arange(n, dtype=np.uint64) << np.uint64(64 - lm_score.DEPTH)], axis=1).ravel()
+    got = m.run(np.tile([3, 9, 5], n), np.tile([0, 1, -1], n), np.repeat(np.arange(n), 3), words)[2::3]
+    assert total + np.exp(got).sum() == pytest.approx(1, abs=1e-3)
+
+
+def test_model_beats_the_base_on_held_out_texts(spark):
+    got = lm_score.query(spark, "/root/testdata/sf0.01").where("held_out").agg({"score": "sum", "base_score": "sum", "n_tokens": "sum"}).first()
+    assert (got["sum(score)"] - got["sum(base_score)"]) / got["sum(n_tokens)"] > 0.1
 
 
 def test_pieces_are_those_of_the_library(spark):
