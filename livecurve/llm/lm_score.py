@@ -43,12 +43,12 @@ CLASSES = 24  # the first holds all words outside the model's vocabulary
 WIDTH = -(-(WORDS + 1) // (CLASSES - 1))
 SUFFIXES = 1023
 SYMBOLS = WORDS + 2 + SUFFIXES
-CLASS_ROWS, INNER_ROWS = 1 << 15, 1 << 14
-DEPTH, TREE_BITS, SKIP_DEPTH = 12, 19, 8  # steps to a sub-class, bits of their weights, steps that see the word before the last too
+CLASS_ROWS, INNER_ROWS = 1 << 13, 1 << 14
+DEPTH, TREE_BITS, SKIP_DEPTH = 12, 19, 4  # steps to a sub-class, bits of their weights, steps that see the word before the last too
 CHUNK_ROWS = (1 << 11, 1 << 11, 1 << 16)
 ROUNDS = 2
 RATE = 0.15
-STEP_TOKENS = 4096
+STEP_TOKENS = 8192
 
 
 
@@ -199,9 +199,13 @@ def _weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 # ---- model -----------------------------------------------------------------------------------------
 
 
-def _softmax_logs(x: np.ndarray) -> np.ndarray:
-    x = x - x.max(axis=1, keepdims=True)
-    return x - np.log(np.exp(x).sum(axis=1, keepdims=True))
+def _softmax(x: np.ndarray, top: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Logits moved by ``top`` and cut off where the exponential would overflow, their exponentials, and the sums of
+    those: log probabilities are the first without the logarithm of the last.  Sums are products with ones, which
+    for few columns is much faster than a reduction."""
+    x = np.minimum(x - np.float32(top), np.float32(60))
+    e = np.exp(x)
+    return x, e, e @ np.ones(e.shape[1], np.float32)
 
 
 class Model:
@@ -284,10 +288,12 @@ class Model:
         if learn is not None:
             g = p - bit.astype(np.float32)
             learn.steps(np.concatenate([near.ravel(), far.ravel()]), np.concatenate([g.ravel(), g[:SKIP_DEPTH].ravel()]))
+            return np.zeros(1)
         return np.log(np.where(bit == 1, p, 1 - p)).sum(axis=0, dtype=float)
 
     def run(self, symbol, ident, doc, word, learn=None):
-        """Natural-log probability of each token (of its sub-class, for words that are in none of the others)."""
+        """Natural-log probability of each token (of its sub-class, for words that are in none of the others); only
+        steps of ``learn``, if that is given."""
         u, v, x = self.history(symbol, doc)
         one, two, _ = self.history(word, doc)
         out = np.zeros(len(symbol))
@@ -298,23 +304,25 @@ class Model:
             logits = self.outer[rows[0]]
             for r in rows[1:]:
                 logits = logits + self.outer[r]
-            logp = _softmax_logs(logits + self.bias)
+            logits, e, total = _softmax(logits + self.bias, self.bias.max())
             n = np.arange(len(c))
-            out[z] = logp[n, c]
+            if learn is None:
+                out[z] = logits[n, c] - np.log(total)
             inside = np.flatnonzero(c)
             ci, w = c[inside], self.slot[ident[z][inside]]
             irows = self.inner_rows(u[z][inside], v[z][inside], ci)
-            ilogp = _softmax_logs(self.inner[irows[0]] + self.inner[irows[1]] + self.inner_bias[ci])
-            out[a + inside] += ilogp[np.arange(len(ci)), w]
+            ilogits, ie, itotal = _softmax(self.inner[irows[0]] + self.inner[irows[1]] + self.inner_bias[ci], self.inner_bias.max())
+            if learn is None:
+                out[a + inside] += ilogits[np.arange(len(ci)), w] - np.log(itotal)
             other = np.flatnonzero(c == 0)
             if len(other):
                 out[a + other] += self.path(word[z][other], one[z][other], two[z][other], learn)
             if learn is not None:
-                g = np.exp(logp)
+                g = e / total[:, None]
                 g[n, c] -= 1
                 for r in rows:
                     learn(0, r, g)
-                g = np.exp(ilogp)
+                g = ie / itotal[:, None]
                 g[np.arange(len(ci)), w] -= 1
                 for r in irows:
                     learn(1, r, g)
@@ -358,6 +366,19 @@ class _Learner:
         np.subtract.at(self.tables[2][:, 0], at, (RATE * grad / np.sqrt(1e-2 + self.times[2][at])).astype(np.float32))
 
 
+def _packed(times: np.ndarray, change: np.ndarray) -> bytes:
+    """The touched rows of a part of a table, so a small task sends little."""
+    at = np.flatnonzero(times > 0)
+    return _zip(np.array([len(at)], np.int64), at.astype(np.int32), times[at].astype(np.float32), change[at].astype(np.float16))
+
+
+def _unpacked(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    raw = _unzip(blob)
+    n = int(np.frombuffer(raw, np.int64, 1)[0])
+    at, times = np.frombuffer(raw, np.int32, n, 8), np.frombuffer(raw, np.float32, n, 8 + 4 * n)
+    return at, times, np.frombuffer(raw, np.float16, -1, 8 + 8 * n).reshape(n, -1) if n else np.zeros((0, 1), np.float16)
+
+
 def _changes(model_of, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     model = model_of()
     start = [t.copy() for t in model.tables]
@@ -371,20 +392,24 @@ def _changes(model_of, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordB
     chunk, blobs = [], []
     for t, (new, old, rows) in enumerate(zip(model.tables, start, CHUNK_ROWS, strict=True)):
         for i in range(0, len(new), rows):
-            k = learner.times[t][i : i + rows]
             chunk.append(len(chunk))
-            blobs.append(_zip(k, ((new[i : i + rows] - old[i : i + rows]) * k[:, None]).astype(np.float32)))
+            blobs.append(_packed(learner.times[t][i : i + rows], new[i : i + rows] - old[i : i + rows]))
     yield pa.RecordBatch.from_arrays([pa.array(chunk, pa.int32()), pa.array(blobs, pa.binary())], names=["chunk", "blob"])
 
 
 def _sum_blobs(df: DataFrame, by: list[str]) -> DataFrame:
     def run(pdf):
-        total = None
+        times = change = None
         for x in pdf["blob"]:
-            a = np.frombuffer(_unzip(x), np.float32)
-            total = a.astype(np.float64) if total is None else total + a
+            at, k, c = _unpacked(x)
+            if not len(at):
+                continue
+            if times is None:
+                times, change = np.zeros(max(CHUNK_ROWS)), np.zeros((max(CHUNK_ROWS) if c.shape[1] == 1 else CHUNK_ROWS[0], c.shape[1]))
+            times[at] += k
+            change[at] += c * k[:, None].astype(float)
         out = pdf.iloc[:1].copy()
-        out["blob"] = [_zip(total.astype(np.float32))]
+        out["blob"] = [_packed(np.zeros(1), np.zeros((1, 1))) if times is None else _packed(times[: len(change)], change / np.maximum(times[: len(change), None], 1e-9))]
         return out
 
     return df.groupBy(*by).applyInPandas(run, "chunk int, part int, blob binary")
@@ -404,15 +429,15 @@ def train(docs: DataFrame, model: Model, rounds: int = ROUNDS) -> Model:
             return m
 
         mine = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(rounds)) == i).select("text")
-        got = mine.mapInArrow(lean(lambda b, own=own: _changes(own, b)), "chunk int, blob binary").withColumn("part", F.pmod(F.spark_partition_id(), F.lit(64)))
-        total = {r["chunk"]: np.frombuffer(_unzip(bytes(r["blob"])), np.float32) for r in _sum_blobs(_sum_blobs(got, ["chunk", "part"]), ["chunk"]).collect()}
+        got = mine.mapInArrow(lean(lambda b, own=own: _changes(own, b)), "chunk int, blob binary").withColumn("part", F.pmod(F.spark_partition_id(), F.lit(16)))
+        total = {r["chunk"]: _unpacked(bytes(r["blob"])) for r in _sum_blobs(_sum_blobs(got, ["chunk", "part"]), ["chunk"]).collect()}
         at = 0
         for table, rows in zip(model.tables, CHUNK_ROWS, strict=True):
             for a in range(0, len(table), rows):
                 if at in total:
-                    x = total[at]
-                    k, change = x[:rows], x[rows:].reshape(rows, -1)
-                    table[a : a + rows] += change / np.maximum(k, 1e-9)[:, None]
+                    rows_at, _, change = total[at]
+                    if len(rows_at):
+                        table[a + rows_at] += change
                 at += 1
     return model
 

@@ -23,16 +23,18 @@ LOWER[65:91] += 32
 _rng = np.random.Generator(np.random.PCG64(20240607))
 _BYTE = _rng.integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _BASE = 0x9E3779B97F4A7C15
-_POW = np.ones(1, np.uint64)
+_INVERSE = pow(_BASE, -1, 1 << 64)
+_POWERS: dict[int, np.ndarray] = {}
+RUNNING = 1 << 21  # bytes of a slice up to which hashes come from running sums, whose tables are as long as the slice
 
 
-def _powers(n: int) -> np.ndarray:
-    global _POW
-    if len(_POW) < n:
-        step = np.full(max(n, 64), _BASE, np.uint64)
+def _powers(n: int, base: int = _BASE) -> np.ndarray:
+    have = _POWERS.get(base)
+    if have is None or len(have) < n:
+        step = np.full(max(2 * n, 64) if n < RUNNING else n, base, np.uint64)
         step[0] = 1
-        _POW = np.multiply.accumulate(step)
-    return _POW
+        _POWERS[base] = have = np.multiply.accumulate(step)
+    return have
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -78,10 +80,15 @@ def spans(inside: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def span_hashes(buf: np.ndarray, s: np.ndarray, e: np.ndarray) -> np.ndarray:
-    """A 64-bit hash of each span [s, e); spans are non-empty, sorted and disjoint."""
+    """A 64-bit hash of each span [s, e); spans are non-empty, sorted and disjoint.  A polynomial in an odd base
+    modulo 2^64: differences of running sums, moved to the span's start by the base's inverse."""
     if not len(s):
         return np.zeros(0, np.uint64)
     lens = e - s
+    if len(buf) <= RUNNING:
+        upto = np.zeros(len(buf) + 1, np.uint64)
+        np.cumsum(_BYTE[buf] * _powers(len(buf))[: len(buf)], out=upto[1:])
+        return mix((upto[e] - upto[s]) * _powers(len(buf), _INVERSE)[s] + lens.astype(np.uint64))
     within = np.arange(int(lens.sum()), dtype=np.int64)
     begin = np.cumsum(lens) - lens
     place = within - np.repeat(begin, lens)

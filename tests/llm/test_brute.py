@@ -10,7 +10,7 @@ import duckdb
 import numpy as np
 import pytest
 
-from livecurve.llm import chat_format, components, decontaminate, language_id, lm_score, ngram_join, quality_rules, sentence_pieces, sharding, toxicity, url_filter
+from livecurve.llm import chat_format, components, decontaminate, language_id, lm_score, ngram_join, quality_rules, sentence_pieces, sharding, textbytes, toxicity, url_filter
 
 SF = "/root/testdata/sf0.001"
 
@@ -75,6 +75,18 @@ def test_linked_sets_share_enough_keys():
                 assert sum(ngram_join.EXTRA + 1 if k & np.uint64(1) else 1 for k in shared) > ngram_join.EXTRA
 
 
+def test_span_hashes_by_running_sums(monkeypatch):
+    rng = np.random.Generator(np.random.PCG64(2))
+    buf = rng.integers(97, 101, 5000).astype(np.uint8)
+    s = np.sort(rng.choice(4900, 700, replace=False))
+    e = np.minimum(s + rng.integers(1, 9, 700), np.append(s[1:], 5000))
+    fast = textbytes.span_hashes(buf, s, e)
+    monkeypatch.setattr(textbytes, "RUNNING", 0)
+    assert (fast == textbytes.span_hashes(buf, s, e)).all()
+    text = {bytes(buf[a:b]): h for a, b, h in zip(s, e, fast.tolist(), strict=True)}
+    assert len(set(text.values())) == len(text) and all(text[bytes(buf[a:b])] == h for a, b, h in zip(s, e, fast.tolist(), strict=True))
+
+
 def test_components(spark):
     r = random.Random(1)
     edges = [(i, i + 1) for i in range(60)] + [(r.randrange(100, 200), r.randrange(100, 200)) for _ in range(80)]
