@@ -14,6 +14,10 @@ those two.  An edge therefore sets its end's last piece iff its start is reached
 Vocabularies are read on the driver from a file whose path is a parameter, and broadcast (their size is that
 of the file).  Nothing is trained.  Encoded stretches are remembered in a table of bounded size per worker.
 
+Stretches of up to ``SHORT`` characters are relaxed together, a length at a time; longer ones (texts without spaces)
+each by themselves, a character at a time.  A model is refused if it does not encode a set of probes as the
+library does: other kinds than byte-pair, normalisation, no leading space, or characters joined from no pieces.
+
 Edge cases: null and empty texts have no pieces and decode to the empty text; characters outside the
 vocabulary become byte pieces; U+2581 in a text reads as a space, so such a text does not come back as it
 was; repeated rows are encoded alike; other columns are ignored by ``encode_decode`` and carried by
@@ -37,6 +41,8 @@ from .textbytes import lean
 
 SPACE = "▁"
 REMEMBERED = 250_000
+SHORT = 512
+MEMO = 2_000_000
 SLOTS = 20  # bits of the direct-mapped table in front of the pair tables
 PART = 300_000  # characters of new stretches indexed at once; an edge takes about 100 bytes
 TEXT_SLICE = 1_000_000
@@ -50,16 +56,23 @@ def default_model() -> str:
 
 
 def load(path: str | None = None) -> dict:
-    """{pieces, scores, bytes, unknown} of a model file without normalisation and with a leading space."""
+    """{pieces, scores, bytes, unknown} of a byte-pair model file without normalisation and with a leading space;
+    any other is refused."""
     import sentencepiece
 
     m = sentencepiece.SentencePieceProcessor(model_file=path or default_model())
     n = m.get_piece_size()
     plain = [i for i in range(n) if not (m.is_control(i) or m.is_unknown(i) or m.is_unused(i) or m.is_byte(i))]
-    return {
+    vocab = {
         "ids": plain, "pieces": [m.id_to_piece(i) for i in plain], "scores": [m.get_score(i) for i in plain],
         "bytes": {int(m.id_to_piece(i)[3:5], 16): i for i in range(n) if m.is_byte(i)}, "unknown": m.unk_id(), "size": n,
     }
+    names = [p.replace(SPACE, " ") for p in vocab["pieces"]]
+    some = names[:: max(1, len(names) // 200)]
+    probes = [*some, *(a.strip() + b for a, b in zip(some, reversed(some), strict=True)), "".join(some), " ".join(names[-50:]), "ab", " a  b ", "\t\n", "Ａﬁ①", "漢😀é"]
+    if not plain or [list(x) for x in coder(vocab).encode(probes)] != m.encode(probes):
+        raise ValueError("not a byte-pair model with a leading space and without normalisation")
+    return vocab
 
 
 class Coder:
@@ -89,6 +102,7 @@ class Coder:
         for i, p in enumerate(self.names):
             self.grid[i, : len(p)] = [self.code[c] for c in p]
         self.known: dict[str, tuple[int, ...]] = {}
+        self.memo: dict[int, bool] = {}
         self.pair_keys, self.pair_ok = np.zeros(0, np.int64), np.zeros(0, bool)
         self.new_keys, self.new_ok = np.zeros(0, np.int64), np.zeros(0, bool)
         self.slot_keys, self.slot_ok = np.full(1 << SLOTS, -1, np.int64), np.zeros(1 << SLOTS, bool)
@@ -143,6 +157,7 @@ class Coder:
     def _suffixes(self, x: np.ndarray) -> np.ndarray:
         """Positions in order of their next ``deep`` characters, by doubling."""
         rank, k = x.astype(np.int64), 1
+        order = np.argsort(rank, kind="stable")
         while k < self.deep:
             nxt = np.zeros(len(rank), np.int64)
             nxt[:-k] = rank[k:]
@@ -175,8 +190,40 @@ class Coder:
             lo[go], hi[go] = ends
         return lo, hi
 
-    def _encode(self, stretches: list[str]) -> list[tuple[int, ...]]:
-        """Pieces of distinct stretches of known characters."""
+    def _encode_long(self, stretch: str) -> tuple[int, ...]:
+        """Pieces of one long stretch: its edges in order of their ends, relaxed one by one."""
+        piece, start, end = self._edges([stretch])[:3]
+        order = np.argsort(end, kind="stable")
+        n, memo, length = len(self.names), self.memo, self.length
+        last = [-1] * (len(stretch) + 1)
+        for p, s, e in zip(piece[order].tolist(), start[order].tolist(), end[order].tolist(), strict=True):
+            if last[e] >= 0:
+                continue
+            if s == 0:
+                last[e] = p
+                continue
+            before = last[s]
+            if before < 0:
+                continue
+            ok = memo.get(before * n + p)
+            if ok is None:
+                if len(memo) > MEMO:
+                    memo.clear()
+                ok = memo[before * n + p] = self._joins(self.names[before], self.names[p])
+            if ok:
+                last[e] = p
+        back, at = [], len(stretch)
+        while at > 0:
+            back.append(last[at])
+            at -= int(length[last[at]])
+        return tuple(self.own[back[::-1]].tolist())
+
+    def _joins(self, a: str, b: str) -> bool:
+        """Whether the two pieces, written together, encode to just those two."""
+        return self._merge(a + b) == [a, b]
+
+    def _edges(self, stretches: list[str]):
+        """Every place where a piece occurs: (piece, start, end, level, begins); level is the length up to its end."""
         lens = np.array([len(s) for s in stretches])
         begin = np.concatenate([[0], np.cumsum(lens + 1)[:-1]])
         codes = np.frombuffer("\0".join(stretches).encode("utf-32-le"), np.uint32)
@@ -190,12 +237,16 @@ class Coder:
         start = sa[np.arange(len(piece)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(lo, n)]
         at = np.repeat(begin, lens + 1)[: len(x)]
         end = start + self.length[piece]
-        level = end - at[start]
+        return piece, start, end, end - at[start], begin, lens, len(x)
+
+    def _encode(self, stretches: list[str]) -> list[tuple[int, ...]]:
+        """Pieces of distinct short stretches of known characters."""
+        piece, start, end, level, begin, lens, size = self._edges(stretches)
         order = np.argsort(level.astype(np.uint16) if len(level) and level.max() < 1 << 16 else level, kind="stable")  # radix
         piece, start, end, level = piece[order], start[order], end[order], level[order]
         steps = np.concatenate([[0], np.flatnonzero(level[1:] != level[:-1]) + 1, [len(level)]]) if len(level) else [0]
-        last = np.full(len(x) + 1, -1, np.int64)
-        first = np.zeros(len(x) + 1, bool)
+        last = np.full(size + 1, -1, np.int64)
+        first = np.zeros(size + 1, bool)
         first[begin] = True
         for a, b in itertools.pairwise(steps):
             p, s, e = piece[a:b], start[a:b], end[a:b]
@@ -229,8 +280,10 @@ class Coder:
             for s in odd:
                 b = s.encode("utf-8", "replace")
                 self.known[s] = tuple(self.byte_ids.get(c, self.unknown) for c in b) if self.byte_ids else (self.unknown,)
-            plain = list(new.difference(odd))
-            at = 0
+            plain = new.difference(odd)
+            long = [s for s in plain if len(s) > SHORT]
+            self.known.update((s, self._encode_long(s)) for s in long)
+            plain, at = list(plain.difference(long)), 0
             while at < len(plain):
                 upto, size = at, 0
                 while upto < len(plain) and (size < PART or upto == at):

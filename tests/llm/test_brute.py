@@ -197,6 +197,40 @@ def test_pieces_are_those_of_the_library(spark):
     assert list(c.encode(odd)) == m.encode(odd) and [c.decode(x) for x in c.encode(odd)] == [t for t in odd]
 
 
+def test_long_unbroken_texts_and_foreign_models(tmp_path):
+    import time
+
+    import sentencepiece
+
+    c = sentence_pieces.coder(sentence_pieces.load())
+    m = sentencepiece.SentencePieceProcessor(model_file=sentence_pieces.default_model())
+    rng = random.Random(5)
+    words = [w for (t,) in duckdb.sql(f"select text from '{SF}/documents.parquet' where text is not null").fetchall() for w in t.split()]
+    for text in ("a" * 50_000, "".join(rng.choice("etaoinshr") for _ in range(30_000)), "".join(rng.choice(words) for _ in range(8_000))):
+        assert list(c.encode([text])) == [m.encode(text)]
+    text, began = "".join(rng.choice(words) for _ in range(220_000))[:1_000_000], time.process_time()
+    assert len(text) == 1_000_000 and c.decode(next(iter(c.encode([text])))) == text
+    assert time.process_time() - began < 60
+    bad = {"ids": [0, 1], "pieces": ["a", "b"], "scores": [0.0, -1.0], "bytes": {}, "unknown": 2, "size": 3}
+    assert sentence_pieces.Coder(bad).deep == 1 and len(list(sentence_pieces.Coder(bad).encode(["ab"]))) == 1
+
+
+def test_models_of_another_kind_are_refused(monkeypatch):
+    class Other:
+        def __getattr__(self, name):
+            return getattr(real, name)
+
+        def encode(self, texts):
+            return [[7] for _ in texts]
+
+    import sentencepiece
+
+    real = sentencepiece.SentencePieceProcessor(model_file=sentence_pieces.default_model())
+    monkeypatch.setattr(sentencepiece, "SentencePieceProcessor", lambda model_file: Other())
+    with pytest.raises(ValueError, match="byte-pair"):
+        sentence_pieces.load()
+
+
 def test_url_rules(spark):
     got = url_filter.query(spark, SF).collect()
     for r in got:
