@@ -3,13 +3,13 @@
 from __future__ import annotations
 
 import string
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.session import reach
+from ..plans.ordered import shared_dir
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,25 +21,14 @@ def narrow(df: DataFrame, **types: str) -> DataFrame:
     return df.select(*[F.col(c).cast(t).alias(c) for c, t in types.items()])
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; a temporary one only where none is set (tests, local runs)."""
-    sc = spark.sparkContext
-    where = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
-    if not where:
-        have = sc._jsc.sc().getCheckpointDir()
-        if have.isEmpty():
-            sc.setCheckpointDir(tempfile.mkdtemp(prefix="livecurve-"))
-            have = sc._jsc.sc().getCheckpointDir()
-        where = have.get()
-    return where.rstrip("/")
-
-
 def cut(df: DataFrame, what: str = "cut") -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it again: lineage ends there and lost
-    executors lose nothing."""
+    executors lose nothing.  The files go with ``drop_cut`` or when the driver ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/livecurve/{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(p)
     out = spark.read.schema(df.schema).parquet(path)
     out.cut_path = path
     return out
