@@ -189,8 +189,8 @@ def thresholds(held: DataFrame, learned: list[tuple[str, list[int]]], per_langua
     cuts = F.sequence(F.lit(2), F.greatest(F.lit(2), F.ceil(F.log2(F.length("text") + F.lit(1))).cast("int")))
     begun = sample.select("lang", "text", F.explode(cuts).alias("k")).select("lang", F.expr("left(text, int(power(2, least(k, 30))))").alias("text"))
     got = _scored(begun, learned).where("letters > 0").select("lang", F.floor(F.log2("letters")).cast("int").alias("size"), "score")
-    of = lambda *by: got.groupBy(*by).agg(F.median("score").alias("m"), F.count("*").alias("n")).where(F.col("n") >= LEAST_HELD).collect()
-    both, own = {r["size"]: r["m"] for r in of("size")}, {(r["lang"], r["size"]): r["m"] for r in of("lang", "size")}
+    rows = got.rollup("size", "lang").agg(F.median("score").alias("m"), F.count("*").alias("n"), F.grouping_id().alias("g")).where(F.col("n") >= LEAST_HELD).collect()
+    both, own = {r["size"]: r["m"] for r in rows if r["g"] == 1}, {(r["lang"], r["size"]): r["m"] for r in rows if r["g"] == 0}
     out = {}
     for lang, _ in learned:
         m = {k: own.get((lang, k), both.get(k)) for k in range(CLASSES) if (lang, k) in own or k in both}

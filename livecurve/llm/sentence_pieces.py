@@ -42,7 +42,7 @@ from .textbytes import lean
 SPACE = "▁"
 REMEMBERED = 250_000
 SHORT = 512
-MEMO = 2_000_000
+MEMO = 100_000
 SLOTS = 20  # bits of the direct-mapped table in front of the pair tables
 PART = 300_000  # characters of new stretches indexed at once; an edge takes about 100 bytes
 TEXT_SLICE = 1_000_000

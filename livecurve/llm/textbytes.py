@@ -25,13 +25,13 @@ _BYTE = _rng.integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _POWERS: dict[int, np.ndarray] = {}
-RUNNING = 1 << 21  # bytes of a slice up to which hashes come from running sums, whose tables are as long as the slice
+RUNNING = 1 << 17  # bytes hashed at once from running sums; their tables are twice as long
 
 
 def _powers(n: int, base: int = _BASE) -> np.ndarray:
     have = _POWERS.get(base)
     if have is None or len(have) < n:
-        step = np.full(max(2 * n, 64) if n < RUNNING else n, base, np.uint64)
+        step = np.full(max(n, 2 * RUNNING), base, np.uint64)
         step[0] = 1
         _POWERS[base] = have = np.multiply.accumulate(step)
     return have
@@ -85,10 +85,16 @@ def span_hashes(buf: np.ndarray, s: np.ndarray, e: np.ndarray) -> np.ndarray:
     if not len(s):
         return np.zeros(0, np.uint64)
     lens = e - s
-    if len(buf) <= RUNNING:
-        upto = np.zeros(len(buf) + 1, np.uint64)
-        np.cumsum(_BYTE[buf] * _powers(len(buf))[: len(buf)], out=upto[1:])
-        return mix((upto[e] - upto[s]) * _powers(len(buf), _INVERSE)[s] + lens.astype(np.uint64))
+    if lens.max() <= RUNNING:
+        out, i = np.empty(len(s), np.uint64), 0
+        while i < len(s):
+            a, j = s[i], int(np.searchsorted(s, s[i] + RUNNING))
+            n = int(e[j - 1] - a)
+            upto = np.zeros(n + 1, np.uint64)
+            np.cumsum(_BYTE[buf[a : a + n]] * _powers(n)[:n], out=upto[1:])
+            out[i:j] = (upto[e[i:j] - a] - upto[s[i:j] - a]) * _powers(n, _INVERSE)[s[i:j] - a]
+            i = j
+        return mix(out + lens.astype(np.uint64))
     within = np.arange(int(lens.sum()), dtype=np.int64)
     begin = np.cumsum(lens) - lens
     place = within - np.repeat(begin, lens)

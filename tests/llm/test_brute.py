@@ -81,6 +81,8 @@ def test_span_hashes_by_running_sums(monkeypatch):
     s = np.sort(rng.choice(4900, 700, replace=False))
     e = np.minimum(s + rng.integers(1, 9, 700), np.append(s[1:], 5000))
     fast = textbytes.span_hashes(buf, s, e)
+    monkeypatch.setattr(textbytes, "RUNNING", 64)
+    assert (fast == textbytes.span_hashes(buf, s, e)).all()
     monkeypatch.setattr(textbytes, "RUNNING", 0)
     assert (fast == textbytes.span_hashes(buf, s, e)).all()
     text = {bytes(buf[a:b]): h for a, b, h in zip(s, e, fast.tolist(), strict=True)}
