@@ -127,7 +127,11 @@ def test_stream_of_sketches_is_the_batch(spark, tmp_path):
     q = stream.snapshots(stream.cells(s, "ts", "1 day", "1 minute", 8), str(tmp_path / "snap"), str(tmp_path / "cp"))
     q.awaitTermination(120)
     stored = spark.read.parquet(str(tmp_path / "snap"))
-    assert stream.interval(stored, 0, 2**60, 8).count() in (0, 1) and stored.select("t_end").distinct().count() > 1
+    assert stored.select("t_end").distinct().count() > 1
+    ends = sorted(r["t_end"] for r in stored.select("t_end").distinct().collect())
+    want = sketch.count(sketch.merge(stored.where(F.col("t_end") > ends[0]).select("workload", "reg", "rank", "evict_at")), 8, ends[-1]).collect()
+    got = stream.interval(stored, ends[0], ends[-1], 8).collect()
+    assert got == want and got and got[0]["estimate"] > 0
 
 
 def test_stream_folds(spark, tmp_path):
@@ -150,3 +154,90 @@ def test_packed_source(spark, tmp_path):
     rows = spark.read.format("packed_trace").option("path", str(p)).option("recordsPerSplit", 4).load().orderBy("t").collect()
     assert [(r["t"], r["h"], r["ttl_us"], r["size"]) for r in rows] == [(i, i * 3, None if i % 2 else 50, 7) for i in range(10)]
     assert os.path.getsize(p) == 10 * io.RECORD.size
+
+
+def test_ladder_by_ranges_and_plain(spark):
+    """Ranges and the plain method give the same values; with a budget, ranges keep the same counters."""
+    tr = workloads.load(spark, SF, "events_user")
+    b = ladder.batches(tr, 50, 86400, 36000)
+    rows = lambda v: {(r["batch"], r["counter"]): (round(r["pre"], 6), round(r["post"], 6)) for r in v.collect()}
+    want = rows(ladder.run(b, 6, max_counters=None))
+    assert rows(ladder.run(b, 6, max_counters=None, ranges=4)) == want == rows(ladder.run(b, 6, max_counters=None, merge_count=False, fast_rank=False))
+    few = ladder.run(b, 8, prune=0.02, max_counters=10, ranges=4)
+    assert ladder.stats(few).first()["most"] <= 10
+    assert b.where("pos = 1").first()["hard"]
+
+
+def test_batches_are_dense_and_break_where_they_must(spark):
+    rows = ladder.batches(workloads.load(spark, SF, "events_user"), 50, 86400, 3600).orderBy("pos").collect()
+    day, block, ends = 86_400_000_000, 50, sorted({(r["evict_at"] + 1_800_000_000) // 3_600_000_000 * 3_600_000_000 for r in rows})
+    batch = 0
+    for i, r in enumerate(rows):
+        last = rows[i - 1] if i else None
+        new = last is None or (r["pos"] - 1) // block != (last["pos"] - 1) // block or r["t"] // day != last["t"] // day or any(last["t"] < e <= r["t"] for e in ends)
+        batch += new
+        assert r["batch"] == batch
+
+
+def test_resetting_batches_by_a_plain_scan(spark):
+    tr = workloads.load(spark, SF, "events_user")
+    got = {r["pos"]: r["batch"] for r in ladder.batches_resetting(tr, 40, 86400, 3600, horizon=5).collect()}
+    f, coming, batch, n, start, want = 3_600_000_000, set(), 0, 0, 0, {}
+    for r in tr.orderBy("pos").collect():
+        due = {e for e in coming if e <= r["t"]}
+        if batch == 0 or due or n >= 40 or r["t"] - start >= 86_400_000_000:
+            batch, n, start = batch + 1, 0, r["t"]
+        coming -= due
+        n += 1
+        want[r["pos"]] = batch
+        end = (r["evict_at"] + f // 2) // f * f
+        if end > r["t"]:
+            coming = set(sorted(coming | {end})[:5])
+    assert got == want
+
+
+def test_dynamic_batches_grow_with_the_footprint(spark):
+    tr = workloads.load(spark, SF, "events_user", None)
+    small = ladder.batches(tr, 10, 10**9, 3600, early_end=False)
+    sizes = {k: {r["batch"]: r["n"] for r in ladder.run(small, 8, object_bytes=k).select("batch", "n").distinct().collect()} for k in (1, 1 << 20)}
+    assert sum(sizes[1].values()) == sum(sizes[1 << 20].values()) == tr.count()
+    assert len(sizes[1 << 20]) < len(sizes[1])
+
+
+def test_snapshots_recount_and_profiles(spark, tmp_path):
+    tr = workloads.load(spark, SF, "events_user")
+    b = ladder.batches(tr, 100, 86400, 36000)
+    ladder.snapshot(b, str(tmp_path / "s"), 8)
+    stored = spark.read.parquet(str(tmp_path / "s"))
+    at = tr.agg(F.max("t")).first()[0]
+    got = {r["counter"]: r["estimate"] for r in ladder.recount(stored, at, 8).collect()}
+    for c, n in list(got.items())[::7]:
+        assert n == pytest.approx(sketch.count(sketch.build(b.where(F.col("batch") >= c), 8), 8, at).first()["estimate"])
+    hi, lo = (ladder.stats(ladder.profile(tr, name, 8, None, d=100, max_gap_s=86400, round_s=36000)).first()["mean"] for name in ("hifi", "lofi"))
+    assert hi > lo
+
+
+def test_online_sampler_against_a_plain_one(spark):
+    """Below rate 1 and in shards, against a direct simulation of the same rules."""
+    tr = workloads.load(spark, SF, "events_user_k")
+    for shards in (1, 3):
+        hist = {}
+        for g in range(shards):
+            limit, size, live, n = FACTORS // 2, max(1, 24 // shards), {}, 0
+            for r in tr.where((F.col("factor") < limit) & (F.pmod("h", F.lit(shards)) == g)).orderBy("pos").collect():
+                live = {k: v for k, v in live.items() if v[1] > r["t"]}
+                if r["factor"] >= limit:
+                    continue
+                bucket = None
+                if r["key"] in live:
+                    above = sum(v[0] > live[r["key"]][0] for v in live.values())
+                    bucket = -(-(above + 1) * FACTORS * shards // limit)
+                hist[bucket] = hist.get(bucket, 0.0) + FACTORS / limit
+                live.pop(r["key"], None)
+                if r["evict_at"] > r["t"]:
+                    live[r["key"]] = (r["pos"], r["evict_at"], r["factor"])
+                while len(live) > size:
+                    limit = max(v[2] for v in live.values())
+                    live = {k: v for k, v in live.items() if v[2] < limit}
+        got = {r["bucket"]: r["n"] for r in sampling.fixed_size(tr, 24, mode="online", rate0=0.5, shards=shards).collect()}
+        assert {k: round(v, 6) for k, v in got.items()} == {k: round(v, 6) for k, v in hist.items()}
