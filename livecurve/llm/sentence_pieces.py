@@ -40,9 +40,11 @@ from .common import narrow
 from .textbytes import lean
 
 SPACE = "▁"
+ID = np.dtype("<i4")
 REMEMBERED = 250_000
 SHORT = 512
 MEMO = 100_000
+PAIRS = 2_000_000  # pairs remembered, 9 bytes each
 SLOTS = 20  # bits of the direct-mapped table in front of the pair tables
 PART = 300_000  # characters of new stretches indexed at once; an edge takes about 100 bytes
 TEXT_SLICE = 1_000_000
@@ -101,7 +103,7 @@ class Coder:
         self.grid = np.zeros((len(self.names), self.deep), np.int32)
         for i, p in enumerate(self.names):
             self.grid[i, : len(p)] = [self.code[c] for c in p]
-        self.known: dict[str, tuple[int, ...]] = {}
+        self.known: dict[str, bytes] = {}  # ids, 32-bit little-endian
         self.memo: dict[int, bool] = {}
         self.pair_keys, self.pair_ok = np.zeros(0, np.int64), np.zeros(0, bool)
         self.new_keys, self.new_ok = np.zeros(0, np.int64), np.zeros(0, bool)
@@ -147,7 +149,7 @@ class Coder:
             self.new_keys, self.new_ok = k[order], v[order]
             if len(k) > 20_000:
                 k, v = np.concatenate([self.pair_keys, self.new_keys]), np.concatenate([self.pair_ok, self.new_ok])
-                if len(k) > 4_000_000:
+                if len(k) > PAIRS:
                     k, v = self.new_keys, self.new_ok
                 order = np.argsort(k)
                 self.pair_keys, self.pair_ok = k[order], v[order]
@@ -190,7 +192,7 @@ class Coder:
             lo[go], hi[go] = ends
         return lo, hi
 
-    def _encode_long(self, stretch: str) -> tuple[int, ...]:
+    def _encode_long(self, stretch: str) -> bytes:
         """Pieces of one long stretch: its edges in order of their ends, relaxed one by one."""
         piece, start, end = self._edges([stretch])[:3]
         order = np.argsort(end, kind="stable")
@@ -216,7 +218,7 @@ class Coder:
         while at > 0:
             back.append(last[at])
             at -= int(length[last[at]])
-        return tuple(self.own[back[::-1]].tolist())
+        return self.own[back[::-1]].astype(ID).tobytes()
 
     def _joins(self, a: str, b: str) -> bool:
         """Whether the two pieces, written together, encode to just those two."""
@@ -239,7 +241,7 @@ class Coder:
         end = start + self.length[piece]
         return piece, start, end, end - at[start], begin, lens, len(x)
 
-    def _encode(self, stretches: list[str]) -> list[tuple[int, ...]]:
+    def _encode(self, stretches: list[str]) -> list[bytes]:
         """Pieces of distinct short stretches of known characters."""
         piece, start, end, level, begin, lens, size = self._edges(stretches)
         order = np.argsort(level.astype(np.uint16) if len(level) and level.max() < 1 << 16 else level, kind="stable")  # radix
@@ -266,10 +268,14 @@ class Coder:
         flat = np.empty(int(ends[-1]), np.int64)
         for k, (who, p) in enumerate(back):
             flat[ends[who] - 1 - k] = p
-        flat, ends = self.own[flat].tolist(), ends.tolist()
-        return [tuple(flat[a:b]) for a, b in zip([0, *ends[:-1]], ends, strict=True)]
+        flat, ends = self.own[flat].astype(ID).tobytes(), (4 * ends).tolist()
+        return [flat[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)]
 
     def encode(self, texts: list[str]) -> Iterator[list[int]]:
+        return (np.frombuffer(x, ID).tolist() for x in self.packed(texts))
+
+    def packed(self, texts: list[str]) -> Iterator[bytes]:
+        """The ids of each text, 32-bit little-endian."""
         cuts = [self.cut.findall((SPACE + t).replace(" ", SPACE)) if t else [] for t in texts]
         new = set().union(*cuts).difference(self.known)
         if new:
@@ -279,7 +285,7 @@ class Coder:
             odd = [s for s in new if s[0] not in self.code]
             for s in odd:
                 b = s.encode("utf-8", "replace")
-                self.known[s] = tuple(self.byte_ids.get(c, self.unknown) for c in b) if self.byte_ids else (self.unknown,)
+                self.known[s] = np.array([self.byte_ids.get(c, self.unknown) for c in b] if self.byte_ids else [self.unknown], ID).tobytes()
             plain = new.difference(odd)
             long = [s for s in plain if len(s) > SHORT]
             self.known.update((s, self._encode_long(s)) for s in long)
@@ -294,7 +300,7 @@ class Coder:
                 at = upto
         get = self.known.__getitem__
         for c in cuts:
-            yield list(itertools.chain.from_iterable(map(get, c)))
+            yield b"".join(map(get, c))
 
     def decode(self, ids: list[int]) -> str:
         text = b"".join(map(self.out.__getitem__, ids)).decode("utf-8", "replace")
@@ -338,9 +344,10 @@ def encode_decode(docs: DataFrame, path: str | None = None) -> DataFrame:
         for b in batches:
             for at, texts in _texts(b.column("text")):
                 rows = []
-                for t, ids in zip(texts, c.encode(texts), strict=True):
-                    a, back = np.array(ids, np.int32), c.decode(ids)
-                    rows.append((len(a), int(((a >= low) & (a <= high)).sum()), hashlib.sha256(a.tobytes()).hexdigest(), hashlib.sha256(back.encode("utf-8", "replace")).hexdigest(), back == t))
+                for t, ids in zip(texts, c.packed(texts), strict=True):
+                    a = np.frombuffer(ids, ID)
+                    back = c.decode(a.tolist())
+                    rows.append((len(a), int(((a >= low) & (a <= high)).sum()), hashlib.sha256(ids).hexdigest(), hashlib.sha256(back.encode("utf-8", "replace")).hexdigest(), back == t))
                 n, nb, h, dh, same = zip(*rows, strict=True)
                 yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(at, len(texts)), pa.array(n, pa.int64()), pa.array(nb, pa.int64()), pa.array(h), pa.array(dh), pa.array(same)], names=["doc_id", "n_tokens", "n_byte_tokens", "ids_sha256", "decoded_sha256", "same"])
 
