@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, drop_cut, narrow
-from .components import components
+from .components import components, extended
 from .textbytes import chain, lean, mix, signed, slices, span_hashes, words
 
 CELLS, CHUNK = 1 << 22, 1 << 16
@@ -127,11 +127,13 @@ def rarity(profile: DataFrame) -> tuple[np.ndarray, int]:
     frequent: counts beyond what a full cell shows by chance (four standard deviations) and 16 more."""
     parts = profile.where("chunk IS NOT NULL").select("chunk", F.pmod(F.spark_partition_id(), F.lit(64)).alias("part"), "cells")
     total = _summed(_summed(parts, ["chunk", "part"]), ["chunk"]).select("chunk", "cells").collect()
-    counts = np.zeros((CELLS // CHUNK, CHUNK), np.float64)
-    for r in total:
-        counts[r["chunk"]] = _unpack(bytes(r["cells"]))
-    level = lambda x: np.minimum(255, np.rint(8 * np.log2(1 + x)))
-    return level(counts.ravel()).astype(np.uint8), int(level(counts.mean() + 4 * np.sqrt(counts.mean()) + 16))
+    level = lambda x: np.minimum(255, np.rint(8 * np.log2(1.0 + x)))
+    levels, n = np.zeros((CELLS // CHUNK, CHUNK), np.uint8), 0
+    for r in total:  # a chunk at a time
+        counts = _unpack(bytes(r["cells"]))
+        levels[r["chunk"]] = level(counts)
+        n += int(counts.sum(dtype=np.uint64))
+    return levels.ravel(), int(level(n / CELLS + 4 * np.sqrt(n / CELLS) + 16))
 
 
 def least_size(percent: int) -> int:
@@ -334,8 +336,7 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
     drop_cut(met)
     ids = ask.select(F.explode(F.array("a", "b")).alias("s1")).union(posts.select("s1")).distinct()
     tokens = cut(_tokens(d, ids, width, percent), "op1-tokens")
-    edges = cut(_verified(ask, tokens, percent), "op1-edges")
-    labels, tried = cut(components(edges), "op1-labels"), ask
+    labels, tried = cut(components(_verified(ask, tokens, percent)), "op1-labels"), ask
     for turn in range(LEADER_ROUNDS + 1):
         todo = _open(posts, labels)
         rows, pairs = todo.agg(F.count("*"), F.coalesce(F.sum("m"), F.lit(0))).first()
@@ -362,9 +363,9 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
         ask = ask.select(F.least("x.s1", "y.s1").alias("a"), F.greatest("x.s1", "y.s1").alias("b")).distinct()
         ask = cut(ask.join(tried, ["a", "b"], "left_anti"), "op1-ask")
         drop_cut(todo)
-        edges = edges.union(cut(_verified(ask, tokens, percent), "op1-edges"))
         tried = tried.union(ask)
-        labels = cut(components(edges), "op1-labels")
+        before, labels = labels, cut(extended(labels, _verified(ask, tokens, percent)), "op1-labels")
+        drop_cut(before)
         if last:
             break
     drop_cut(posts, tokens)

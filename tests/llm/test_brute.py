@@ -97,7 +97,14 @@ def test_components(spark):
     for _ in range(200):
         for a, b in edges:
             parent[a] = parent[b] = min(parent[a], parent[b])
-    assert got == {n: p for n, p in parent.items() if any(n in e and e[0] != e[1] for e in edges)}
+    want = {n: p for n, p in parent.items() if any(n in e and e[0] != e[1] for e in edges)}
+    assert got == want
+    r.shuffle(edges)
+    some = [spark.createDataFrame(x, "a long, b long") for x in (edges[:50], edges[50:])]
+    steps = components.extended(components.components(some[0]), some[1]).collect()
+    assert len(steps) == len(want) and {x["node"]: x["label"] for x in steps} == want
+    assert components.components(spark.createDataFrame([], "a long, b long")).count() == 0
+    assert components.extended(components.components(some[0]), some[1].limit(0)).count() == components.components(some[0]).count()
 
 
 def test_matrix_has_its_margins_and_is_uniform():
