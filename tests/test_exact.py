@@ -108,3 +108,24 @@ def test_lazy_and_sampled_replays_are_bounded(spark):
         got = {r["cache_size"]: r["hits"] for r in replay.lru(tr, sizes, **how).collect()}
         assert got[7] == eager[7] if how != {"evict": "sample", "k": 3} else got[7] <= 200
     assert {r["cache_size"]: r["hits"] for r in replay.lru(tr, sizes, promote_every=0).collect()} == eager
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_peaks_of_one_scan(spark, seed):
+    """Slots handed over in one scan: no group of a workload in one frame, and the same as direct counting."""
+    rows = randoms(20 + seed, 150)
+    got = exact.peak_distances(make(spark, rows), "kernel")
+    assert "FlatMapGroupsInPandas" not in got._jdf.queryExecution().toString()
+    last, ends, want = {}, {}, []
+    for i, (k, t, ttl) in enumerate(rows):
+        p = last.get(k)
+        hit = p is not None and ends[p] > t
+        most = 0
+        if hit:
+            for at in range(p + 1, i + 1):
+                inside = range(p + 1, min(at, i - 1) + 1)
+                gone = lambda j, at=at: any(rows[x][0] == rows[j][0] for x in range(j + 1, at + 1)) or ends[j] <= rows[at][1]
+                most = max(most, sum(not gone(j) for j in inside))
+        want.append(most + 1 if hit else None)
+        last[k], ends[i] = i, NEVER if ttl is None else t + ttl
+    assert distances(got) == want
