@@ -2,11 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans import ordered
-from . import curve
 from .sketch import sigma as sigma  # noqa: PLC0414
 
 
@@ -27,15 +25,20 @@ def absolute_relative_error(exact: DataFrame, estimated: DataFrame, on: list[str
 
 
 def curve_distance(a: DataFrame, b: DataFrame, step: int = 1) -> DataFrame:
-    """(workload, mean_deviation, worst_deviation) over multiples of ``step`` up to where both have ended.  Curves
-    are small and read several times, so they are kept."""
-    a, b = ordered.kept(a), ordered.kept(b)
-    top = a.union(b).agg(F.max("cache_size")).first()[0] or 0
-    grid = a.sparkSession.range(0, int(top) + step, step).toDF("cache_size")
-    ends = a.union(b).groupBy("workload").agg(F.max("cache_size").alias("end"))
-    x = curve.on_grid(a, grid).withColumnRenamed("miss_ratio", "ma").join(curve.on_grid(b, grid).withColumnRenamed("miss_ratio", "mb"), ["workload", "cache_size"])
-    x = x.join(ends, "workload").where(F.col("cache_size") <= F.ceil(F.col("end") / F.lit(step)) * step)
-    return x.groupBy("workload").agg(F.avg(F.abs(F.col("ma") - F.col("mb"))).alias("mean_deviation"), F.max(F.abs(F.col("ma") - F.col("mb"))).alias("worst_deviation"))
+    """(workload, mean_deviation, worst_deviation) over multiples of ``step`` from 0 up to where both have ended.
+
+    Both curves are constant between their points, so each stretch between points counts with the multiples in it."""
+    none = F.lit(None).cast("double")
+    points = a.select("workload", "cache_size", F.col("miss_ratio").alias("ma"), none.alias("mb")).union(b.select("workload", "cache_size", none, "miss_ratio"))
+    points = points.groupBy("workload", "cache_size").agg(F.min("ma").alias("ma"), F.min("mb").alias("mb"))
+    w = Window.partitionBy("workload").orderBy("cache_size")
+    upto = w.rowsBetween(Window.unboundedPreceding, 0)
+    multiple = F.expr(f"(cache_size + {step - 1}) div {step}").alias("k")  # the first at or after the point
+    x = points.select("workload", multiple, *[F.last(c, ignorenulls=True).over(upto).alias(c) for c in ("ma", "mb")], F.lead("cache_size").over(w).alias("_next"))
+    x = x.withColumn("n", F.coalesce(F.expr(f"(_next + {step - 1}) div {step}") - F.col("k"), F.lit(1))).where("n > 0")
+    apart = F.abs(F.col("ma") - F.col("mb"))
+    x = x.where(apart.isNotNull()).groupBy("workload")
+    return x.agg((F.sum(apart * F.col("n")) / F.sum("n")).alias("mean_deviation"), F.max(apart).alias("worst_deviation"))
 
 
 def spread(df: DataFrame, value: str) -> DataFrame:
