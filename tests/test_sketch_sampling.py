@@ -241,3 +241,60 @@ def test_online_sampler_against_a_plain_one(spark):
                     live = {k: v for k, v in live.items() if v[2] < limit}
         got = {r["bucket"]: r["n"] for r in sampling.fixed_size(tr, 24, mode="online", rate0=0.5, shards=shards).collect()}
         assert {k: round(v, 6) for k, v in got.items()} == {k: round(v, 6) for k, v in hist.items()}
+
+
+def test_curve_distance_without_a_row_for_every_size(spark):
+    from livecurve.operators import measures
+
+    make_curve = lambda pts: spark.createDataFrame([("w", *p) for p in pts], "workload string, cache_size long, miss_ratio double")
+    a, b = [(0, 1.0), (3, 0.5), (20, 0.25)], [(0, 1.0), (7, 0.75), (11, 0.25)]
+    at = lambda c, x: [v for k, v in c if k <= x][-1]
+    for step in (1, 4):
+        grid = range(0, -(-20 // step) * step + 1, step)
+        gaps = [abs(at(a, x) - at(b, x)) for x in grid]
+        r = measures.curve_distance(make_curve(a), make_curve(b), step).first()
+        assert (r["mean_deviation"], r["worst_deviation"]) == (pytest.approx(sum(gaps) / len(gaps)), max(gaps))
+    far = measures.curve_distance(make_curve([(0, 1.0), (10**15, 0.0)]), make_curve([(0, 0.5)])).first()
+    assert far["mean_deviation"] == pytest.approx(0.5)
+
+
+def test_profiles_share_sketches_and_equal_single_runs(spark):
+    tr = workloads.load(spark, SF, "events_user")
+    how = {"d": 100, "max_gap_s": 86400, "round_s": 36000}
+    got = ladder.profiles(tr, {"a": ("hifi", 5), "b": ("lofi", None)}, 8, **how)
+    for label, (name, k) in {"a": ("hifi", 5), "b": ("lofi", None)}.items():
+        want = ladder.profile(tr, name, 8, k, **how)
+        assert sorted(map(tuple, got[label].collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_fold_equals_whole_counters(spark):
+    """Kept highest ranks against counters counted anew, with lapses and pruning."""
+    rng, b = np.random.default_rng(3), 5
+    fold, whole = ladder.Fold(b, 0.1, 4), {}
+    for batch in range(1, 60):
+        n, t = 30, batch * 10
+        reg, rank, end = rng.integers(0, 1 << b, n), rng.geometric(0.5, n), t + rng.integers(-5, 60, n)
+        whole[batch] = np.zeros((1 << b, fold.width), np.int64)
+        kept = [*fold.starts, batch]
+        before = {c: fold.count(whole[c], t) for c in kept}
+        for c in kept:
+            np.maximum.at(whole[c], (reg, rank - 1), end)
+        for c, k0, i0, k1, i1 in fold.step(batch, t, reg, rank, end):
+            assert float(fold.value(k0, i0)) == pytest.approx(before[c]) and float(fold.value(k1, i1)) == pytest.approx(fold.count(whole[c], t))
+
+
+def test_grouped_ladder_counts_in_tasks(spark):
+    """More batches than one task counts, against sketches counted one by one."""
+    from livecurve.operators import sizes
+
+    tr = workloads.load(spark, SF, "events_user").where("pos <= 280").withColumn("size", F.pmod("h", F.lit(9)) + 1)
+    x = tr.withColumn("batch", F.expr("(pos - 1) div 4"))
+    got = sizes.grouped_ladder(x, 6)
+    assert "MapInArrow" in got._jdf.queryExecution().toString()
+    got = {(r["batch"], r["counter"]): r for r in got.collect()}
+    g = x.withColumn("size_group", sizes.size_group(F.col("size")))
+    for at, c in ((69, 69), (69, 3), (66, 0), (12, 5)):
+        end = x.where(f"batch = {at}").agg(F.max("t")).first()[0]
+        for name, upto in (("pre", at - 1), ("post", at)):
+            n = sketch.count(sketch.build(g.where(F.col("batch").between(c, upto)), 6, ["size_group"]), 6, end, ["size_group"]).agg(F.sum("estimate")).first()[0]
+            assert got[at, c][name] == pytest.approx(n or 0.0)
