@@ -6,12 +6,11 @@ of place with: the sum, over the document's most frequent n-grams, of how far ea
 the profile, a fixed penalty where the profile lacks it.
 
 Letters are folded to lower case and to 255 symbols: Latin letters keep a symbol each, others share the
-remaining ones by their code point.  Profiles come from about ``per_language`` training documents of each
-language (a documented bound on the labelled sample, taken by a hash of the id); every document is scored
-whole.
+remaining ones by their code point.  Profiles count every training document of each language; every document
+is scored whole.
 
 ``keep`` drops what scores less than half the median of held-out documents of the same language and length.
-Scores fall as texts get shorter, so ``thresholds`` scores beginnings of many lengths of a sample of held-out
+Scores fall as texts get shorter, so ``thresholds`` scores beginnings of many lengths of all held-out
 documents and takes a median for each language and power of two of letters.  Under some 20 letters gibberish
 and language are too close to be told apart.
 
@@ -36,6 +35,8 @@ TOP = 300
 SHARE = 0.5  # of the held-out median
 LEAST_HELD = 20  # held-out scores that a median needs
 CLASSES = 24  # powers of two of letters
+PLACES = 10_000  # of a score that is counted
+HELD = 1_000_000
 UND = "und"
 _SYM: np.ndarray | None = None
 
@@ -90,22 +91,47 @@ def _grams(s: np.ndarray, rows: np.ndarray) -> np.ndarray:
     return np.concatenate([one, two, three])
 
 
-def profiles(docs: DataFrame, per_language: int = 2000, top: int = TOP) -> list[tuple[str, list[int]]]:
-    """[(language, n-grams in order of rank)] from rows (doc_id, text, lang) of the training folds."""
-    d = narrow(docs, doc_id="long", text="string", lang="string").where("lang IS NOT NULL AND text IS NOT NULL")
-    sizes = d.groupBy("lang").agg(F.count("*").alias("n"))
-    share = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) / F.lit(float(1 << 20))
-    sample = d.join(F.broadcast(sizes), "lang").where(share < F.lit(float(per_language)) / F.col("n")).select("lang", "text")
+def _summed(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    codes, n = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.argsort(codes, kind="stable")
+    codes = codes[order]
+    first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
+    return codes[first], np.add.reduceat(n[order], first)
+
+
+def profiles(docs: DataFrame, top: int = TOP) -> list[tuple[str, list[int]]]:
+    """[(language, n-grams in order of rank)] from rows (doc_id, text, lang) of the training folds.  A task adds up
+    counts until it holds ``HELD`` of them."""
+    d = narrow(docs, text="string", lang="string").where("lang IS NOT NULL AND text IS NOT NULL")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[str, list] = {}
+        size = 0
+
+        def out():
+            for lang, parts in held.items():
+                codes, n = _summed(parts)
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes)), pa.array(codes.astype(np.int32)), pa.array(n)], names=["lang", "gram", "n"])
+            held.clear()
+
         for b in batches:
             for lang in b.column("lang").unique().to_pylist():
                 texts = b.filter(pa.compute.equal(b.column("lang"), lang)).column("text")
                 for _, _, s, rows in _runs(texts):
                     codes, n = np.unique(_grams(s, rows) & np.uint32(0xFFFFFF), return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes)), pa.array(codes.astype(np.int32)), pa.array(n)], names=["lang", "gram", "n"])
-
-    counts = sample.mapInArrow(lean(count), "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+                    if not len(codes):
+                        continue
+                    held.setdefault(lang, []).append((codes, n))
+                    size += len(codes)
+                    if size > HELD:
+                        held.update({k: [_summed(v)] for k, v in held.items()})
+                        size = sum(len(v[0][0]) for v in held.values())
+                        if size > HELD // 2:
+                            yield from out()
+                            size = 0
+        yield from out()
+
+    counts = d.mapInArrow(lean(count), "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
     got = counts.withColumn("place", place).where(F.col("place") <= top).select("lang", "gram", "place").collect()
     out: dict[str, list[tuple[int, int]]] = {}
@@ -179,17 +205,15 @@ def training_rows(docs: DataFrame) -> DataFrame:
     return docs.where(fold("doc_id", 5) != 0)
 
 
-def thresholds(held: DataFrame, learned: list[tuple[str, list[int]]], per_language: int = 500) -> dict[str, list[float]]:
-    """{language: least score for each power of two of letters} from rows (doc_id, text, lang) of the held-out
-    fold, about ``per_language`` of each; what too few of a language reach, all languages give together."""
-    d = narrow(held, doc_id="long", text="string", lang="string").where("lang IS NOT NULL AND text IS NOT NULL")
-    sizes = d.groupBy("lang").agg(F.count("*").alias("n"))
-    share = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1 << 20)) / F.lit(float(1 << 20))
-    sample = d.join(F.broadcast(sizes), "lang").where(share < F.lit(float(per_language)) / F.col("n"))
+def thresholds(held: DataFrame, learned: list[tuple[str, list[int]]]) -> dict[str, list[float]]:
+    """{language: least score for each power of two of letters} from all rows (text, lang) of the held-out fold;
+    what too few of a language reach, all languages give together.  Scores are counted to four places."""
+    d = narrow(held, text="string", lang="string").where("lang IS NOT NULL AND text IS NOT NULL")
     cuts = F.sequence(F.lit(2), F.greatest(F.lit(2), F.ceil(F.log2(F.length("text") + F.lit(1))).cast("int")))
-    begun = sample.select("lang", "text", F.explode(cuts).alias("k")).select("lang", F.expr("left(text, int(power(2, least(k, 30))))").alias("text"))
-    got = _scored(begun, learned).where("letters > 0").select("lang", F.floor(F.log2("letters")).cast("int").alias("size"), "score")
-    rows = got.rollup("size", "lang").agg(F.median("score").alias("m"), F.count("*").alias("n"), F.grouping_id().alias("g")).where(F.col("n") >= LEAST_HELD).collect()
+    begun = d.select("lang", "text", F.explode(cuts).alias("k")).select("lang", F.expr("left(text, int(power(2, least(k, 30))))").alias("text"))
+    got = _scored(begun, learned).where("letters > 0").select("lang", F.floor(F.log2("letters")).cast("int").alias("size"), F.round(F.col("score") * PLACES).cast("int").alias("score"))
+    got = got.groupBy("size", "lang", "score").agg(F.count("*").alias("n"))
+    rows = got.rollup("size", "lang").agg((F.percentile("score", 0.5, F.col("n")) / PLACES).alias("m"), F.sum("n").alias("n"), F.grouping_id().alias("g")).where(F.col("n") >= LEAST_HELD).collect()
     both, own = {r["size"]: r["m"] for r in rows if r["g"] == 1}, {(r["lang"], r["size"]): r["m"] for r in rows if r["g"] == 0}
     out = {}
     for lang, _ in learned:

@@ -100,3 +100,12 @@ def test_template_language():
             chat_format.parse(bad)
     with pytest.raises(chat_format.TemplateError):
         render("{{ 'a'.upper }}")
+
+
+def test_language_profiles_and_thresholds_count_every_document(spark):
+    """One expression in each of many documents, and more of them than a sample takes."""
+    docs = spark.range(9000).selectExpr("id AS doc_id", "concat('w', char(97 + id % 26), char(97 + (id div 26) % 26), char(97 + (id div 676) % 26)) AS text", "'xx' AS lang")
+    place = {g: i for i, g in enumerate(language_id.profiles(docs, top=20_000)[0][1])}
+    text = {"w" + chr(97 + i % 26) + chr(97 + i // 26 % 26) + chr(97 + i // 676 % 26) for i in range(9000)}
+    assert {a[1:] for a in text} <= {"".join(map(chr, (g >> 16, g >> 8 & 255, g & 255))) for g in place}
+    assert language_id.thresholds(docs, language_id.profiles(docs))["xx"]
