@@ -44,9 +44,9 @@ ID = np.dtype("<i4")
 REMEMBERED = 250_000
 SHORT = 512
 MEMO = 100_000
-PAIRS = 2_000_000  # pairs remembered, 9 bytes each
+PAIRS = 1_000_000  # pairs remembered, 9 bytes each
 SLOTS = 20  # bits of the direct-mapped table in front of the pair tables
-PART = 300_000  # characters of new stretches indexed at once; an edge takes about 100 bytes
+PART = 80_000  # characters of new stretches indexed at once; an edge takes about 100 bytes
 TEXT_SLICE = 1_000_000
 _CODERS: dict[str, Coder] = {}
 
@@ -103,6 +103,7 @@ class Coder:
         self.grid = np.zeros((len(self.names), self.deep), np.int32)
         for i, p in enumerate(self.names):
             self.grid[i, : len(p)] = [self.code[c] for c in p]
+        self.remembered = REMEMBERED
         self.known: dict[str, bytes] = {}  # ids, 32-bit little-endian
         self.memo: dict[int, bool] = {}
         self.pair_keys, self.pair_ok = np.zeros(0, np.int64), np.zeros(0, bool)
@@ -279,7 +280,7 @@ class Coder:
         cuts = [self.cut.findall((SPACE + t).replace(" ", SPACE)) if t else [] for t in texts]
         new = set().union(*cuts).difference(self.known)
         if new:
-            if len(self.known) + len(new) > REMEMBERED:
+            if len(self.known) + len(new) > self.remembered:
                 self.known = {}
                 new = set().union(*cuts)
             odd = [s for s in new if s[0] not in self.code]
@@ -332,14 +333,16 @@ def _texts(column: pa.Array) -> Iterator[tuple[int, list[str]]]:
 _SCHEMA = "doc_id long, n_tokens long, n_byte_tokens long, ids_sha256 string, decoded_sha256 string, same boolean"
 
 
-def encode_decode(docs: DataFrame, path: str | None = None) -> DataFrame:
+def encode_decode(docs: DataFrame, path: str | None = None, remembered: int = REMEMBERED) -> DataFrame:
     """A row per document row: number of pieces and of byte pieces, sha256 of the ids (little-endian 32-bit)
-    and of the text decoded from them, and whether that is the text."""
+    and of the text decoded from them, and whether that is the text.  ``remembered``: encoded stretches that a
+    worker keeps, some 250 bytes each; fewer take more time and give the same."""
     d = narrow(docs, doc_id="long", text="string")
     shared = d.sparkSession.sparkContext.broadcast(load(path))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = coder(shared.value)
+        c.remembered = remembered
         low, high = (min(c.byte_ids.values()), max(c.byte_ids.values())) if c.byte_ids else (0, -1)
         for b in batches:
             for at, texts in _texts(b.column("text")):
