@@ -20,7 +20,7 @@ Only connectivity is asked for, so the sets of a larger key are not expanded int
 against one of them, and where they then lie in one component the key is done.  The others go through
 further leader rounds while that pays; what then remains across components is compared pair by pair on
 parity bitmaps (each token flips one of 256 bits; the bits that differ are no more than the tokens that do),
-in blocks of ``BLOCK`` sets a side, and the pairs that this cannot rule out are verified.
+in cells of at most about ``BLOCK`` sets a side, and the pairs that this cannot rule out are verified.
 Equal sets are one node throughout.  Verification is exact on the sets of tokens.
 
 Edge cases: null and empty texts have no set, size 0, and are alone; a row with a null doc_id takes part but
@@ -44,7 +44,7 @@ from .textbytes import chain, lean, mix, signed, slices, span_hashes, words
 CELLS, CHUNK = 1 << 22, 1 << 16
 BITS = 1 << 23
 LEADER_ROUNDS = 2
-BLOCK = 4096
+BLOCK, CELL = 4096, 1 << 18
 EXTRA, SMALL = 4, 32
 
 
@@ -312,6 +312,83 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield flush()
 
 
+_CELL = ["key", "lo", "hi", "part", "s1", "label", "size", "p0", "p1", "p2", "p3", "earlier"]
+
+
+def _compare(percent: int):
+    """Over rows of ``_CELL`` sorted by cell (key, lo, hi): the pairs (a, b) between parts ``lo`` and ``hi`` of a key that
+    lie in two components, that sizes and bitmaps do not rule out, and that share no earlier key."""
+
+    def pairs(t: pa.RecordBatch) -> Iterator[np.ndarray]:
+        key, lo, hi = (t.column(c)[0].as_py() for c in _CELL[:3])
+        part, s1, label, size, *bits = (t.column(c).to_numpy() for c in _CELL[3:-1])
+        bits = [p.view(np.uint64) for p in bits]  # of signed numbers numpy counts the bits of the absolute value
+        lists = t.column("earlier")
+        held = np.diff(lists.offsets.to_numpy())
+        names, at = np.unique(lists.flatten().to_numpy(), return_inverse=True)
+        start = np.cumsum(np.r_[0, held])
+        codes = np.sort(np.repeat(np.arange(len(held)), held) * max(1, len(names)) + at)
+        xs, y = np.flatnonzero(part == lo), np.flatnonzero(part == hi)
+        for x in np.array_split(xs, max(1, len(xs) * len(y) // CELL)):
+            ok = (label[x, None] != label[y]) & (100 * np.minimum(size[x, None], size[y]) >= percent * np.maximum(size[x, None], size[y]))
+            if lo == hi:
+                ok &= s1[x, None] < s1[y]
+            i, j = np.nonzero(ok)
+            i, j = x[i], y[j]
+            differ = sum(np.bitwise_count(p[i] ^ p[j]).astype(np.int64) for p in bits)
+            ok = (100 + percent) * differ <= (100 - percent) * (size[i] + size[j])
+            i, j = i[ok], j[ok]
+            for c in np.array_split(np.arange(len(i)), max(1, int(held[i].sum()) // CELL)):
+                n = held[i[c]]
+                step = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                code = np.repeat(j[c], n) * len(names) + at[np.repeat(start[i[c]], n) + step]
+                met = np.searchsorted(codes, code)
+                met = (met < len(codes)) & (codes[np.minimum(met, len(codes) - 1)] == code) if len(codes) else np.zeros(0, bool)
+                new = np.bincount(np.repeat(np.arange(len(c)), n)[met], minlength=len(c)) == 0
+                a, b = s1[i[c][new]], s1[j[c][new]]
+                yield np.stack([np.minimum(a, b), np.maximum(a, b)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        left: list[pa.RecordBatch] = []
+
+        def done(t):
+            for x in pairs(t):
+                if x.shape[1]:
+                    yield pa.RecordBatch.from_arrays([pa.array(x[0]), pa.array(x[1])], names=["a", "b"])
+
+        for b in batches:
+            if not b.num_rows:
+                continue
+            cell = np.stack([b.column(c).to_numpy() for c in _CELL[:3]])
+            ends = [0, *(np.flatnonzero((cell[:, 1:] != cell[:, :-1]).any(axis=0)) + 1), b.num_rows]
+            if left and any(left[-1].column(c)[-1].as_py() != cell[k, 0] for k, c in enumerate(_CELL[:3])):
+                yield from done(pa.concat_batches(left))
+                left = []
+            for u, v in zip(ends[:-1], ends[1:], strict=True):
+                left.append(b.slice(u, v - u))
+                if v < b.num_rows:
+                    yield from done(pa.concat_batches(left))
+                    left = []
+        if left:
+            yield from done(pa.concat_batches(left))
+
+    return run
+
+
+def _pairwise(marked: DataFrame, todo: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of every two sets of an open key that lie in two components and that sizes and bitmaps do not rule
+    out.  A key's sets are dealt into parts and a task compares two parts; the shuffle is dealt by cells of this
+    size and is no join, so a heavy key neither waits in one task nor is split into thousands.  Of the keys that a
+    pair shares only the first gives it."""
+    keys = todo.groupBy("s1").agg(F.collect_set("key").alias("keys"))
+    m, part = F.col("m"), F.pmod(F.xxhash64("s1"), F.col("parts")).cast("int")
+    parts = F.greatest(F.ceil(m / F.lit(BLOCK)), F.least(F.lit(4), F.ceil(m / F.lit(BLOCK // 16)))).cast("int")
+    x = marked.join(keys, "s1").withColumn("parts", parts).withColumn("part", part)
+    x = x.withColumn("earlier", F.filter("keys", lambda k: k < F.col("key"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    x = x.withColumn("lo", F.least("part", "other")).withColumn("hi", F.greatest("part", "other")).select(*_CELL)
+    return x.repartition("key", "lo", "hi").sortWithinPartitions("key", "lo", "hi").mapInArrow(lean(_compare(percent)), "a long, b long").distinct()
+
+
 def _open(posts: DataFrame, labels: DataFrame) -> DataFrame:
     """(key, s1, label, m) of the keys whose sets lie in several components, m rows each."""
     posts = posts.join(labels.withColumnRenamed("node", "s1"), "s1", "left").withColumn("label", F.coalesce("label", "s1"))
@@ -345,22 +422,13 @@ def links(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFra
             break
         last = turn == LEADER_ROUNDS or (turn > 0 and pairs <= 20 * rows + 1_000_000)
         marked = todo.join(tokens.drop("tokens"), "s1")
-        once = ""
         if last:
-            marked = marked.join(todo.groupBy("s1").agg(F.collect_set("key").alias("keys")), "s1")
-            blocks = F.ceil(F.col("m") / F.lit(BLOCK)).cast("int")
-            x = marked.withColumn("blk", F.explode(F.sequence(F.lit(0), blocks - 1)))
-            y = marked.withColumn("blk", F.pmod(F.xxhash64("s1"), blocks).cast("int"))
-            on, differ = ["key", "blk"], "x.label <> y.label AND x.s1 < y.s1"
-            once = " AND x.key = array_min(array_intersect(x.keys, y.keys))"  # of the keys a pair shares
+            ask = _pairwise(marked, todo, percent)
         else:
             lead = marked.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "key", "s1").alias("h"), *[F.col(c) for c in marked.columns if c != "key"])).alias("l")).select("key", "l.*")
-            x, y, on, differ = marked, lead, ["key"], "x.label <> y.label"
-        near = f"""100 * least(x.size, y.size) >= {percent} * greatest(x.size, y.size) AND
-            {100 + percent} * ({' + '.join(f'bit_count(x.p{i} ^ y.p{i})' for i in range(4))}) <= {100 - percent} * (x.size + y.size)"""
-        both = " AND ".join(f"x.{c} = y.{c}" for c in on)
-        ask = x.alias("x").join(y.alias("y"), F.expr(f"{both} AND {differ} AND {near}{once}"))
-        ask = ask.select(F.least("x.s1", "y.s1").alias("a"), F.greatest("x.s1", "y.s1").alias("b")).distinct()
+            near = f"""x.key = y.key AND x.label <> y.label AND 100 * least(x.size, y.size) >= {percent} * greatest(x.size, y.size) AND
+                {100 + percent} * ({' + '.join(f'bit_count(x.p{i} ^ y.p{i})' for i in range(4))}) <= {100 - percent} * (x.size + y.size)"""
+            ask = marked.alias("x").join(lead.alias("y"), F.expr(near)).select(F.least("x.s1", "y.s1").alias("a"), F.greatest("x.s1", "y.s1").alias("b")).distinct()
         ask = cut(ask.join(tried, ["a", "b"], "left_anti"), "op1-ask")
         drop_cut(todo)
         tried = tried.union(ask)
